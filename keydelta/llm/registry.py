@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 MODULES = (
     "q05_quality_rules",
     "q09_secret_scan",
+    "q10_token_store",
 )
 
 
