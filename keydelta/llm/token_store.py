@@ -170,34 +170,81 @@ def unpack_block(block: bytes, table: Table) -> tuple[list[int | None], np.ndarr
 # --- tokenising ---------------------------------------------------------------------------------------------
 
 
+class _Cache:
+    """A dictionary of two generations: what is used survives, what is not goes, at most 2 * size entries."""
+
+    def __init__(self, size: int):
+        self.size, self.young, self.old = size, {}, {}
+
+    def get(self, key: str) -> bytes | None:
+        found = self.young.get(key)
+        if found is None and (found := self.old.get(key)) is not None:
+            self.young[key] = found
+        return found
+
+    def age(self) -> None:
+        if len(self.young) > self.size:
+            self.old, self.young = self.young, {}
+
+
 class ChunkEncoder:
     """The library's encoder over white-space-delimited chunks, each chunk once per cache.
 
     Only for tokenizers whose normalizer and pre-tokenizer never look across
-    space, tab or line feed and drop them, as word_bpe_49k's; then ids of a text
-    are those of its chunks, joined. ``tests/llm`` compares with whole texts.
+    space, tab or line feed and drop them, that lower-case, and that part letters
+    from a mark behind them, as word_bpe_49k's; then ids of a text are those of
+    its chunks, joined, and a chunk such as "The," has the ids of "the" and ",".
+    ``tests/llm`` compares with whole texts.
     """
 
-    def __init__(self, path: str, end_id: int, cache: int = 800_000):
+    SPLIT = "<|startoftext|>"  # a special token between chunks lets one call encode many
+
+    def __init__(self, path: str, end_id: int, cache: int = 300_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # the task's core is what it has
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(path)
-        self.cache, self.most = {}, cache
+        self.split_id = self.lib.token_to_id(self.SPLIT)
+        self.chunks, self.stems = _Cache(cache), _Cache(cache)
         self.end = np.array([end_id], "<u2").tobytes()
 
+    def _library(self, stems: list[str]) -> None:
+        known = self.stems.young
+        odd = [s for s in stems if "<|" in s]
+        for s, e in zip(odd, self.lib.encode_batch_fast(odd, add_special_tokens=False), strict=True):
+            known[s] = np.array(e.ids, "<u2").tobytes()
+        plain = [s for s in stems if "<|" not in s] if odd else stems
+        for i in range(0, len(plain), 500):
+            part = plain[i : i + 500]
+            ids = np.array(self.lib.encode_batch_fast([self.SPLIT.join(part)], add_special_tokens=False)[0].ids, "<u2")
+            ends = [2 * int(x) for x in np.flatnonzero(ids == self.split_id)]
+            if len(ends) != len(part) - 1:
+                raise ValueError("the separator did not part the chunks")
+            flat = ids.tobytes()
+            known.update((s, flat[a:b]) for s, a, b in zip(part, [0, *[x + 2 for x in ends]], [*ends, len(flat)], strict=True))
+
+    @staticmethod
+    def _stem(chunk: str) -> tuple[str, str]:
+        """The chunk's lower-case form without a full stop or comma behind a letter, and that mark."""
+        if "<|" in chunk:
+            return chunk, ""
+        low = chunk.lower() if chunk.isascii() else chunk
+        if len(low) > 1 and low[-1] in ".," and low[-2].isalpha() and low[-2] < "\u0250":
+            return low[:-1], low[-1]
+        return low, ""
+
     def texts(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian uint16, with the end id."""
         chunks = [_split(t or "") for t in texts]
-        new = list(set().union(*chunks) - self.cache.keys()) if chunks else []
-        if len(self.cache) + len(new) > self.most:
-            self.cache.clear()
-            new = list(set().union(*chunks))
-        for i in range(0, len(new), 20_000):
-            part = new[i : i + 20_000]
-            for c, e in zip(part, self.lib.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                self.cache[c] = np.array(e.ids, "<u2").tobytes()
-        get = self.cache.__getitem__
+        self.chunks.age()
+        self.stems.age()
+        new = [(c, *self._stem(c)) for c in set().union(*chunks) if self.chunks.get(c) is None]
+        missing = [s for s in {x for _, *pair in new for x in pair if x} if self.stems.get(s) is None]
+        self._library(missing)
+        stem, known = self.stems.young, self.chunks.young
+        for c, s, mark in new:
+            known[c] = stem[s] + stem[mark] if mark else stem[s]
+        get = known.__getitem__
         return [b"".join([*map(get, c), self.end]) for c in chunks]
 
 
