@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 MODULES = (
     "q01_piece_codec",
     "q03_chat_tree",
+    "q04_toxicity",
     "q05_quality_rules",
     "q08_mixing",
     "q09_secret_scan",
