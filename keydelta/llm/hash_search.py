@@ -37,24 +37,28 @@ from pyspark.sql import functions as F
 SUB = 16
 SAMPLE = 4000
 ROUNDS = 25
+ROTATIONS = 2  # learned from different starts; twice the bits tell angles apart better
 BLOCK_ROWS = 8192
 QUERY_ROWS = 512
 
 
 def learn(vectors: np.ndarray, seed: int = 3) -> tuple[np.ndarray, np.ndarray]:
-    """(mean, rotation) for codes of as many bits as components, rounded up to whole substrings."""
+    """(mean, rotations side by side) for codes of ROTATIONS bits per component, each rounded up to whole substrings."""
     x = vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
     mean = x.mean(0)
     x = x - mean
     d = x.shape[1]
     bits = -(-d // SUB) * SUB
     rng = np.random.default_rng(seed)
-    basis = np.linalg.qr(rng.normal(size=(bits, bits)))[0][:d]
-    for _ in range(ROUNDS):
-        signs = np.where(x @ basis >= 0, 1.0, -1.0)
-        u, _, v = np.linalg.svd(x.T @ signs, full_matrices=False)
-        basis = u @ v
-    return mean, basis
+    turned = []
+    for _ in range(ROTATIONS):
+        basis = np.linalg.qr(rng.normal(size=(bits, bits)))[0][:d]
+        for _ in range(ROUNDS):
+            signs = np.where(x @ basis >= 0, 1.0, -1.0)
+            u, _, v = np.linalg.svd(x.T @ signs, full_matrices=False)
+            basis = u @ v
+        turned.append(basis)
+    return mean, np.concatenate(turned, axis=1)
 
 
 def codes(vectors: np.ndarray, mean: np.ndarray, basis: np.ndarray) -> np.ndarray:
