@@ -13,6 +13,7 @@ MODULES = (
     "q03_chat_tree",
     "q04_toxicity",
     "q05_quality_rules",
+    "q06_metric_join",
     "q07_hash_search",
     "q08_mixing",
     "q09_secret_scan",
