@@ -29,6 +29,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -233,23 +234,41 @@ class ChunkEncoder:
             return low[:-1], low[-1]
         return low, ""
 
-    def texts(self, texts: list[str | None]) -> list[bytes]:
-        """Ids of each text as little-endian uint16, with the end id."""
-        chunks = [_split(t or "") for t in texts]
+    def arrow(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, each with the end id behind; where each text ends)."""
+        flat = pc.fill_null(texts, "")
+        for gap in "\n\t":
+            flat = pc.replace_substring(flat, gap, " ")
+        cut = pc.split_pattern(flat, " ")
+        coded = cut.flatten().dictionary_encode()
+        chunks = coded.dictionary.to_pylist()
+        ids = self._ids_of(chunks)
+        ids.append(self.end)
+        sizes = np.fromiter(map(len, ids), np.int64, len(ids)) // 2
+        begins = np.cumsum(sizes) - sizes
+        text_ends = np.asarray(cut.offsets)[1:] - np.asarray(cut.offsets)[0]
+        order = np.insert(np.asarray(coded.indices), text_ends, len(chunks))
+        n = sizes[order]
+        stops = np.cumsum(n)
+        at = np.arange(int(stops[-1]) if len(stops) else 0) + np.repeat(begins[order] - (stops - n), n)
+        return np.frombuffer(b"".join(ids), "<u2")[at], stops[text_ends + np.arange(len(text_ends))]
+
+    def _ids_of(self, chunks: list[str]) -> list[bytes]:
         self.chunks.age()
         self.stems.age()
-        new = [(c, *self._stem(c)) for c in set().union(*chunks) if self.chunks.get(c) is None]
-        missing = [s for s in {x for _, *pair in new for x in pair if x} if self.stems.get(s) is None]
-        self._library(missing)
+        get = self.chunks.get
+        out = [b"" if c == "" else get(c) for c in chunks]
+        new = [(i, c, *self._stem(c)) for i, (c, x) in enumerate(zip(chunks, out, strict=True)) if x is None]
+        self._library([s for s in {x for _, _, *pair in new for x in pair if x} if self.stems.get(s) is None])
         stem, known = self.stems.young, self.chunks.young
-        for c, s, mark in new:
-            known[c] = stem[s] + stem[mark] if mark else stem[s]
-        get = known.__getitem__
-        return [b"".join([*map(get, c), self.end]) for c in chunks]
-
+        for i, c, s, mark in new:
+            out[i] = known[c] = stem[s] + stem[mark] if mark else stem[s]
+        return out
 
-def _split(text: str) -> list[str]:
-    return [c for c in text.replace("\n", " ").replace("\t", " ").split(" ") if c]
+    def texts(self, texts: list[str | None]) -> list[bytes]:
+        """Ids of each text as little-endian uint16, with the end id."""
+        ids, ends = self.arrow(pa.array(texts, pa.string()))
+        return [ids[a:b].tobytes() for a, b in zip([0, *ends[:-1].tolist()], ends.tolist(), strict=True)]
 
 
 @lru_cache(2)
@@ -264,13 +283,12 @@ def tokenise(docs: DataFrame, tokenizer: str, end_id: int, text: str = "text", k
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = chunk_encoder(tokenizer, end_id)
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
-                ids = enc.texts(part.column(1).to_pylist())
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.array(ids, pa.binary()), pa.array([len(x) // 2 for x in ids], pa.int64())],
-                    names=["doc_id", "ids", "n_tokens"],
-                )
+            for at in range(0, batch.num_rows, 2048):
+                part = batch.slice(at, 2048)
+                ids, ends = enc.arrow(part.column(1))
+                offsets = np.concatenate([[0], ends * 2]).astype(np.int32)
+                packed = pa.BinaryArray.from_buffers(pa.binary(), len(ends), [None, pa.py_buffer(offsets), pa.py_buffer(ids.tobytes())])
+                yield pa.RecordBatch.from_arrays([part.column(0), packed, pa.array(np.diff(offsets) // 2, pa.int64())], names=["doc_id", "ids", "n_tokens"])
 
     return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id long, ids binary, n_tokens long")
 
