@@ -33,7 +33,7 @@ DIM = 6
 WIDTHS = (1, 2, 3)
 FILTERS = 6
 PREFIX = 6
-SAMPLE = {1: 4000, 0: 6000}  # most labelled rows of each label used for training
+SAMPLE = {1: 2500, 0: 3500}  # most labelled rows of each label used for training
 PRIOR = 0.05
 
 
@@ -89,13 +89,20 @@ def featurise(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     pad = max(WIDTHS)
     counts = np.diff(words.first)
     first = np.concatenate([[0], np.cumsum(counts + pad)])
-    rows = np.full((3, first[-1]), ROWS, np.int64)
+    rows = np.full((3, first[-1]), ROWS, np.int32)
     place = np.arange(len(words.hash)) + np.repeat(np.arange(len(counts)) * pad, counts)
     low = np.uint64(ROWS - 1)
     rows[0, place], rows[1, place], rows[2, place] = words.hash & low, (words.hash >> np.uint64(32)) & low, words.prefix & low
     return rows, first
 
 
+def featurise_all(texts: pa.Array, per_slice: int = 128) -> tuple[np.ndarray, np.ndarray]:
+    """featurise, slice by slice: what one slice needs bounds the memory."""
+    parts = [featurise(texts.slice(i, per_slice)) for i in range(0, len(texts), per_slice)]
+    first = np.concatenate([[0], np.cumsum(np.concatenate([np.diff(f) for _, f in parts]))])
+    return np.concatenate([r for r, _ in parts], axis=1), first
+
+
 def _take(rows: np.ndarray, first: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     lens = np.diff(first)[which]
     starts = np.cumsum(lens) - lens
@@ -106,7 +113,7 @@ def _take(rows: np.ndarray, first: np.ndarray, which: np.ndarray) -> tuple[np.nd
 def train(texts: pa.Array, labels: np.ndarray, weights: np.ndarray, langs: list[str | None], seed: int = 5, epochs: int = 6, batch: int = 64) -> Model:
     rng = np.random.default_rng(seed)
     n = len(labels)
-    rows, first = featurise(texts)
+    rows, first = featurise_all(texts)
     order = rng.permutation(n)
     held, fit = order[: n // 5], order[n // 5 :]
     # start: smoothed log-odds of each row being in a text of either label
@@ -114,8 +121,9 @@ def train(texts: pa.Array, labels: np.ndarray, weights: np.ndarray, langs: list[
     text = np.repeat(np.arange(n), np.diff(first))
     in_fit = np.zeros(n, bool)
     in_fit[fit] = True
+    used = in_fit[text]
     for t in range(3):
-        seen = np.unique(text[in_fit[text]] * (ROWS + 1) + rows[t][in_fit[text]])
+        seen = np.unique(text[used] * (ROWS + 1) + rows[t][used])
         row, y = seen % (ROWS + 1), labels[seen // (ROWS + 1)]
         pos, neg = np.bincount(row[y == 1], minlength=ROWS + 1), np.bincount(row[y == 0], minlength=ROWS + 1)
         np1, nn1 = max(1, labels[fit].sum()), max(1, (labels[fit] == 0).sum())
