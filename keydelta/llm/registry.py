@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 #: Modules that define NAME, query(spark, sf_dir) and ORACLE_SQL (None: tested against brute force).
 MODULES = (
     "q01_piece_codec",
+    "q02_site_quality",
     "q03_chat_tree",
     "q04_toxicity",
     "q05_quality_rules",
