@@ -4,26 +4,33 @@ Documents become sets of hashed word n-grams; equal sets are one node. Nodes at
 distance at most eps = 1 - threshold are linked, and the join returns connected
 classes.
 
-Regions and pivots. Within a region a pivot is the member of least hashed id;
-every member's exact distance to its pivots is computed. By the triangle
-inequality a member x of the cell of its nearest pivot p can only be linked to
-members of cells of pivots q with d(x, q) <= d(x, p) + 2 eps, so x is copied to
-exactly those cells (boundary windows), and every cell is a region of the next
-round. Pivots have met everyone and leave, a region whose members already are in
-one class is settled, and the number of pivots grows eightfold a round, so a
-region that windows cannot part is still finished, by comparing all of it.
-
-The first regions. Distances between unrelated documents are all near 1, where a
-window of 2 eps spans every cell: pivots taken from the documents cannot part the
-corpus as a whole. The first round therefore uses the companion metric, the size
-of the symmetric difference, under which a linked pair of sizes n and k differs in
-at most (n + k) (1 - t) / (1 + t) elements. Element space is cut by hash into one
-more part than that; a linked pair agrees on at least one part, so documents that
-agree on a whole part (a window of radius 0 in that part) form a region. Sizes
-fall into geometric bands and a document takes part in its band's scheme and the
-next one's. A part that is empty says nothing; documents with such a part repeat
-the scheme under other hashes, three times at most, the last with empty parts
-kept, so no pair is lost. All first regions of one pivot are then merged.
+The companion metric. Linked sets of sizes n and k differ in at most
+d = (n + k) (1 - t) / (1 + t) elements. The size of that difference is a metric,
+and so is the L1 distance of sketches, which count a set's elements in hashed
+buckets; the latter never exceeds the former, so a pair whose sketches are more
+than d apart cannot be linked, and the triangle inequality holds for sketches.
+
+First regions. Distances between unrelated documents are all alike, and a window
+of twice the threshold spans every cell: pivots taken from the documents cannot
+part the corpus as a whole. So element space is cut by hash into d + 1 parts; a
+linked pair agrees on at least one part, and documents that agree on a whole part
+form a region. Sizes fall into geometric bands and a document takes part in its
+band's scheme and the next one's. A part that is empty says nothing; documents
+with such a part repeat the scheme under other hashes, three times at most, the
+last with empty parts kept, so no pair is lost. In each region the member of
+least hashed id is the pivot that everyone meets; regions connected by such
+meetings are one region afterwards.
+
+Recursion. A region is settled when its members are of one class. In any other,
+pivots are chosen, from outside its largest class first. All members meet all
+pivots; pairs of different classes whose sketches allow a link are compared
+exactly. Pivots have then met everyone and leave. The rest form a Voronoi cell
+around each pivot, nearest by sketch: a member is copied to the cell of every
+pivot q with L1(x, q) <= L1(x, nearest) + 2 d, so linked pairs share a cell, and
+every cell is a region of the next round. Where windows would copy members more
+than twice on average, the region stays whole. The number of pivots grows
+eightfold a round, so a region that cannot be parted is finished too, at the cost
+of comparing the sketches of all its pairs.
 
 Null or empty texts have no elements and are linked with nothing. Rows that share
 a doc_id are one document; rows without doc_id get a null class. Nothing is
@@ -45,6 +52,7 @@ from keydelta.llm.textvec import mix64, words_of
 
 LEVELS = 3
 FIRST_PIVOTS = 8
+BUCKETS = 256
 FILTER_BITS = 23
 
 
@@ -122,7 +130,7 @@ def _list_array(parts: list[np.ndarray]) -> pa.Array:
 
 
 def _describe(docs: DataFrame, n: int, percent: int, per_slice: int = 256) -> DataFrame:
-    """doc_id, n_shingles, set_id (128 bits of the whole set), sigs."""
+    """doc_id, n_shingles, set_id (128 bits of the whole set), sigs, sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bands = Bands(percent)
@@ -133,11 +141,24 @@ def _describe(docs: DataFrame, n: int, percent: int, per_slice: int = 256) -> Da
                 ids = [mix64(np.array([mix64(s).sum(), mix64(s + np.uint64(9)).sum() + np.uint64(len(s))], np.uint64)).tobytes() for s in sets]
                 sigs = [signatures(s, bands) if len(s) else np.zeros(0, np.int64) for s in sets]
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(ids, pa.binary()), _list_array(sigs)],
-                    names=["doc_id", "n_shingles", "set_id", "sigs"],
+                    [b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(ids, pa.binary()), _list_array(sigs), _sketches(sets)],
+                    names=["doc_id", "n_shingles", "set_id", "sigs", "sketch"],
                 )
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, set_id binary, sigs array<long>")
+    return docs.mapInArrow(run, "doc_id long, n_shingles long, set_id binary, sigs array<long>, sketch array<smallint>")
+
+
+def _sketches(sets: list[np.ndarray]) -> pa.Array:
+    """Elements per hashed bucket; counts stop at a bound, which keeps the distance a lower one."""
+    of = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    bucket = (np.concatenate(sets) >> np.uint64(64 - 8)).astype(np.int64) if sets else np.zeros(0, np.int64)
+    counts = np.minimum(np.bincount(of * BUCKETS + bucket, minlength=len(sets) * BUCKETS), 32_000)
+    return pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * BUCKETS), pa.array(counts.astype(np.int16)))
+
+
+def _apart(x, y):
+    """L1 distance of two sketches."""
+    return F.aggregate(F.zip_with(x, y, lambda a, b: F.abs(a.cast("int") - b.cast("int"))), F.lit(0), lambda acc, d: acc + d)
 
 
 def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
@@ -165,18 +186,12 @@ def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
     return marked.mapInArrow(run, "doc long, elements array<long>")
 
 
-def _distances(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """pairs (a < b) -> a, b, dist, linked; exact."""
+def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those of the pairs (a, b) that are linked, by exact sizes of intersection and union."""
     left = sets.select(F.col("doc").alias("a"), F.col("elements").alias("xs"))
     right = sets.select(F.col("doc").alias("b"), F.col("elements").alias("ys"))
-    both = F.size(F.array_intersect("xs", "ys"))
-    either = F.size("xs") + F.size("ys") - F.col("both")
-    return (
-        pairs.join(left, "a").join(right, "b")
-        .select("a", "b", both.alias("both"), "xs", "ys")
-        .select("a", "b", (1 - F.col("both") / either).alias("dist"), (100 * F.col("both") >= percent * either).alias("linked"))
-        .groupBy("a", "b").agg(F.min("dist").alias("dist"), F.max("linked").alias("linked"))
-    )
+    met = pairs.join(left, "a").join(right, "b").withColumn("both", F.size(F.array_intersect("xs", "ys")))
+    return met.where(100 * F.col("both") >= percent * (F.size("xs") + F.size("ys") - F.col("both"))).select("a", "b")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -215,32 +230,40 @@ def join(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
     rank = F.struct(F.xxhash64("doc").alias("h"), F.col("doc").alias("doc"))
     cell = Window.partitionBy("region")
     cells = rows.select("region", "doc", F.min(rank).over(cell).alias("pivot"), F.count("*").over(cell).alias("size")).where("size > 1")
-    # all first regions of one pivot are one region from here on; size 2 regions are finished by the pivot itself
-    stars = cells.groupBy(F.col("pivot.doc").alias("pivot"), "doc").agg(F.max("size").alias("size")).where("doc <> pivot")
-    stars = spill(stars)
-    wanted = stars.select("doc").unionByName(stars.select(F.col("pivot").alias("doc")))
-    sets = spill(_sets(docs, wanted, n))
-    found = spill(_distances(stars.select(*_ordered(F.col("doc"), F.col("pivot"))).distinct(), sets, percent))
+    stars = spill(cells.where("doc <> pivot.doc").groupBy(F.col("pivot.doc").alias("pivot"), "doc").agg(F.max("size").alias("size")))
+    allowed = lambda n, k: F.floor((n + k) * (100 - percent) / (100 + percent))
+    own = kept.select(F.col("node").alias("doc"), F.col("n_shingles").alias("n"), "sketch")
+    theirs = own.select(F.col("doc").alias("pivot"), F.col("n").alias("k"), F.col("sketch").alias("p_sketch"))
+    close = stars.join(own, "doc").join(theirs, "pivot").where(_apart(F.col("sketch"), F.col("p_sketch")) <= allowed(F.col("n"), F.col("k")))
+    close = spill(close.select(*_ordered(F.col("doc"), F.col("pivot"))).distinct())
+    touched = stars.select("doc").unionByName(stars.select(F.col("pivot").alias("doc"))).distinct()
+    sets = spill(_sets(docs, touched, n))
     # rows that share an id are one node, whatever their texts
     same = real.groupBy("doc_id").agg(F.min("set_id").alias("lo"), F.max("set_id").alias("hi")).where("lo <> hi").select("doc_id")
     ties = members.join(same, "doc_id", "left_semi").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
-    classes = spill(components(found.where("linked").select("a", "b").unionByName(ties)))
-    regions = stars.where("size > 2").select(F.col("pivot").alias("region"), "doc")
-    pivots, eps = FIRST_PIVOTS, 1 - percent / 100
-    while True:
-        regions = _unsettled(regions, classes)
-        if regions is None:
-            break
-        place = Window.partitionBy("region").orderBy(F.xxhash64("doc"), "doc")
-        centres = regions.withColumn("place", F.row_number().over(place)).where(F.col("place") <= pivots).select("region", F.col("doc").alias("pivot"))
-        met = spill(regions.join(centres, "region").where("doc <> pivot"))
-        far = spill(_distances(met.select(*_ordered(F.col("doc"), F.col("pivot"))).distinct(), sets, percent))
-        classes = spill(components(far.where("linked").select("a", "b").unionByName(classes.where("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b")))))
-        known = met.select("region", "doc", "pivot", *_ordered(F.col("doc"), F.col("pivot"))).join(far.select("a", "b", "dist"), ["a", "b"])
-        rest = known.join(centres.select("region", F.col("pivot").alias("doc")), ["region", "doc"], "left_anti")
-        nearest = rest.groupBy("region", "doc").agg(F.min("dist").alias("nearest"))
-        windows = rest.join(nearest, ["region", "doc"]).where(F.col("dist") <= F.col("nearest") + 2 * eps + 1e-9)
-        regions = spill(windows.select(F.xxhash64("region", "pivot").alias("region"), "doc").distinct())
+    classes = components(_linked(close, sets, percent).unionByName(ties))
+    # a region of two is finished by the pivot itself; connected ones are one region from here on
+    meetings = components(stars.where("size > 2").select(F.col("pivot").alias("a"), F.col("doc").alias("b")))
+    regions = meetings.select(F.col("comp").alias("region"), F.col("node").alias("doc")).join(own, "doc")
+    pivots = FIRST_PIVOTS
+    while (regions := _unsettled(regions, classes)) is not None:
+        order = Window.partitionBy("region").orderBy("largest", F.xxhash64("doc"), "doc")
+        ranked = regions.withColumn("place", F.row_number().over(order))
+        centres = ranked.where(F.col("place") <= pivots).select(
+            "region", F.col("doc").alias("pivot"), F.col("n").alias("k"), F.col("comp").alias("p_comp"), F.col("sketch").alias("p_sketch")
+        )
+        met = regions.join(centres, "region").where("doc <> pivot").withColumn("apart", _apart(F.col("sketch"), F.col("p_sketch")))
+        met = spill(met.select("region", "doc", "pivot", "n", "k", "comp", "p_comp", "apart"))
+        close = met.where((F.col("comp") != F.col("p_comp")) & (F.col("apart") <= allowed(F.col("n"), F.col("k"))))
+        links = _linked(close.select(*_ordered(F.col("doc"), F.col("pivot"))).distinct(), sets, percent)
+        classes = components(links.unionByName(classes.where("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))))
+        rest = met.join(centres.select("region", F.col("pivot").alias("doc")), ["region", "doc"], "left_anti")
+        nearest = rest.groupBy("region", "doc").agg(F.min("apart").alias("nearest"))
+        reach = F.col("nearest") + 2 * allowed(F.col("n"), F.floor(F.col("n") * 100 / percent))
+        cells = rest.join(nearest, ["region", "doc"]).where(F.col("apart") <= reach).select("region", "doc", "pivot")
+        cost = cells.groupBy("region").agg((F.count("*") <= 2 * F.count_distinct("doc")).alias("parts"))
+        cells = spill(cells.join(cost, "region").select(F.when(F.col("parts"), F.xxhash64("region", "pivot")).otherwise(F.col("region")).alias("region"), "doc").distinct())
+        regions = cells.join(own, "doc")
         pivots *= 8
     named = facts.select("doc_id", "n_shingles", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("set_id")).alias("set_id"))
     named = named.join(first.withColumnRenamed("node", "least_doc"), "set_id", "left")
@@ -249,8 +272,10 @@ def join(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
 
 
 def _unsettled(regions: DataFrame, classes: DataFrame) -> DataFrame | None:
-    """Regions whose members are not yet of one class."""
-    of = regions.join(classes, regions["doc"] == classes["node"], "left").select("region", "doc", F.coalesce("comp", "doc").alias("comp"))
-    open_ = of.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("region")
-    left = spill(of.join(open_, "region", "left_semi").select("region", "doc"))
+    """Members of regions of several classes, with their class and whether it is the region's largest."""
+    of = regions.join(classes, regions["doc"] == classes["node"], "left").drop("node").withColumn("comp", F.coalesce("comp", "doc"))
+    of = spill(of)
+    sizes = of.groupBy("region", "comp").agg(F.count("*").alias("members"))
+    top = sizes.groupBy("region").agg(F.max(F.struct("members", "comp"))["comp"].alias("top"), F.count("*").alias("classes")).where("classes > 1")
+    left = spill(of.join(top, "region").withColumn("largest", F.col("comp") == F.col("top")).drop("top", "classes"))
     return None if left.isEmpty() else left
