@@ -172,10 +172,10 @@ def unpack_block(block: bytes, table: Table) -> tuple[list[int | None], np.ndarr
 
 
 class _Cache:
-    """A dictionary of two generations: what is used survives, what is not goes, at most 2 * size entries."""
+    """A dictionary of two generations: what is used survives, what is not goes."""
 
     def __init__(self, size: int):
-        self.size, self.young, self.old = size, {}, {}
+        self.size, self.young, self.old = size, {"": b""}, {}
 
     def get(self, key: str) -> bytes | None:
         found = self.young.get(key)
@@ -185,7 +185,7 @@ class _Cache:
 
     def age(self) -> None:
         if len(self.young) > self.size:
-            self.old, self.young = self.young, {}
+            self.old, self.young = self.young, {"": b""}
 
 
 class ChunkEncoder:
@@ -194,23 +194,23 @@ class ChunkEncoder:
     Only for tokenizers whose normalizer and pre-tokenizer never look across
     space, tab or line feed and drop them, that lower-case, and that part letters
     from a mark behind them, as word_bpe_49k's; then ids of a text are those of
-    its chunks, joined, and a chunk such as "The," has the ids of "the" and ",".
+    its chunks, joined, and "The, " has the ids of "the" and ",".
     ``tests/llm`` compares with whole texts.
     """
 
     SPLIT = "<|startoftext|>"  # a special token between chunks lets one call encode many
 
-    def __init__(self, path: str, end_id: int, cache: int = 300_000):
+    def __init__(self, path: str, end_id: int, cache: int = 400_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # the task's core is what it has
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(path)
         self.split_id = self.lib.token_to_id(self.SPLIT)
-        self.chunks, self.stems = _Cache(cache), _Cache(cache)
+        self.cache = _Cache(cache)
         self.end = np.array([end_id], "<u2").tobytes()
 
     def _library(self, stems: list[str]) -> None:
-        known = self.stems.young
+        known = self.cache.young
         odd = [s for s in stems if "<|" in s]
         for s, e in zip(odd, self.lib.encode_batch_fast(odd, add_special_tokens=False), strict=True):
             known[s] = np.array(e.ids, "<u2").tobytes()
@@ -224,19 +224,12 @@ class ChunkEncoder:
             flat = ids.tobytes()
             known.update((s, flat[a:b]) for s, a, b in zip(part, [0, *[x + 2 for x in ends]], [*ends, len(flat)], strict=True))
 
-    @staticmethod
-    def _stem(chunk: str) -> tuple[str, str]:
-        """The chunk's lower-case form without a full stop or comma behind a letter, and that mark."""
-        if "<|" in chunk:
-            return chunk, ""
-        low = chunk.lower() if chunk.isascii() else chunk
-        if len(low) > 1 and low[-1] in ".," and low[-2].isalpha() and low[-2] < "\u0250":
-            return low[:-1], low[-1]
-        return low, ""
-
     def arrow(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts one after another, each with the end id behind; where each text ends)."""
         flat = pc.fill_null(texts, "")
+        # fewer distinct chunks: lower case, full stops and commas apart; not where a special token may stand
+        plain = pc.replace_substring_regex(pc.ascii_lower(flat), r"([a-z])([.,]) ", r"\1 \2 ")
+        flat = pc.if_else(pc.match_substring(flat, "<|"), flat, plain)
         for gap in "\n\t":
             flat = pc.replace_substring(flat, gap, " ")
         cut = pc.split_pattern(flat, " ")
@@ -254,15 +247,13 @@ class ChunkEncoder:
         return np.frombuffer(b"".join(ids), "<u2")[at], stops[text_ends + np.arange(len(text_ends))]
 
     def _ids_of(self, chunks: list[str]) -> list[bytes]:
-        self.chunks.age()
-        self.stems.age()
-        get = self.chunks.get
-        out = [b"" if c == "" else get(c) for c in chunks]
-        new = [(i, c, *self._stem(c)) for i, (c, x) in enumerate(zip(chunks, out, strict=True)) if x is None]
-        self._library([s for s in {x for _, _, *pair in new for x in pair if x} if self.stems.get(s) is None])
-        stem, known = self.stems.young, self.chunks.young
-        for i, c, s, mark in new:
-            out[i] = known[c] = stem[s] + stem[mark] if mark else stem[s]
+        self.cache.age()
+        get, known = self.cache.get, self.cache.young
+        out = [get(c) for c in chunks]
+        new = [i for i, x in enumerate(out) if x is None]
+        self._library([chunks[i] for i in new])
+        for i in new:
+            out[i] = known[chunks[i]]
         return out
 
     def texts(self, texts: list[str | None]) -> list[bytes]:
@@ -283,8 +274,8 @@ def tokenise(docs: DataFrame, tokenizer: str, end_id: int, text: str = "text", k
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = chunk_encoder(tokenizer, end_id)
         for batch in batches:
-            for at in range(0, batch.num_rows, 2048):
-                part = batch.slice(at, 2048)
+            for at in range(0, batch.num_rows, 4096):
+                part = batch.slice(at, 4096)
                 ids, ends = enc.arrow(part.column(1))
                 offsets = np.concatenate([[0], ends * 2]).astype(np.int32)
                 packed = pa.BinaryArray.from_buffers(pa.binary(), len(ends), [None, pa.py_buffer(offsets), pa.py_buffer(ids.tobytes())])
