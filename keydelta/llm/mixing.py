@@ -81,7 +81,7 @@ def quality_weight(text: Column) -> Column:
 
 
 def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = PATTERN, most: int = MOST, buckets: int = BUCKETS, quality: Column | None = None) -> DataFrame:
-    """doc_id, source, size, source_size, target, copies (how often the mix takes the document) and taken (copies * size)."""
+    """doc_id, source, size, key, source_size, target, epochs, copies (how often the mix takes the document) and taken."""
     weight = quality_weight(F.col("text")) if quality is None else quality
     key = -F.log(uniform(F.col("doc_id"), seed)) / weight
     rows = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), key.alias("key"))
@@ -103,7 +103,7 @@ def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = PATTERN,
         .withColumnsRenamed({"source": "e_source", "bucket": "e_bucket"})
     )
     joined = rows.join(edges, F.col("source").eqNullSafe(F.col("e_source")) & (F.col("bucket") == F.col("e_bucket")))
-    cols = ["doc_id", "source", "size", "source_size", "target", "copies", "taken"]
+    cols = ["doc_id", "source", "size", "key", "source_size", "target", "epochs", "copies", "taken"]
     settled = joined.where(F.col("inside") | F.col("outside")).withColumn("copies", F.col("epochs") + F.col("inside").cast("long"))
     within = Window.partitionBy("source", "bucket").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
     edge = (
@@ -113,3 +113,25 @@ def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = PATTERN,
     )
     both = settled.select(*[c for c in cols if c != "taken"]).unionByName(edge.select(*[c for c in cols if c != "taken"]))
     return both.withColumn("taken", F.col("copies") * F.col("size")).select(*cols)
+
+
+def mixed_documents(docs: DataFrame, broadcast_sources: int = 100_000, **options) -> DataFrame:
+    """The documents of the mix with all their columns, each as often as the mix takes it.
+
+    Per source the selection is a cut in the order of (key, doc_id, size), so texts never move: every document is
+    compared with its source's cut. The cuts are broadcast while there are at most ``broadcast_sources``.
+    """
+    seed = options.get("seed", "mix")
+    quality = options.get("quality")
+    key = -F.log(uniform(F.col("doc_id"), seed)) / (quality_weight(F.col("text")) if quality is None else quality)
+    least_id = F.lit(-(1 << 63))
+    place = lambda k, size: F.struct(k.alias("key"), F.coalesce("doc_id", least_id).alias("id"), size.alias("size"))
+    taken = F.when(F.col("copies") > F.col("epochs"), place(F.col("key"), F.col("size")))
+    cuts = mix(docs, **options).groupBy("source").agg(F.min("epochs").alias("__epochs"), F.max(taken).alias("__last"))
+    cuts = spill(cuts.withColumnRenamed("source", "__s"))
+    keyed = docs.withColumn("__place", place(key, word_count(F.col("text"))))
+    if cuts.count() <= broadcast_sources:
+        cuts = F.broadcast(cuts)
+    joined = keyed.join(cuts, F.col("source").eqNullSafe(F.col("__s")))
+    copies = F.col("__epochs") + F.coalesce(F.col("__place") <= F.col("__last"), F.lit(False)).cast("long")
+    return joined.where(copies > 0).withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), copies))).select(*docs.columns)
