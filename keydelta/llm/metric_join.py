@@ -21,16 +21,15 @@ last with empty parts kept, so no pair is lost. In each region the member of
 least hashed id is the pivot that everyone meets; regions connected by such
 meetings are one region afterwards.
 
-Recursion. A region is settled when its members are of one class. In any other,
-pivots are chosen, from outside its largest class first. All members meet all
-pivots; pairs of different classes whose sketches allow a link are compared
-exactly. Pivots have then met everyone and leave. The rest form a Voronoi cell
-around each pivot, nearest by sketch: a member is copied to the cell of every
-pivot q with L1(x, q) <= L1(x, nearest) + 2 d, so linked pairs share a cell, and
-every cell is a region of the next round. Where windows would copy members more
-than twice on average, the region stays whole. The number of pivots grows
-eightfold a round, so a region that cannot be parted is finished too, at the cost
-of comparing the sketches of all its pairs.
+Recursion. A region is settled when its members are of one class. Another one is
+parted while it is large: a pivot is drawn, members fall into rings of width d by
+their sketch's distance from it, and by the triangle inequality a member can only
+be linked within its ring and the two beside it, so it is copied to the next ring
+as a guest; every ring with its guests is a region of the next round, under
+another pivot. What is still large after the last round (members at like distance
+from every pivot cannot be parted) is cut into blocks and joined block by block.
+In a region or pair of blocks, pairs of different classes whose sketches allow a
+link come out and are compared exactly on their sets.
 
 Null or empty texts have no elements and are linked with nothing. Rows that share
 a doc_id are one document; rows without doc_id get a null class. Nothing is
@@ -51,7 +50,8 @@ from keydelta.llm.common import spill
 from keydelta.llm.textvec import mix64, words_of
 
 LEVELS = 3
-FIRST_PIVOTS = 8
+ROUNDS = 2
+BLOCK = 400
 BUCKETS = 256
 FILTER_BITS = 23
 
@@ -197,8 +197,7 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def components(links: DataFrame) -> DataFrame:
     """node, comp (least node reachable) of every node in links (a, b), by alternating stars over rows of two ids."""
     edges = spill(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
-    seen = None
-    while True:
+    while not edges.join(edges.select(F.col("v").alias("w")), F.col("u") == F.col("w"), "left_semi").isEmpty() or not edges.groupBy("u").count().where("count > 1").isEmpty():
         both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
@@ -206,10 +205,6 @@ def components(links: DataFrame) -> DataFrame:
         least = down.groupBy("u").agg(F.min("v").alias("m"))
         small = down.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         edges = spill(small.unionByName(least.select("u", F.col("m").alias("v"))).distinct())
-        state = edges.agg(F.count("*").alias("n"), F.sum(F.hash("u", "v").cast("long")).alias("h")).first()
-        if state == seen:
-            break
-        seen = state
     # all edges are now (node, least node)
     return edges.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
 
@@ -245,37 +240,61 @@ def join(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
     # a region of two is finished by the pivot itself; connected ones are one region from here on
     meetings = components(stars.where("size > 2").select(F.col("pivot").alias("a"), F.col("doc").alias("b")))
     regions = meetings.select(F.col("comp").alias("region"), F.col("node").alias("doc")).join(own, "doc")
-    pivots = FIRST_PIVOTS
-    while (regions := _unsettled(regions, classes)) is not None:
-        order = Window.partitionBy("region").orderBy("largest", F.xxhash64("doc"), "doc")
-        ranked = regions.withColumn("place", F.row_number().over(order))
-        centres = ranked.where(F.col("place") <= pivots).select(
-            "region", F.col("doc").alias("pivot"), F.col("n").alias("k"), F.col("comp").alias("p_comp"), F.col("sketch").alias("p_sketch")
-        )
-        met = regions.join(centres, "region").where("doc <> pivot").withColumn("apart", _apart(F.col("sketch"), F.col("p_sketch")))
-        met = spill(met.select("region", "doc", "pivot", "n", "k", "comp", "p_comp", "apart"))
-        close = met.where((F.col("comp") != F.col("p_comp")) & (F.col("apart") <= allowed(F.col("n"), F.col("k"))))
-        links = _linked(close.select(*_ordered(F.col("doc"), F.col("pivot"))).distinct(), sets, percent)
-        classes = components(links.unionByName(classes.where("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))))
-        rest = met.join(centres.select("region", F.col("pivot").alias("doc")), ["region", "doc"], "left_anti")
-        nearest = rest.groupBy("region", "doc").agg(F.min("apart").alias("nearest"))
-        reach = F.col("nearest") + 2 * allowed(F.col("n"), F.floor(F.col("n") * 100 / percent))
-        cells = rest.join(nearest, ["region", "doc"]).where(F.col("apart") <= reach).select("region", "doc", "pivot")
-        cost = cells.groupBy("region").agg((F.count("*") <= 2 * F.count_distinct("doc")).alias("parts"))
-        cells = spill(cells.join(cost, "region").select(F.when(F.col("parts"), F.xxhash64("region", "pivot")).otherwise(F.col("region")).alias("region"), "doc").distinct())
-        regions = cells.join(own, "doc")
-        pivots *= 8
+    open_ = _unsettled(regions, classes)
+    if not open_.isEmpty():
+        close = spill(_within_regions(_rings(open_, percent), percent))
+        known = classes.where("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))
+        classes = components(_linked(close, sets, percent).unionByName(known))
     named = facts.select("doc_id", "n_shingles", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("set_id")).alias("set_id"))
     named = named.join(first.withColumnRenamed("node", "least_doc"), "set_id", "left")
     named = named.join(classes.withColumnRenamed("node", "least_doc"), "least_doc", "left")
     return named.select("doc_id", "n_shingles", F.coalesce("comp", "least_doc", "doc_id").alias("component_id"))
 
 
-def _unsettled(regions: DataFrame, classes: DataFrame) -> DataFrame | None:
-    """Members of regions of several classes, with their class and whether it is the region's largest."""
+def _unsettled(regions: DataFrame, classes: DataFrame) -> DataFrame:
+    """Members, with their class, of the regions of several classes."""
     of = regions.join(classes, regions["doc"] == classes["node"], "left").drop("node").withColumn("comp", F.coalesce("comp", "doc"))
-    of = spill(of)
-    sizes = of.groupBy("region", "comp").agg(F.count("*").alias("members"))
-    top = sizes.groupBy("region").agg(F.max(F.struct("members", "comp"))["comp"].alias("top"), F.count("*").alias("classes")).where("classes > 1")
-    left = spill(of.join(top, "region").withColumn("largest", F.col("comp") == F.col("top")).drop("top", "classes"))
-    return None if left.isEmpty() else left
+    several = of.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("region")
+    return spill(of.join(several, "region", "left_semi"))
+
+
+def _rings(members: DataFrame, percent: int) -> DataFrame:
+    """Large regions parted into rings around pivots. ``guest``: bit r set where round r copied the member from the ring before."""
+    members = members.withColumn("guest", F.lit(0))
+    for r in range(ROUNDS):
+        centre = F.min_by(F.struct("sketch"), F.struct(F.xxhash64("doc", F.lit(r)), F.col("doc")))
+        sums = members.groupBy("region").agg(F.count("*").alias("size"), F.max("n").alias("most"), centre.alias("pivot")).where(F.col("size") > BLOCK)
+        width = F.greatest(F.floor(F.col("most") * 2 * (100 - percent) / (100 + percent)), F.lit(1))
+        met = members.join(sums, "region", "left")
+        ring = F.floor(_apart(F.col("sketch"), F.col("pivot.sketch")) / width)
+        places = F.array(F.struct(ring.alias("ring"), F.lit(0).alias("bit")), F.struct((ring + 1).alias("ring"), F.lit(1 << r).alias("bit")))
+        parted = met.where(F.col("size").isNotNull()).withColumn("at", F.explode(places))
+        parted = parted.select(F.xxhash64("region", "at.ring").alias("region"), "doc", "n", "sketch", "comp", F.col("guest").bitwiseOR(F.col("at.bit")).alias("guest"))
+        members = spill(met.where(F.col("size").isNull()).select(*parted.columns).unionByName(parted))
+    return members
+
+
+def _within_regions(members: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a < b) of different classes, not both guests of one round, whose sketches allow a link."""
+    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
+    sized = members.join(members.groupBy("region").agg(F.count("*").alias("size")), "region").withColumn("block", F.pmod(F.xxhash64("doc", F.lit(7)), blocks).cast("int"))
+    dealt = sized.withColumn("k", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    dealt = dealt.select("region", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "doc", "n", "sketch", "comp", "guest")
+
+    def pairs(t: pa.Table) -> pa.Table:
+        block, doc, n, comp, guest = (t.column(c).to_numpy() for c in ("block", "doc", "n", "comp", "guest"))
+        sketch = np.asarray(t.column("sketch").combine_chunks().flatten()).reshape(-1, BUCKETS).astype(np.int32)
+        same = t.column("i")[0].as_py() == t.column("j")[0].as_py()
+        out_a, out_b = [], []
+        for x in range(len(doc)):
+            other = np.arange(x + 1, len(doc))
+            if not same:
+                other = other[block[other] != block[x]]
+            other = other[(comp[other] != comp[x]) & (guest[other] & guest[x] == 0)]
+            far = np.abs(sketch[other] - sketch[x]).sum(axis=1)
+            near = doc[other[far <= (n[other] + n[x]) * (100 - percent) // (100 + percent)]]
+            out_a.append(np.minimum(near, doc[x]))
+            out_b.append(np.maximum(near, doc[x]))
+        return pa.table({"a": np.concatenate(out_a), "b": np.concatenate(out_b)})
+
+    return dealt.groupBy("region", "i", "j").applyInArrow(pairs, "a long, b long").where("a < b").distinct()
