@@ -2,6 +2,20 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+from keydelta.workloads import running
+from keydelta.workloads.runner import Case, oracle, result
+
 FLAGSHIP = "kd_spj_price"
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+
+
+def _query(case: Case) -> Callable[[SparkSession, str], DataFrame]:
+    return lambda spark, sf_dir: result(spark, sf_dir, case)
+
+
+CASES: dict[str, Case] = dict(running.CASES)
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {n: _query(c) for n, c in CASES.items()}
+ORACLES: dict[str, str] = {n: oracle(c) for n, c in CASES.items()}
