@@ -2,7 +2,9 @@
 
 Logical counts, for there are no indexes here: where delta rows meet stored
 rows, every delta row is a look-up and every match an access; where a delta is
-applied, every delta row is a look-up and every touched row an access.
+applied, every delta row is a look-up and every touched row an access. Rows of
+a cache or view that a delta is about to change are met once: a script that
+reads them for the group change and then writes them is charged for the write.
 """
 
 from __future__ import annotations
@@ -45,7 +47,7 @@ def key_cost(script: Script, ex: Executor) -> tuple[Cost, Cost]:
             seen.add(id(n))
             a, b = n.children
             stored, probing = (a, b) if isinstance(a, State) and _holds_delta(b) else (b, a) if isinstance(b, State) and _holds_delta(a) else (None, None)
-            if stored is None:
+            if stored is None or id(stored.node) in script.stored:
                 continue
             left, right = ex.compiler(a), ex.compiler(b)
             compute.lookups += ex.compiler(probing).count()

@@ -8,7 +8,7 @@ been rolled forward; then it applies them.
 from __future__ import annotations
 
 import time
-from collections.abc import Mapping
+from collections.abc import Collection, Mapping
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -73,12 +73,14 @@ def place_caches(plan: Node, options: Options) -> list[Node]:
     return [n.child for n in plan.walk() if isinstance(n, GroupAgg) and not isinstance(n.child, Scan)]
 
 
-def generate(plan: Node, options: Options = Options(), changed: set[str] | None = None) -> Script:
-    """The maintenance script of a view. ``changed``: tables that can change (default all)."""
+def generate(plan: Node, options: Options = Options(), changed: Collection[str] | Mapping[str, Collection[str]] | None = None) -> Script:
+    """The maintenance script of a view. ``changed``: tables that can change (default all), or the kinds of change
+    (I, U, D) that each table can have, as known of an append-only table or of a deferred batch."""
     infer_keys(plan)
     caches = place_caches(plan, options)
     stored = {id(n): f"cache{i}" for i, n in enumerate(caches)} | {id(plan): "view"}
     script = Script(plan, [], stored)
+    done: dict = {}  # rewrites, shared by all queries of the script
 
     def merged(found: list[Derived]) -> list[Derived]:
         """One delta per (kind, ids, pre, post): keeps the number of queries polynomial."""
@@ -99,7 +101,10 @@ def generate(plan: Node, options: Options = Options(), changed: set[str] | None
         if isinstance(node, Scan):
             found = []
             if changed is None or node.table in changed:
+                kinds = changed[node.table] if isinstance(changed, Mapping) else "IUD"
                 for i, s in enumerate(base_schemas(plan, node, options.schemas)):
+                    if {"ins": "I", "upd": "U", "del": "D"}[s.kind] not in kinds:
+                        continue
                     if not options.keep_pre:
                         s = DeltaSchema(s.relation, s.kind, s.ids, (), s.post, s.tight)
                     ref = DeltaRef(f"base:{id(node)}:{i}", s.columns())
@@ -116,7 +121,7 @@ def generate(plan: Node, options: Options = Options(), changed: set[str] | None
         if id(node) in stored:
             named = []
             for i, d in enumerate(found):
-                query = minimize(d.query) if options.minimize else d.query
+                query = minimize(d.query, done) if options.minimize else d.query
                 name = f"{stored[id(node)]}:{i}"
                 script.steps.append(Step("compute", stored[id(node)], name, d.schema, query))
                 named.append(Derived(d.schema, DeltaRef(name, d.schema.columns())))

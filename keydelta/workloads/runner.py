@@ -65,9 +65,14 @@ def load(spark: SparkSession, sf_dir: str, case: Case, materialise: bool = False
     return Loaded(plan, bases, nets, posts, {t: rel[t][0] for t in used})
 
 
+def kinds_of(nets: dict[str, DataFrame]) -> dict[str, set[str]]:
+    """Kinds of change in a batch, by table: three rows at most from each."""
+    return {t: {r["op"] for r in net.select("op").distinct().collect()} for t, net in nets.items()}
+
+
 def maintain(case: Case, on: Loaded, stores: bool = True) -> tuple[Run, object]:
     """Run the key-delta script against stored pre-states of the view and its caches."""
-    script = generate(on.plan, case.options, set(on.nets))
+    script = generate(on.plan, case.options, kinds_of(on.nets))
     given = {}
     if stores:
         for node in on.plan.walk():

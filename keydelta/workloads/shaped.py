@@ -23,7 +23,7 @@ from keydelta.plans.script import Executor, Options, generate
 from keydelta.sources.store import VersionedStore, shared_dir, spill
 from keydelta.streaming import capture
 from keydelta.workloads import running
-from keydelta.workloads.runner import Case, load, maintain, oracle
+from keydelta.workloads.runner import Case, kinds_of, load, maintain, oracle
 
 
 def _named(name: str) -> Case:
@@ -180,7 +180,7 @@ def effective_check(spark: SparkSession, sf_dir: str) -> DataFrame:
 def metered(case: Case, spark: SparkSession, sf_dir: str) -> dict[str, int]:
     """Metered accesses of both methods on one case of part changes."""
     on = load(spark, sf_dir, case, materialise=True)
-    script = generate(on.plan, case.options, set(on.nets))
+    script = generate(on.plan, case.options, kinds_of(on.nets))
     given = {script.stored[id(n)]: spill(recompute(n, on.bases)) for n in on.plan.walk() if id(n) in script.stored}
     ex = Executor(script, on.bases, on.nets, given, on.keys, spill)
     ex.run()
