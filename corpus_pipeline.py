@@ -17,8 +17,8 @@ from keydelta.llm.common import spill, table
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score reaches their language's threshold go. Labels come from the labels table."""
     model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
-    scored = toxicity.score(docs, model, tuple(docs.columns))
-    return scored.where(F.col("score") < toxicity.threshold(model, F.col("lang"))).select(*docs.columns)
+    scored = toxicity.score(docs, model, tuple(docs.columns), out="__score")
+    return scored.where(F.col("__score") < toxicity.threshold(model, F.col("lang"))).select(*docs.columns)
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -224,7 +224,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: dict[int, int] = SAMPLE) ->
     return train(got.column("text").combine_chunks(), y, w * len(w) / w.sum(), got.column("lang").to_pylist())
 
 
-def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), text: str = "text", per_slice: int = 256) -> DataFrame:
+def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), text: str = "text", out: str = "score", per_slice: int = 256) -> DataFrame:
     """The keys and a score of every whole text. The broadcast model has a fixed size (about 5 MB)."""
     from pyspark.sql import types as T
 
@@ -237,9 +237,9 @@ def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), te
             for at in range(0, whole.num_rows, per_slice):
                 b = whole.slice(at, per_slice)
                 s = m.scores(*featurise(b.column(len(keys))))
-                yield pa.RecordBatch.from_arrays([*b.columns[: len(keys)], pa.array(s, pa.float64())], names=[*keys, "score"])
+                yield pa.RecordBatch.from_arrays([*b.columns[: len(keys)], pa.array(s, pa.float64())], names=[*keys, out])
 
-    return slim.mapInArrow(run, T.StructType([*[slim.schema[k] for k in keys], T.StructField("score", T.DoubleType())]))
+    return slim.mapInArrow(run, T.StructType([*[slim.schema[k] for k in keys], T.StructField(out, T.DoubleType())]))
 
 
 def threshold(model: Model, lang) -> F.Column:
