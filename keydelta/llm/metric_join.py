@@ -47,7 +47,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import spill
-from keydelta.llm.textvec import mix64, words_of
+from keydelta.llm.textvec import mix64, slices, words_of
 
 LEVELS = 3
 ROUNDS = 2
@@ -129,14 +129,13 @@ def _list_array(parts: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.view(np.int64)))
 
 
-def _describe(docs: DataFrame, n: int, percent: int, per_slice: int = 256) -> DataFrame:
+def _describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
     """doc_id, n_shingles, set_id (128 bits of the whole set), sigs, sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bands = Bands(percent)
         for whole in batches:
-            for at in range(0, whole.num_rows, per_slice):
-                b = whole.slice(at, per_slice)
+            for b in slices(whole, 1):
                 sets = n_gram_sets(b.column(1), n)
                 ids = [mix64(np.array([mix64(s).sum(), mix64(s + np.uint64(9)).sum() + np.uint64(len(s))], np.uint64)).tobytes() for s in sets]
                 sigs = [signatures(s, bands) if len(s) else np.zeros(0, np.int64) for s in sets]
@@ -178,8 +177,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
             place = whole.column(2).to_numpy()
             hit = (bits[place >> 6] >> (place & 63).astype(np.uint64)) & np.uint64(1)
             kept = whole.filter(pa.array(hit.astype(bool)))
-            for at in range(0, kept.num_rows, 256):
-                b = kept.slice(at, 256)
+            for b in slices(kept, 1):
                 yield pa.RecordBatch.from_arrays([b.column(0), _list_array(n_gram_sets(b.column(1), n))], names=["doc", "elements"])
 
     marked = docs.where(F.col("doc_id").isNotNull()).select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(1 << FILTER_BITS)).alias("place"))

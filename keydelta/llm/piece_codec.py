@@ -31,6 +31,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from keydelta.llm.textvec import mix64, slices
+
 SPACE = "▁"
 _UNIT = re.compile(rf"{SPACE}*[^{SPACE}\n]*\n*")
 NONE = np.int32(-1)
@@ -38,13 +40,6 @@ NONE = np.int32(-1)
 _MARK = "\ud800"
 
 
-def mix64(x: np.ndarray) -> np.ndarray:
-    """Finaliser of a 64-bit hash (public splitmix constants), elementwise."""
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(31))
-
-
 def _text_hash(text: str, lens: np.ndarray) -> np.ndarray:
     """64-bit hash of each unit of the joined text."""
     codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
@@ -55,7 +50,7 @@ def _text_hash(text: str, lens: np.ndarray) -> np.ndarray:
 
 
 class PieceCodec:
-    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 600_000):
+    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 300_000):
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=model)
@@ -93,7 +88,9 @@ class PieceCodec:
         for i in sorted(normal.values(), key=lambda i: -scores[i]):
             self.rank[i] = by_score.setdefault(scores[i], len(by_score))
         self.n, self.rate, self.seed, self.variants, self.most = n, rate, seed, variants if rate else 1, cache
+        # two generations: units in use survive a change of generation, others go with the older one
         self.cache: list[dict[str, bytes]] = [{} for _ in range(self.variants)]
+        self.old: list[dict[str, bytes]] = [{} for _ in range(self.variants)]
 
     # --- merging -------------------------------------------------------------------------------------------
 
@@ -177,11 +174,17 @@ class PieceCodec:
         for u, v in zip(cut, variants, strict=True):
             if u:
                 by_variant.setdefault(v, set()).update(u)
-        need = {v: list(us - self.cache[v].keys()) for v, us in by_variant.items()}
-        if sum(map(len, self.cache)) + sum(map(len, need.values())) > self.most:
-            for c in self.cache:
-                c.clear()
-            need = {v: list(us) for v, us in by_variant.items()}
+        if sum(map(len, self.cache)) > self.most:
+            self.cache, self.old = [{} for _ in self.cache], self.cache
+        need: dict[int, list[str]] = {}
+        for v, us in by_variant.items():
+            new, old = self.cache[v], self.old[v]
+            need[v] = []
+            for u in us - new.keys():
+                if (known := old.get(u)) is None:
+                    need[v].append(u)
+                else:
+                    new[u] = known
         for v, us in need.items():
             us.sort(key=len)
             for i in range(0, len(us), 20_000):
@@ -219,8 +222,7 @@ def encode(docs: DataFrame, model: str, rate: float = 0.1, seed: int = 17, varia
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(model, rate, seed, variants)
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                b = whole.slice(at, 256)
+            for b in slices(whole, len(names), 2 << 20):
                 ids = own.encode_batch(b.column(len(names)).to_pylist(), [v % own.variants for v in b.column(len(names) + 1).to_pylist()])
                 yield pa.RecordBatch.from_arrays([*b.columns[: len(names)], pa.array(ids, pa.binary())], names=[*names, "piece_ids"])
 

@@ -371,6 +371,8 @@ def scan_frame(df, text: str = "text", keys: tuple[str, ...] = ("doc_id",), rule
     import pyarrow as pa
     from pyspark.sql import types as T
 
+    from keydelta.llm.textvec import slices
+
     per_text = per_text or (lambda _, spans: {"spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans]})
     added = T._parse_datatype_string(schema or "spans array<struct<kind:string,start:bigint,end:bigint>>")
     names = [f.name for f in added.fields]
@@ -382,11 +384,11 @@ def scan_frame(df, text: str = "text", keys: tuple[str, ...] = ("doc_id",), rule
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scan = scanner(rules)
-        for batch in batches:
-            texts = batch.column(batch.schema.get_field_index("__scanned")).to_pylist()
-            rows = [per_text(t, scan.spans(t)) for t in texts]
-            cols = [batch.column(i) for i in range(len(keys))]
-            cols += [pa.array([r[n] for r in rows], type=arrow.field(n).type) for n in names]
-            yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(cols, arrow, strict=True)], schema=arrow)
+        for whole in batches:
+            for batch in slices(whole, len(keys)):
+                rows = [per_text(t, scan.spans(t)) for t in batch.column(len(keys)).to_pylist()]
+                cols = [batch.column(i) for i in range(len(keys))]
+                cols += [pa.array([r[n] for r in rows], type=arrow.field(len(keys) + i).type) for i, n in enumerate(names)]
+                yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(cols, arrow, strict=True)], schema=arrow)
 
     return slim.mapInArrow(run, out)

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import spill
-from keydelta.llm.textvec import words_of
+from keydelta.llm.textvec import slices, words_of
 
 SAMPLE = 5000
 _BYTES = np.arange(256)
@@ -85,8 +85,8 @@ class Evidence:
         return np.clip(self._design(x) @ self.weights, -8, 8)
 
 
-def _texts_features(texts: pa.Array, per_slice: int = 128) -> np.ndarray:
-    return np.concatenate([features(texts.slice(i, per_slice)) for i in range(0, len(texts), per_slice)] or [np.zeros((0, len(FEATURES)))])
+def _texts_features(texts: pa.Array) -> np.ndarray:
+    return np.concatenate([features(part) for part in slices(texts)] or [np.zeros((0, len(FEATURES)))])
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, ridge: float = 1.0) -> Evidence:
@@ -113,7 +113,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, ridge: float =
     return model
 
 
-def evidence(docs: DataFrame, model: Evidence, keys: tuple[str, ...], text: str = "text", per_slice: int = 256) -> DataFrame:
+def evidence(docs: DataFrame, model: Evidence, keys: tuple[str, ...], text: str = "text") -> DataFrame:
     """The keys and ``own_logit`` of every whole text."""
     from pyspark.sql import types as T
 
@@ -121,8 +121,7 @@ def evidence(docs: DataFrame, model: Evidence, keys: tuple[str, ...], text: str
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, per_slice):
-                b = whole.slice(at, per_slice)
+            for b in slices(whole, len(keys)):
                 z = model.logit(features(b.column(len(keys))))
                 yield pa.RecordBatch.from_arrays([*b.columns[: len(keys)], pa.array(z, pa.float64())], names=[*keys, "own_logit"])
 

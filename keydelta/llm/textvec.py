@@ -7,6 +7,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -22,18 +23,37 @@ def mix64(x: np.ndarray) -> np.ndarray:
 _VALUE = mix64(np.arange(1, 257, dtype=np.uint64) * np.uint64(_BASE))
 
 
-@lru_cache(1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+SLICE_BYTES = 1 << 20
+
+
+def _make_powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     up, down = np.full(n, _BASE, np.uint64), np.full(n, _INVERSE, np.uint64)
     up[0] = down[0] = 1
     return np.cumprod(up), np.cumprod(down)
 
 
+@lru_cache(1)
+def _kept_powers() -> tuple[np.ndarray, np.ndarray]:
+    return _make_powers(2 * SLICE_BYTES)
+
+
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    size = 1 << 20
-    while size < n + 1:
-        size *= 2
-    return _powers(size)
+    """Powers of the hash base and its inverse up to n: kept for slices of usual size, made anew for longer texts."""
+    return _kept_powers() if n < 2 * SLICE_BYTES else _make_powers(n + 1)
+
+
+def slices(batch, column: int | None = None, most: int = SLICE_BYTES):
+    """Parts of an Arrow batch (or string array) of at most so many bytes of text, or of one row: what bounds a task's memory."""
+    texts = batch if column is None else batch.column(column)
+    size = np.asarray(pc.fill_null(pc.binary_length(texts), 0), np.int64)
+    ends = np.cumsum(size)
+    at, n = 0, len(size)
+    while at < n:
+        before = int(ends[at - 1]) if at else 0
+        stop = max(at + 1, int(np.searchsorted(ends, before + most, side="right")))
+        stop = min(stop, at + 512)
+        yield batch.slice(at, stop - at)
+        at = stop
 
 
 _BYTES = np.arange(256)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keydelta.llm.textvec import MARKS, words_of
+from keydelta.llm.textvec import MARKS, slices, words_of
 
 ROWS = 1 << 16
 DIM = 6
@@ -96,9 +96,9 @@ def featurise(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return rows, first
 
 
-def featurise_all(texts: pa.Array, per_slice: int = 128) -> tuple[np.ndarray, np.ndarray]:
+def featurise_all(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """featurise, slice by slice: what one slice needs bounds the memory."""
-    parts = [featurise(texts.slice(i, per_slice)) for i in range(0, len(texts), per_slice)]
+    parts = [featurise(part) for part in slices(texts)]
     first = np.concatenate([[0], np.cumsum(np.concatenate([np.diff(f) for _, f in parts]))])
     return np.concatenate([r for r, _ in parts], axis=1), first
 
@@ -224,7 +224,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: dict[int, int] = SAMPLE) ->
     return train(got.column("text").combine_chunks(), y, w * len(w) / w.sum(), got.column("lang").to_pylist())
 
 
-def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), text: str = "text", out: str = "score", per_slice: int = 256) -> DataFrame:
+def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), text: str = "text", out: str = "score") -> DataFrame:
     """The keys and a score of every whole text. The broadcast model has a fixed size (about 5 MB)."""
     from pyspark.sql import types as T
 
@@ -234,8 +234,7 @@ def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for whole in batches:
-            for at in range(0, whole.num_rows, per_slice):
-                b = whole.slice(at, per_slice)
+            for b in slices(whole, len(keys)):
                 s = m.scores(*featurise(b.column(len(keys))))
                 yield pa.RecordBatch.from_arrays([*b.columns[: len(keys)], pa.array(s, pa.float64())], names=[*keys, out])
 
