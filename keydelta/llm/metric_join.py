@@ -47,7 +47,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import spill
-from keydelta.llm.textvec import mix64, slices, words_of
+from keydelta.llm.textvec import mix64, slices, tidy, words_of
 
 LEVELS = 3
 ROUNDS = 2
@@ -144,7 +144,7 @@ def _describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
                     names=["doc_id", "n_shingles", "set_id", "sigs", "sketch"],
                 )
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, set_id binary, sigs array<long>, sketch array<smallint>")
+    return docs.mapInArrow(tidy(run), "doc_id long, n_shingles long, set_id binary, sigs array<long>, sketch array<smallint>")
 
 
 def _sketches(sets: list[np.ndarray]) -> pa.Array:
@@ -181,7 +181,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([b.column(0), _list_array(n_gram_sets(b.column(1), n))], names=["doc", "elements"])
 
     marked = docs.where(F.col("doc_id").isNotNull()).select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(1 << FILTER_BITS)).alias("place"))
-    return marked.mapInArrow(run, "doc long, elements array<long>")
+    return marked.mapInArrow(tidy(run), "doc long, elements array<long>")
 
 
 def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:

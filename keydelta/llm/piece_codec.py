@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keydelta.llm.textvec import mix64, slices
+from keydelta.llm.textvec import mix64, slices, tidy
 
 SPACE = "▁"
 _UNIT = re.compile(rf"{SPACE}*[^{SPACE}\n]*\n*")
@@ -50,7 +50,7 @@ def _text_hash(text: str, lens: np.ndarray) -> np.ndarray:
 
 
 class PieceCodec:
-    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 300_000):
+    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 200_000):
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=model)
@@ -228,7 +228,7 @@ def encode(docs: DataFrame, model: str, rate: float = 0.1, seed: int = 17, varia
 
     from pyspark.sql import types as T
 
-    return slim.mapInArrow(run, T.StructType([*[slim.schema[c] for c in names], T.StructField("piece_ids", T.BinaryType())]))
+    return slim.mapInArrow(tidy(run), T.StructType([*[slim.schema[c] for c in names], T.StructField("piece_ids", T.BinaryType())]))
 
 
 def decode(encoded: DataFrame, model: str, ids: str = "piece_ids", out: str = "text") -> DataFrame:
@@ -244,4 +244,4 @@ def decode(encoded: DataFrame, model: str, ids: str = "piece_ids", out: str = "t
             texts = [own.decode(x) for x in b.column(len(keep)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(texts, pa.string())], names=[*keep, out])
 
-    return slim.mapInArrow(run, T.StructType([*[slim.schema[c] for c in keep], T.StructField(out, T.StringType())]))
+    return slim.mapInArrow(tidy(run), T.StructType([*[slim.schema[c] for c in keep], T.StructField(out, T.StringType())]))

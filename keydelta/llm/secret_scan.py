@@ -262,7 +262,8 @@ class Scanner:
         dead = lambda d: {s for s in range(d.first_final) if set(d.next[256 * s : 256 * s + 256]) == {s}}
         self.dead_on, self.dead_back = [dead(d) for d in self.onward], [dead(d) for d in self.back]
         # states premultiplied by 256, so that a step is one addition and one look-up
-        self._table = [256 * s for s in self.search.next]
+        scaled = [256 * s for s in range(self.search.states)]  # one object a state
+        self._table = [scaled[s] for s in self.search.next]
         self._mark = 256 * self.search.first_final
 
     def _leftmost(self, k: int, data: bytes, end: int, floor: int) -> int:
@@ -371,7 +372,7 @@ def scan_frame(df, text: str = "text", keys: tuple[str, ...] = ("doc_id",), rule
     import pyarrow as pa
     from pyspark.sql import types as T
 
-    from keydelta.llm.textvec import slices
+    from keydelta.llm.textvec import slices, tidy
 
     per_text = per_text or (lambda _, spans: {"spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans]})
     added = T._parse_datatype_string(schema or "spans array<struct<kind:string,start:bigint,end:bigint>>")
@@ -391,4 +392,4 @@ def scan_frame(df, text: str = "text", keys: tuple[str, ...] = ("doc_id",), rule
                 cols += [pa.array([r[n] for r in rows], type=arrow.field(len(keys) + i).type) for i, n in enumerate(names)]
                 yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(cols, arrow, strict=True)], schema=arrow)
 
-    return slim.mapInArrow(run, out)
+    return slim.mapInArrow(tidy(run), out)

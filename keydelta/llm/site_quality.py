@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import spill
-from keydelta.llm.textvec import slices, words_of
+from keydelta.llm.textvec import slices, tidy, words_of
 
 SAMPLE = 5000
 _BYTES = np.arange(256)
@@ -125,7 +125,7 @@ def evidence(docs: DataFrame, model: Evidence, keys: tuple[str, ...], text: str
                 z = model.logit(features(b.column(len(keys))))
                 yield pa.RecordBatch.from_arrays([*b.columns[: len(keys)], pa.array(z, pa.float64())], names=[*keys, "own_logit"])
 
-    return slim.mapInArrow(run, T.StructType([*[slim.schema[k] for k in keys], T.StructField("own_logit", T.DoubleType())]))
+    return slim.mapInArrow(tidy(run), T.StructType([*[slim.schema[k] for k in keys], T.StructField("own_logit", T.DoubleType())]))
 
 
 def shrink(own: DataFrame, host: str = "host", path: str = "path") -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from dataclasses import dataclass
 from functools import lru_cache
 
@@ -94,3 +95,20 @@ def words_of(texts: pa.Array, gaps: np.ndarray = GAPS, prefix: int = 0) -> Words
 
     first = np.concatenate([[0], np.searchsorted(start, np.cumsum(sizes))]).astype(np.int64)
     return Words(hashed(start, stop), first, hashed(start, np.minimum(stop, start + prefix)) if prefix else None)
+
+
+def tidy(run):
+    """A task function that gives memory back when its task ends: worker processes live on and hold what they once took."""
+
+    def inner(batches):
+        try:
+            yield from run(batches)
+        finally:
+            _kept_powers.cache_clear()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library
+                pass
+
+    return inner

@@ -35,6 +35,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import shared_dir, spill
+from keydelta.llm.textvec import tidy
 
 SCALE = 20  # bits of a frequency
 LOW = np.uint64(1 << 31)  # lane states stay in [2**31, 2**63)
@@ -281,7 +282,7 @@ def tokenise(docs: DataFrame, tokenizer: str, end_id: int, text: str = "text", k
                 packed = pa.BinaryArray.from_buffers(pa.binary(), len(ends), [None, pa.py_buffer(offsets), pa.py_buffer(ids.tobytes())])
                 yield pa.RecordBatch.from_arrays([part.column(0), packed, pa.array(np.diff(offsets) // 2, pa.int64())], names=["doc_id", "ids", "n_tokens"])
 
-    return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id long, ids binary, n_tokens long")
+    return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(tidy(run), "doc_id long, ids binary, n_tokens long")
 
 
 # --- writing and reading ------------------------------------------------------------------------------------
@@ -298,7 +299,7 @@ def count_ids(tokens: DataFrame, vocabulary: int) -> np.ndarray:
         seen = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(seen, pa.int64()), pa.array(counts[seen], pa.int64())], names=["id", "n"])
 
-    found = tokens.select("ids").mapInArrow(run, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
+    found = tokens.select("ids").mapInArrow(tidy(run), "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
     out = np.zeros(vocabulary, np.int64)  # at most one row per id of the vocabulary came to the driver
     for r in found:
         out[r["id"]] = r["n"]
@@ -353,7 +354,7 @@ def write(tokens: DataFrame, freq: np.ndarray, uri: str) -> DataFrame:
 
     ordered = tokens.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "ids")
     placed = ordered.select("doc_id", "ids", F.spark_partition_id().cast("long").alias("part"))
-    manifest = spill(placed.mapInArrow(run, "file string, at long, size long, part long, block long, documents long, tokens long"))
+    manifest = spill(placed.mapInArrow(tidy(run), "file string, at long, size long, part long, block long, documents long, tokens long"))
     sums = manifest.groupBy("part").agg(F.sum("tokens").alias("tokens"))
     before = sums.alias("a").join(F.broadcast(sums.alias("b")), F.col("b.part") < F.col("a.part"), "left")
     before = before.groupBy(F.col("a.part").alias("part")).agg(F.coalesce(F.sum("b.tokens"), F.lit(0)).alias("base"))
@@ -389,7 +390,7 @@ def read(manifest: DataFrame, freq: np.ndarray, uri: str, per_document, schema:
 
     n = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     blocks = manifest.select("file", "at", "size", "start").repartition(n, "file", "at")
-    return blocks.mapInArrow(run, schema)
+    return blocks.mapInArrow(tidy(run), schema)
 
 
 def store(docs: DataFrame, tokenizer: str, vocabulary: int, end_id: int, uri: str | None = None) -> tuple[DataFrame, np.ndarray, str]:

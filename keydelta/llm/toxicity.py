@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keydelta.llm.textvec import MARKS, slices, words_of
+from keydelta.llm.textvec import MARKS, slices, tidy, words_of
 
 ROWS = 1 << 16
 DIM = 6
@@ -238,7 +238,7 @@ def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), te
                 s = m.scores(*featurise(b.column(len(keys))))
                 yield pa.RecordBatch.from_arrays([*b.columns[: len(keys)], pa.array(s, pa.float64())], names=[*keys, out])
 
-    return slim.mapInArrow(run, T.StructType([*[slim.schema[k] for k in keys], T.StructField(out, T.DoubleType())]))
+    return slim.mapInArrow(tidy(run), T.StructType([*[slim.schema[k] for k in keys], T.StructField(out, T.DoubleType())]))
 
 
 def threshold(model: Model, lang) -> F.Column:
