@@ -52,7 +52,7 @@ def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     """doc_id, lang, source, n_ids and the dropout encoding of every text."""
     from keydelta import _tokenizer_assets
 
-    ids = piece_codec.encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"), keep=("lang", "source"))
+    ids = piece_codec.encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"), keep=("lang", "source"), cache=200_000)
     return ids.withColumn("n_ids", (F.octet_length("piece_ids") / 2).cast("long"))
 
 

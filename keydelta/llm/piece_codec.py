@@ -50,7 +50,7 @@ def _text_hash(text: str, lens: np.ndarray) -> np.ndarray:
 
 
 class PieceCodec:
-    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 200_000):
+    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 300_000):
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=model)
@@ -209,18 +209,19 @@ class PieceCodec:
 
 
 @lru_cache(4)
-def codec(model: str, rate: float, seed: int, variants: int) -> PieceCodec:
+def codec(model: str, rate: float, seed: int, variants: int, cache: int) -> PieceCodec:
     """One per worker process and setting, so that its cache outlives a task."""
-    return PieceCodec(model, rate, seed, variants)
+    return PieceCodec(model, rate, seed, variants, cache)
 
 
-def encode(docs: DataFrame, model: str, rate: float = 0.1, seed: int = 17, variants: int = 4, text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = ()) -> DataFrame:
-    """key, the kept columns, and piece_ids (binary, little-endian uint16); no exchange."""
+def encode(docs: DataFrame, model: str, rate: float = 0.1, seed: int = 17, variants: int = 4, text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = (), cache: int = 300_000) -> DataFrame:
+    """key, the kept columns, and piece_ids (binary, little-endian uint16); no exchange. ``cache``: units that a
+    worker keeps, of each of two generations; fewer cost time, more cost memory."""
     slim = docs.select(F.col(key), *keep, F.col(text).alias("__text"), F.pmod(F.coalesce(F.col(key), F.lit(0)).cast("long"), F.lit(variants)).alias("__variant"))
     names = [key, *keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(model, rate, seed, variants)
+        own = codec(model, rate, seed, variants, cache)
         for whole in batches:
             for b in slices(whole, len(names), 2 << 20):
                 ids = own.encode_batch(b.column(len(names)).to_pylist(), [v % own.variants for v in b.column(len(names) + 1).to_pylist()])
@@ -239,7 +240,7 @@ def decode(encoded: DataFrame, model: str, ids: str = "piece_ids", out: str = "t
     slim = encoded.select(*keep, ids)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(model, 0.0, 0, 1)
+        own = codec(model, 0.0, 0, 1, 0)
         for b in batches:
             texts = [own.decode(x) for x in b.column(len(keep)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(texts, pa.string())], names=[*keep, out])
