@@ -104,11 +104,16 @@ def tidy(run):
         try:
             yield from run(batches)
         finally:
-            _kept_powers.cache_clear()
-            pa.default_memory_pool().release_unused()
-            try:
-                ctypes.CDLL("libc.so.6").malloc_trim(0)
-            except (OSError, AttributeError):  # another C library
-                pass
+            give_back()
 
     return inner
+
+
+def give_back() -> None:
+    """Return freed memory of this process to the system."""
+    _kept_powers.cache_clear()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass

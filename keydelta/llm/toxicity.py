@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keydelta.llm.textvec import MARKS, slices, tidy, words_of
+from keydelta.llm.textvec import MARKS, give_back, slices, tidy, words_of
 
 ROWS = 1 << 16
 DIM = 6
@@ -221,7 +221,10 @@ def fit(docs: DataFrame, labels: DataFrame, sample: dict[int, int] = SAMPLE) ->
         return Model(np.zeros((3, ROWS + 1, DIM), np.float32), empty, np.zeros(FILTERS * len(WIDTHS), np.float32), np.zeros(FILTERS * len(WIDTHS), np.float32), 0.0, trained=False)
     share = {k: counts[k] / (y == k).sum() for k in (0, 1)}
     w = np.where(y == 1, share[1], share[0])
-    return train(got.column("text").combine_chunks(), y, w * len(w) / w.sum(), got.column("lang").to_pylist())
+    model = train(got.column("text").combine_chunks(), y, w * len(w) / w.sum(), got.column("lang").to_pylist())
+    del got, rows
+    give_back()  # the driver lives on
+    return model
 
 
 def score(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",), text: str = "text", out: str = "score") -> DataFrame:
