@@ -22,11 +22,11 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of every class of near duplicates the document of least id stays; of rows that share an id, one.
+    """Of every class of near duplicates (five-word shingles, similarity 0.8 or more) the document of least id stays; of rows that share an id, one.
 
     Rows without doc_id belong to no class and stay.
     """
-    heads = metric_join.join(docs, n=3, percent=90).where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
+    heads = metric_join.join(docs, n=5, percent=80).where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
     first = Window.partitionBy("doc_id").orderBy("text")
     one = docs.join(heads, "doc_id", "left_semi").withColumn("__place", F.row_number().over(first)).where("__place = 1")
     return one.select(*docs.columns).unionByName(docs.where(F.col("doc_id").isNull()))

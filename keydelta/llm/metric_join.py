@@ -15,9 +15,11 @@ of twice the threshold spans every cell: pivots taken from the documents cannot
 part the corpus as a whole. So element space is cut by hash into d + 1 parts; a
 linked pair agrees on at least one part, and documents that agree on a whole part
 form a region. Sizes fall into geometric bands and a document takes part in its
-band's scheme and the next one's. A part that is empty says nothing; documents
-with such a part repeat the scheme under other hashes, three times at most, the
-last with empty parts kept, so no pair is lost. In each region the member of
+band's scheme and the next one's. A part that is empty says nothing. While more
+than d parts of a document are not empty, one of these is agreed on, so schemes
+have spare parts where empty ones are to be expected; a document with too many
+empty parts repeats the scheme under other hashes, three times at most, the last
+with empty parts kept, so no pair is lost. In each region the member of
 least hashed id is the pivot that everyone meets; regions connected by such
 meetings are one region afterwards.
 
@@ -38,6 +40,7 @@ capped; what is kept per task are single documents and rows of two or three ids.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -92,10 +95,20 @@ class Bands:
             self.edge.append(max(e + 1, -(-e * 100 // self.percent)))
         return int(np.searchsorted(self.edge, n, side="right")) - 1
 
+    def differences(self, n: int, band: int) -> int:
+        """Most elements in which a set of n elements differs from one linked with it in this band's scheme."""
+        while len(self.edge) < band + 2:
+            self.of(self.edge[-1])
+        most = min(self.edge[band + 1] - 1, n * 100 // self.percent)
+        return (n + most) * (100 - self.percent) // (100 + self.percent)
+
     def parts(self, band: int) -> int:
+        """One more than a scheme's differences, and a few for the parts that stay empty in its largest sets."""
         while len(self.edge) < band + 2:
             self.of(self.edge[-1])
-        return 2 * (self.edge[band + 1] - 1) * (100 - self.percent) // (100 + self.percent) + 1
+        largest = self.edge[band + 1] - 1
+        d = self.differences(largest, band)
+        return d + 1 + int(6 * d * math.exp(-largest / (d + 1)))
 
 
 @lru_cache(4096)
@@ -108,7 +121,7 @@ def signatures(elements: np.ndarray, bands: Bands) -> np.ndarray:
     out = []
     band = bands.of(len(elements))
     for scheme in (band, band + 1):
-        parts = bands.parts(scheme)
+        parts, differ = bands.parts(scheme), bands.differences(len(elements), scheme)
         for level in range(LEVELS):
             at = elements if level == 0 else np.sort(mix64(elements + np.uint64(level)))
             sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(at ^ np.uint64(0x5851F42D4C957F2D)))])
@@ -116,10 +129,10 @@ def signatures(elements: np.ndarray, bands: Bands) -> np.ndarray:
             full = cut[1:] > cut[:-1]
             name = (np.uint64(scheme) << np.uint64(34)) + (np.uint64(level) << np.uint64(32)) + np.arange(parts, dtype=np.uint64)
             sig = mix64(sums[cut[1:]] - sums[cut[:-1]] + mix64(name))
-            if full.all() or level == LEVELS - 1:
-                out.append(sig)
+            enough = full.sum() > differ
+            out.append(sig if level == LEVELS - 1 and not enough else sig[full])
+            if enough:
                 break
-            out.append(sig[full])
     return np.concatenate(out).view(np.int64)
 
 

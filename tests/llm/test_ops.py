@@ -240,6 +240,49 @@ def test_op6_families(spark):
     assert got == _classes(texts)
 
 
+def test_near_copies_at_five_words(spark):
+    """Families at the pipeline's bound, against brute force; a pair that three words and 0.9 would leave unlinked."""
+    import corpus_pipeline as cp
+    from keydelta.llm import metric_join
+
+    rng = np.random.default_rng(1)
+    texts = {}
+    for family in range(6):
+        size = int(rng.integers(30, 400))
+        base = [f"f{family}w{k}" for k in range(size)]
+        for _ in range(14):
+            w = list(base)
+            for at in rng.choice(size, rng.integers(0, 1 + size // 22), replace=False):
+                w[at] = f"x{rng.integers(10**6)}"
+            texts[len(texts)] = " ".join(w)
+    a, pair = len(texts), [f"p{k}" for k in range(100)]
+    texts[a], texts[a + 1] = " ".join(pair), " ".join("changed" if k in (30, 70) else w for k, w in enumerate(pair))
+    want = _classes(texts, 5, 80)
+    assert want[a + 1][1] == a and _classes(texts)[a + 1][1] == a + 1
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in metric_join.join(df, n=5, percent=80).collect()} == want
+    kept = {r["doc_id"] for r in cp.keep_one_of_each(spark, df, "").collect()}
+    assert kept == {i for i, (_, c) in want.items() if c == i}
+
+
+@pytest.mark.parametrize("percent", [80, 90])
+def test_linked_sets_share_a_region(percent):
+    """Any two sets at the bound agree on a signature; hardly any set of ordinary size needs an empty part's."""
+    from keydelta.llm.metric_join import Bands, signatures
+
+    rng, bands = np.random.default_rng(2), Bands(percent)
+    for n in [*range(1, 60), *range(60, 900, 17)]:
+        for _ in range(4):
+            both = rng.integers(0, 1 << 63, n, dtype=np.uint64)
+            apart = int(n * (100 - percent) / percent)
+            k = int(rng.integers(0, apart + 1))
+            own = rng.integers(0, 1 << 63, apart, dtype=np.uint64)
+            a, b = np.unique(np.concatenate([both, own[:k]])), np.unique(np.concatenate([both, own[k:]]))
+            assert np.intersect1d(signatures(a, bands), signatures(b, bands)).size
+    strangers = [set(signatures(np.unique(rng.integers(0, 1 << 63, n, dtype=np.uint64)), bands).tolist()) for n in rng.integers(100, 900, 400)]
+    assert sum(map(len, strangers)) - len(set.union(*strangers)) <= 4
+
+
 def test_op7(spark, data):
     from keydelta.llm import q07_hash_search
 
