@@ -61,6 +61,8 @@ class Model:
             y = x @ k[0]
             for o in range(1, w):
                 y[: len(y) - o] += x[o:] @ k[o]
+            for o in range(1, w):  # windows that begin here would reach into the next text
+                y[first[1:] - o] = -np.inf
             top = np.maximum.reduceat(y, first[:-1], axis=0)
             pooled.append(top)
             if where:

@@ -176,6 +176,26 @@ def test_op4_held_out_accuracy(spark, tmp_path):
     assert np.mean([r["predicted"] == int(r["doc_id"] % 8 == 0) for r in rows]) >= 0.98
 
 
+def test_op4_windows_end_with_their_text():
+    """Pooled responses and scores of a text do not depend on the texts beside it, single words and empty texts included."""
+    import pyarrow as pa
+
+    from keydelta.llm import toxicity
+
+    rng = np.random.default_rng(4)
+    tables = rng.normal(0, 1, (3, toxicity.ROWS + 1, toxicity.DIM)).astype(np.float32)
+    tables[:, toxicity.ROWS] = 0
+    conv = [rng.normal(0, 1, (w, toxicity.DIM, toxicity.FILTERS)).astype(np.float32) for w in toxicity.WIDTHS]
+    filters = toxicity.FILTERS * len(toxicity.WIDTHS)
+    m = toxicity.Model(tables, conv, np.zeros(filters, np.float32), rng.normal(0, 1, filters).astype(np.float32), 0.0)
+    texts = ["", "idiot", "the cat", *(_text(i, 1 + i % 7) for i in range(60)), "", "clown"]
+    together = m.pool(*toxicity.featurise(pa.array(texts)))
+    alone = np.concatenate([m.pool(*toxicity.featurise(pa.array([t]))) for t in texts])
+    assert np.allclose(together, alone, atol=1e-4)
+    same = m.scores(*toxicity.featurise(pa.array(["the cat", "idiot", "the cat", "a house of dogs", "the cat"])))
+    assert np.allclose(same[[0, 2]], same[4], atol=1e-6)
+
+
 def test_op5(spark, data):
     from keydelta.llm import q05_quality_rules
 
