@@ -49,10 +49,12 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, lang, source, n_ids and the dropout encoding of every text."""
+    """doc_id, lang, source, n_ids and the dropout encoding of every text; the copies that mixing made differ in their encodings."""
     from keydelta import _tokenizer_assets
 
-    ids = piece_codec.encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"), keep=("lang", "source"), cache=200_000)
+    copies = Window.partitionBy("doc_id", F.xxhash64("text")).orderBy("lang", "source")
+    numbered = docs.select("doc_id", "lang", "source", "text", F.row_number().over(copies).alias("__number"))
+    ids = piece_codec.encode(numbered, _tokenizer_assets.path("piece_bpe_32k.model"), keep=("lang", "source"), cache=200_000, copy=F.col("__number"))
     return ids.withColumn("n_ids", (F.octet_length("piece_ids") / 2).cast("long"))
 
 

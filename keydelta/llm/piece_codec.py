@@ -4,20 +4,28 @@ Encoding follows a merge-type model: a text becomes characters, spaces become
 U+2581 after one is put in front, and an agenda of neighbouring symbols whose
 union is a piece is worked off best score first, leftmost first among equals.
 With dropout, a candidate that comes up is skipped for good when the keyed hash
-of (seed, variant, unit, where the candidate begins, splits and ends) falls
-under the rate. The decision belongs to the candidate and not to the moment it
-comes up, so encodings agree between runs, machines and orders of processing.
-Rate 0 gives the library's own encoding. What is no piece becomes byte pieces.
+of (seed, doc_id, copy, which unit of the text, where the candidate begins,
+splits and ends) falls under the rate. The decision belongs to the candidate and
+not to the moment it comes up, so encodings agree between runs, machines and
+orders of processing. Rate 0 gives the library's own encoding. What is no piece
+becomes byte pieces.
 
 No piece of such a model spans a space that follows another character, so texts
-are cut there into units and each (variant, unit) is merged once per cache; the
-agendas of all new units of a batch are run together, one numpy step per round.
-The variant is doc_id modulo ``variants``: equal texts under other variants are
-segmented otherwise.
+are cut there into units. Every occurrence of a unit has coins of its own; what
+is shared is the merging under a given set of dropped candidates (an outcome),
+with the candidates that come up in it. An occurrence starts at the outcome
+without drops and throws its coins; drops lead to the outcome of these drops,
+where candidates that only now come up have their coins thrown, until nothing
+more is dropped. This ends where merging with the coins at hand would end, since
+the last outcome drops exactly those of its candidates whose coins say so. Long
+units, and rare ones of which something is dropped, are merged with their coins
+at once, to the same result. New outcomes of a batch are merged together, one
+numpy step per round.
 
 A literal U+2581 in a text is written as its bytes, so decoding gives back every
 text exactly. Null text gives null ids and decodes to null; the empty text has
-no ids. Repeated rows get equal ids; null doc_id has variant 0.
+no ids. Repeated rows get equal ids unless ``copy`` tells them apart; null doc_id
+counts as 0.
 """
 
 from __future__ import annotations
@@ -28,7 +36,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from keydelta.llm.textvec import mix64, slices, tidy
@@ -36,21 +44,43 @@ from keydelta.llm.textvec import mix64, slices, tidy
 SPACE = "▁"
 _UNIT = re.compile(rf"{SPACE}*[^{SPACE}\n]*\n*")
 NONE = np.int32(-1)
+LONG = 31  # units of more characters, and outcomes of more candidates than MASK, share no merging
+MASK = 40
+CHUNK = 8_000  # units merged together
+HOT = 16  # occurrences in a batch from which on a unit's outcomes with drops are kept
 #: Stands for a literal U+2581 of a text inside units; a lone surrogate cannot occur in one.
 _MARK = "\ud800"
 
 
-def _text_hash(text: str, lens: np.ndarray) -> np.ndarray:
-    """64-bit hash of each unit of the joined text."""
-    codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
-    ends = np.cumsum(lens)
-    place = np.arange(len(codes), dtype=np.uint64) - np.repeat(ends - lens, lens).astype(np.uint64)
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(codes * np.uint64(0x9E3779B97F4A7C15) + place))])
-    return mix64(sums[ends] - sums[ends - lens] + lens.astype(np.uint64))
+class _Rows:
+    """Values appended in chunks, read as one array."""
+
+    def __init__(self, dtype: np.dtype):
+        self.size, self.room = 0, np.zeros(1 << 12, dtype)
+
+    def append(self, values: np.ndarray) -> None:
+        if self.size + len(values) > len(self.room):
+            self.room = np.concatenate([self.room[: self.size], np.zeros(max(len(values), self.size), self.room.dtype)])
+        self.room[self.size : self.size + len(values)] = values
+        self.size += len(values)
+
+
+def _ragged(starts: np.ndarray, lens: np.ndarray) -> np.ndarray:
+    """starts[0], starts[0] + 1, ... for lens[0] places, then those of the next row."""
+    return np.arange(lens.sum()) + np.repeat(starts - (np.cumsum(lens) - lens), lens)
+
+
+def _coin(place: np.ndarray, salt: np.ndarray) -> np.ndarray:
+    return (mix64(mix64(place + salt) ^ salt) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
+
+
+def _short(unit: int, place: int) -> int:
+    """A candidate of a short unit among those of several units."""
+    return (unit << 15) | (place >> 42 << 10) | ((place >> 21 & 31) << 5) | (place & 31)
 
 
 class PieceCodec:
-    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, variants: int = 4, cache: int = 300_000):
+    def __init__(self, model: str, rate: float = 0.0, seed: int = 0, cache: int = 300_000):
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=model)
@@ -72,7 +102,10 @@ class PieceCodec:
         normal = {p: i for i, p in enumerate(self.pieces) if i not in special and not self.is_byte[i]}
         if any(SPACE in p.lstrip(SPACE) or "\n" in p for p in normal):
             raise ValueError("a piece of this model spans a space or a line end")
-        self.char_id = {p: i for p, i in normal.items() if len(p) == 1}
+        self.char_id = np.full(0x110000, NONE, np.int32)
+        for p, i in normal.items():
+            if len(p) == 1:
+                self.char_id[ord(p)] = i
         # Every way to make a piece of two pieces: key left * n + right -> (rank of the union, union).
         keys, unions = [], []
         for p, i in normal.items():
@@ -87,10 +120,19 @@ class PieceCodec:
         self.rank = np.full(n, np.iinfo(np.int32).max, np.int32)
         for i in sorted(normal.values(), key=lambda i: -scores[i]):
             self.rank[i] = by_score.setdefault(scores[i], len(by_score))
-        self.n, self.rate, self.seed, self.variants, self.most = n, rate, seed, variants if rate else 1, cache
-        # two generations: units in use survive a change of generation, others go with the older one
-        self.cache: list[dict[str, bytes]] = [{} for _ in range(self.variants)]
-        self.old: list[dict[str, bytes]] = [{} for _ in range(self.variants)]
+        self.n, self.rate, self.seed, self.most = n, rate, seed, cache
+        self._forget()
+
+    def _forget(self) -> None:
+        """No outcome is known. Number 0 stands for units that are merged at once."""
+        self.root: dict[str, int] = {}
+        self.child: dict[int, int] = {}  # (outcome << MASK | which of its candidates are dropped) -> outcome
+        self.of: list[str] = [""]
+        self.drops: list[tuple[int, ...]] = [()]
+        self.ids, self.ids_len = _Rows(np.dtype("<u2")), _Rows(np.dtype(np.int64))
+        self.tests, self.tests_len = _Rows(np.dtype(np.uint64)), _Rows(np.dtype(np.int64))
+        self.ids_len.append(np.zeros(1, np.int64))
+        self.tests_len.append(np.zeros(1, np.int64))
 
     # --- merging -------------------------------------------------------------------------------------------
 
@@ -100,19 +142,21 @@ class PieceCodec:
         at = np.minimum(np.searchsorted(self.keys, want), len(self.keys) - 1)
         return np.where((left >= 0) & (right >= 0) & (self.keys[at] == want), self.unions[at], NONE)
 
-    def merge_units(self, units: list[str], variant: int) -> list[bytes]:
-        """Ids (little-endian uint16) of each unit. All units' agendas advance together, one merge per unit and round."""
+    def merge_units(self, units: list[str], salt: np.ndarray | None = None, drops: list[tuple[int, ...]] | None = None):
+        """Ids of all units in a row and their numbers; the units' agendas advance together, one merge per unit and round.
+
+        Candidates are dropped by the coins of each unit's salt, or as listed per unit (units of LONG characters at
+        most); then the candidates that came up and were not dropped are given too, in a row, and their numbers.
+        """
         lens = np.array([len(u) for u in units], np.int64)
-        chars = list("".join(units))
-        get = self.char_id.get
-        sym = np.array([get(c, -1) for c in chars], np.int32)
+        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), "<u4")
+        sym = self.char_id[chars]
         unit = np.repeat(np.arange(len(units)), lens)
         first = np.cumsum(lens) - lens
         begin = np.arange(len(chars)) - first[unit]  # where each symbol begins in its unit
         stop = begin + 1
-        salt = np.zeros(len(units), np.uint64)
-        if self.rate:
-            salt = _text_hash("".join(units), lens) ^ mix64(np.array([self.seed * 1_000_003 + variant], np.uint64))
+        dropped = None if drops is None else np.array(sorted(_short(k, p) for k, d in enumerate(drops) for p in d) or [-1], np.int64)
+        came: list[tuple[np.ndarray, np.ndarray]] = []
         final: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         pair = np.full(len(sym), NONE, np.int32)  # the agenda: union of each symbol with its successor, or none
 
@@ -121,11 +165,17 @@ class PieceCodec:
             at = at[(at >= 0) & (at + 1 < len(sym))]
             at = at[unit[at] == unit[at + 1]]
             made = self._union(sym[at], sym[at + 1])
-            if self.rate:
-                own = salt[unit[at]]
-                place = (begin[at].astype(np.uint64) << np.uint64(42)) ^ (stop[at].astype(np.uint64) << np.uint64(21)) ^ stop[at + 1].astype(np.uint64)
-                coin = mix64(mix64(place + own) ^ own) >> np.uint64(11)
-                made[coin.astype(np.float64) / float(1 << 53) < self.rate] = NONE
+            if salt is not None or dropped is not None:
+                which = np.flatnonzero(made >= 0)
+                of, to = unit[at[which]], at[which]
+                place = (begin[to].astype(np.uint64) << np.uint64(42)) ^ (stop[to].astype(np.uint64) << np.uint64(21)) ^ stop[to + 1].astype(np.uint64)
+                if dropped is None:
+                    made[which[_coin(place, salt[of]) < self.rate]] = NONE
+                else:
+                    short = (of << 15) | (begin[to] << 10) | (stop[to] << 5) | stop[to + 1]
+                    gone = dropped[np.minimum(np.searchsorted(dropped, short), len(dropped) - 1)] == short
+                    made[which[gone]] = NONE
+                    came.append((of[~gone], place[~gone]))
             pair[at] = made
 
         offer(np.arange(len(sym)))
@@ -153,44 +203,96 @@ class PieceCodec:
         unit, begin, sym = unit[order], begin[order], sym[order]
         counts = np.bincount(unit, minlength=len(units))
         unknown = np.flatnonzero(sym < 0)
-        if not len(unknown):
-            flat, ends = sym.astype("<u2").tobytes(), np.cumsum(counts) * 2
-            return [flat[e - 2 * c : e] for e, c in zip(ends.tolist(), counts.tolist(), strict=True)]
-        parts = [bytes(x) for x in sym.astype("<u2").reshape(-1, 1).view("V2").ravel().tolist()]
-        for i in unknown:
-            raw = chars[first[unit[i]] + begin[i]].replace(_MARK, SPACE).encode()
-            parts[i] = self.byte_id[np.frombuffer(raw, np.uint8)].astype("<u2").tobytes()
-        out, at = [], 0
-        for c in counts.tolist():
-            out.append(b"".join(parts[at : at + c]))
-            at += c
-        return out
+        flat = sym.astype("<u2")
+        if len(unknown):
+            parts = [flat[i : i + 1] for i in range(len(flat))]
+            for i in unknown:
+                raw = chr(chars[first[unit[i]] + begin[i]]).replace(_MARK, SPACE).encode()
+                parts[i] = self.byte_id[np.frombuffer(raw, np.uint8)].astype("<u2")
+                counts[unit[i]] += len(raw) - 1
+            flat = np.concatenate(parts)
+        if dropped is None:
+            return flat, counts
+        of, place = (np.concatenate(x) for x in zip(*came, strict=True))
+        return flat, counts, place[np.argsort(of, kind="stable")], np.bincount(of, minlength=len(units))
+
+    def _learn(self, units: list[str], drops: list[tuple[int, ...]]) -> range:
+        """Numbers of new outcomes."""
+        number = len(self.of)
+        for i in range(0, len(units), CHUNK):
+            flat, counts, tests, n_tests = self.merge_units(units[i : i + CHUNK], drops=drops[i : i + CHUNK])
+            self.ids.append(flat)
+            self.tests.append(tests)
+            self.ids_len.append(counts)
+            self.tests_len.append(n_tests)
+            self.of += units[i : i + CHUNK]
+            self.drops += drops[i : i + CHUNK]
+        return range(number, len(self.of))
 
     # --- texts ---------------------------------------------------------------------------------------------
 
-    def encode_batch(self, texts: list[str | None], variants: list[int]) -> list[bytes | None]:
-        cut = [None if t is None else self._units(t) for t in texts]
-        by_variant: dict[int, set[str]] = {}
-        for u, v in zip(cut, variants, strict=True):
-            if u:
-                by_variant.setdefault(v, set()).update(u)
-        if sum(map(len, self.cache)) > self.most:
-            self.cache, self.old = [{} for _ in self.cache], self.cache
-        need: dict[int, list[str]] = {}
-        for v, us in by_variant.items():
-            new, old = self.cache[v], self.old[v]
-            need[v] = []
-            for u in us - new.keys():
-                if (known := old.get(u)) is None:
-                    need[v].append(u)
-                else:
-                    new[u] = known
-        for v, us in need.items():
-            us.sort(key=len)
-            for i in range(0, len(us), 20_000):
-                part = us[i : i + 20_000]
-                self.cache[v].update(zip(part, self.merge_units(part, v), strict=True))
-        return [None if u is None else b"".join(map(self.cache[v].__getitem__, u)) for u, v in zip(cut, variants, strict=True)]
+    def encode_batch(self, texts: list[str | None], docs: list[int], copies: list[int] | None = None) -> list[bytes | None]:
+        cut = [[] if t is None else self._units(t) for t in texts]
+        n_units = np.array([len(u) for u in cut], np.int64)
+        flat = [u for us in cut for u in us]
+        del cut
+        if len(self.of) > self.most:
+            self._forget()
+        new = sorted({u for u in flat if u not in self.root}, key=len)
+        short = [u for u in new if len(u) <= LONG]
+        self.root.update(dict.fromkeys(new[len(short) :], 0))
+        if short:
+            self.root.update(zip(short, self._learn(short, [()] * len(short)), strict=True))
+        at = np.fromiter(map(self.root.__getitem__, flat), np.int64, len(flat))
+        doc = mix64(np.array(docs, np.int64).view(np.uint64) + mix64(np.array([self.seed], np.int64).view(np.uint64)))
+        doc = mix64(doc ^ mix64(np.array(copies or [0] * len(docs), np.int64).view(np.uint64)))
+        place = _ragged(np.zeros(len(n_units), np.int64), n_units).astype(np.uint64)
+        salt = mix64(np.repeat(doc, n_units) + place * np.uint64(0x9E3779B97F4A7C15))
+        live = np.arange(len(flat)) if self.rate else np.zeros(0, np.int64)
+        at_once = [np.flatnonzero(at == 0)]
+        often = np.bincount(at)[at] >= HOT if len(at) else np.zeros(0, bool)
+        while len(live):
+            tests_len = self.tests_len.room[: self.tests_len.size]
+            starts = np.cumsum(tests_len) - tests_len
+            alone = tests_len[at[live]] > MASK
+            at_once.append(live[alone])
+            live = live[~alone & (tests_len[at[live]] > 0)]
+            masks = np.zeros(len(live), np.int64)
+            for i in range(0, len(live), 1 << 15):
+                node = at[live[i : i + (1 << 15)]]
+                n = tests_len[node]
+                coins = _coin(self.tests.room[_ragged(starts[node], n)], np.repeat(salt[live[i : i + (1 << 15)]], n))
+                bit = np.int64(1) << _ragged(np.zeros(len(n), np.int64), n)
+                if len(n):
+                    masks[i : i + (1 << 15)] = np.add.reduceat(np.where(coins < self.rate, bit, 0), np.cumsum(n) - n)
+            at_once.append(live[(masks != 0) & ~often[live]])
+            hit = (masks != 0) & often[live]
+            live, masks = live[hit], masks[hit]
+            keys, back = np.unique((at[live] << MASK) | masks, return_inverse=True)
+            missing = [k for k in keys.tolist() if k not in self.child]
+            if missing:
+                units, drops = [], []
+                for k in missing:
+                    number, mask = k >> MASK, k & ((1 << MASK) - 1)
+                    tests = self.tests.room[starts[number] : starts[number] + tests_len[number]].tolist()
+                    units.append(self.of[number])
+                    drops.append((*self.drops[number], *(p for b, p in enumerate(tests) if mask >> b & 1)))
+                self.child.update(zip(missing, self._learn(units, drops), strict=True))
+            if len(keys):
+                at[live] = np.fromiter(map(self.child.__getitem__, keys.tolist()), np.int64, len(keys))[back]
+        lens = self.ids_len.room[: self.ids_len.size]
+        starts, known = np.cumsum(lens) - lens, self.ids.room[: self.ids.size]
+        once = np.unique(np.concatenate(at_once))
+        if len(once):
+            once = once[np.argsort(np.fromiter((len(flat[i]) for i in once.tolist()), np.int64, len(once)), kind="stable")]
+            parts = [self.merge_units([flat[i] for i in p.tolist()], salt[p] if self.rate else None) for p in (once[i : i + CHUNK] for i in range(0, len(once), CHUNK))]
+            own, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
+            at[once] = len(lens) + np.arange(len(once))
+            starts, lens = np.concatenate([starts, len(known) + np.cumsum(counts) - counts]), np.concatenate([lens, counts])
+            known = np.concatenate([known, own])
+        out = known[_ragged(starts[at], lens[at])].tobytes()
+        ends = np.concatenate([[0], np.cumsum(lens[at])])[np.concatenate([[0], np.cumsum(n_units)])] * 2
+        return [None if t is None else out[a:b] for t, a, b in zip(texts, ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
 
     @staticmethod
     def _units(text: str) -> list[str]:
@@ -209,22 +311,23 @@ class PieceCodec:
 
 
 @lru_cache(4)
-def codec(model: str, rate: float, seed: int, variants: int, cache: int) -> PieceCodec:
+def codec(model: str, rate: float, seed: int, cache: int) -> PieceCodec:
     """One per worker process and setting, so that its cache outlives a task."""
-    return PieceCodec(model, rate, seed, variants, cache)
+    return PieceCodec(model, rate, seed, cache)
 
 
-def encode(docs: DataFrame, model: str, rate: float = 0.1, seed: int = 17, variants: int = 4, text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = (), cache: int = 300_000) -> DataFrame:
-    """key, the kept columns, and piece_ids (binary, little-endian uint16); no exchange. ``cache``: units that a
-    worker keeps, of each of two generations; fewer cost time, more cost memory."""
-    slim = docs.select(F.col(key), *keep, F.col(text).alias("__text"), F.pmod(F.coalesce(F.col(key), F.lit(0)).cast("long"), F.lit(variants)).alias("__variant"))
+def encode(docs: DataFrame, model: str, rate: float = 0.1, seed: int = 17, text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = (), cache: int = 300_000, copy: Column | None = None) -> DataFrame:
+    """key, the kept columns, and piece_ids (binary, little-endian uint16); no exchange. ``cache``: outcomes that a
+    worker knows before it forgets them; fewer cost time, more cost memory. ``copy``: number that tells rows of one key apart."""
+    number = lambda c: F.coalesce(c.cast("long"), F.lit(0).cast("long"))
+    slim = docs.select(F.col(key), *keep, F.col(text).alias("__text"), number(F.col(key)).alias("__doc"), number(F.lit(0) if copy is None else copy).alias("__copy"))
     names = [key, *keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(model, rate, seed, variants, cache)
+        own = codec(model, rate, seed, cache)
         for whole in batches:
             for b in slices(whole, len(names), 2 << 20):
-                ids = own.encode_batch(b.column(len(names)).to_pylist(), [v % own.variants for v in b.column(len(names) + 1).to_pylist()])
+                ids = own.encode_batch(*(b.column(len(names) + k).to_pylist() for k in range(3)))
                 yield pa.RecordBatch.from_arrays([*b.columns[: len(names)], pa.array(ids, pa.binary())], names=[*names, "piece_ids"])
 
     from pyspark.sql import types as T
@@ -240,7 +343,7 @@ def decode(encoded: DataFrame, model: str, ids: str = "piece_ids", out: str = "t
     slim = encoded.select(*keep, ids)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(model, 0.0, 0, 1, 0)
+        own = codec(model, 0.0, 0, 0)
         for b in batches:
             texts = [own.decode(x) for x in b.column(len(keep)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(texts, pa.string())], names=[*keep, out])

@@ -97,6 +97,34 @@ def test_op1_without_dropout_is_the_library():
     assert a != b and varied.decode(a) == varied.decode(b) == "internationalization of tokenization"
 
 
+def test_op1_every_occurrence_has_its_own_coins(spark, data):
+    """More than four segmentations of a word over documents, several within one; shared outcomes equal merging with the coins."""
+    from keydelta import _tokenizer_assets
+
+    import corpus_pipeline as cp
+    from keydelta.llm import piece_codec
+    from keydelta.llm.piece_codec import PieceCodec
+
+    model = _tokenizer_assets.path("piece_bpe_32k.model")
+    own = PieceCodec(model, 0.3, 5)
+    text = "internationalization"
+    got = own.encode_batch([text] * 200, list(range(200)))
+    assert len(set(got)) > 20 and {own.decode(g) for g in got} == {text}
+    many = " ".join([text] * 50)
+    ids = own.encode_batch([many, many], [7, 7], [1, 2])
+    assert ids[0] != ids[1] and own.decode(ids[0]) == own.decode(ids[1]) == many
+    assert PieceCodec(model, 0.3, 5).encode_batch(["x", many], [3, 7], [0, 1])[1] == ids[0]
+    texts = [t for t in _documents()["text"] if t is not None] + ["donaudampfschifffahrtsgesellschaft " * 30]
+    shared = PieceCodec(model, 0.3, 5).encode_batch(texts, list(range(len(texts))))
+    old, piece_codec.LONG = piece_codec.LONG, 0
+    try:
+        assert PieceCodec(model, 0.3, 5).encode_batch(texts, list(range(len(texts)))) == shared
+    finally:
+        piece_codec.LONG = old
+    docs = spark.createDataFrame([(1, many, "en", "a")] * 3 + [(2, many, "en", "a")], "doc_id long, text string, lang string, source string")
+    assert len({bytes(r["piece_ids"]) for r in cp.encode_pieces(spark, docs, "").collect()}) == 4
+
+
 def test_op2(spark, data):
     from keydelta.llm import q02_site_quality, site_quality
 
