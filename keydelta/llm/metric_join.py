@@ -10,32 +10,40 @@ and so is the L1 distance of sketches, which count a set's elements in hashed
 buckets; the latter never exceeds the former, so a pair whose sketches are more
 than d apart cannot be linked, and the triangle inequality holds for sketches.
 
-First regions. Distances between unrelated documents are all alike, and a window
-of twice the threshold spans every cell: pivots taken from the documents cannot
-part the corpus as a whole. So element space is cut by hash into d + 1 parts; a
-linked pair agrees on at least one part, and documents that agree on a whole part
-form a region. Sizes fall into geometric bands and a document takes part in its
-band's scheme and the next one's. A part that is empty says nothing. While more
-than d parts of a document are not empty, one of these is agreed on, so schemes
-have spare parts where empty ones are to be expected; a document with too many
-empty parts repeats the scheme under other hashes, three times at most, the last
-with empty parts kept, so no pair is lost. In each region the member of
-least hashed id is the pivot that everyone meets; regions connected by such
-meetings are one region afterwards.
-
-Recursion. A region is settled when its members are of one class. Another one is
-parted while it is large: a pivot is drawn, members fall into rings of width d by
-their sketch's distance from it, and by the triangle inequality a member can only
-be linked within its ring and the two beside it, so it is copied to the next ring
-as a guest; every ring with its guests is a region of the next round, under
-another pivot. What is still large after the last round (members at like distance
-from every pivot cannot be parted) is cut into blocks and joined block by block.
-In a region or pair of blocks, pairs of different classes whose sketches allow a
+Projections. Distances between unrelated documents are all alike, and a window
+of twice the threshold spans every cell, so no pivot can part a corpus in the
+whole space. In projections it can: element space is cut by hash into more than
+d parts, and a linked pair is at distance 0 in at least one of them. There the
+cells around pivots need no window: a cell is the set of documents that agree on
+the part, named by a token. Sizes fall into bands by powers of two; a document
+uses its band's cut, and the next band's if a partner can be there. Since at
+most d of its tokens can fail, it announces only the first d + 1 of an order
+that all documents share. A part without elements says nothing; a set too small
+to have more than d others repeats the cut under other hashes, the last time
+with empty parts kept.
+
+Common passages. A passage of many documents makes tokens of very many members.
+The order may be any, so tokens that turn out crowded are moved to its end: the
+documents that hold one announce all their other tokens too, until nobody newly
+meets a crowd. Whoever still has more than d tokens outside crowds needs no
+crowded one. The others, near copies for the most part, meet in the crowds.
+
+Voronoi regions. The least member of a cell is its pivot, and a pivot's region is
+everyone who met it. Members near the pivot (sketches first, then sets) are
+linked to it; a region that is of one class then is settled. Another one is
+joined within: while it is large, several pivots are drawn, members go to the
+nearest, and by the triangle inequality a member x of home p has to visit the
+cell of q only if S(x, q) <= S(x, p) + 2 d, as a guest; the cells are parted
+again under other pivots. Where guests would outnumber members the pivots part
+nothing and the region stays whole. What is small or cannot be parted is joined
+in blocks: pairs of different classes, not both guests, whose sketches allow a
 link come out and are compared exactly on their sets.
 
 Null or empty texts have no elements and are linked with nothing. Rows that share
-a doc_id are one document; rows without doc_id get a null class. Nothing is
-capped; what is kept per task are single documents and rows of two or three ids.
+a doc_id are one document; rows without doc_id get a null class; an empty table
+gives no rows, and further columns are ignored. Nothing is capped; what is kept
+per task are single documents, blocks, and rows of two or three ids. Bit filters
+sent to tasks have a fixed size; what passes them falsely is joined away.
 """
 
 from __future__ import annotations
@@ -46,17 +54,21 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import spill
 from keydelta.llm.textvec import mix64, slices, tidy, words_of
 
 LEVELS = 3
-ROUNDS = 2
+SCHEMES = 64  # a token's low bits name its band's cut
+ROUNDS = 2  # of moving crowded tokens back
+CROWD = 64  # members from which on a cell is a crowd
+PIVOTS = 16
+DEPTH = 2
 BLOCK = 400
 BUCKETS = 256
-FILTER_BITS = 23
+FILTER_BITS = 25
 
 
 def n_gram_sets(texts: pa.Array, n: int) -> list[np.ndarray]:
@@ -83,57 +95,61 @@ def n_gram_sets(texts: pa.Array, n: int) -> list[np.ndarray]:
 
 
 class Bands:
-    """Size bands and the number of parts of each band's scheme, for a threshold of ``percent``."""
+    """Bands of sizes and the cut of each, for a threshold of ``percent``. Band b holds sizes 2**b to 2**(b+1) - 1."""
 
     def __init__(self, percent: int):
         self.percent = percent
-        self.edge = [1]
 
     def of(self, n: int) -> int:
-        while self.edge[-1] <= n:
-            e = self.edge[-1]
-            self.edge.append(max(e + 1, -(-e * 100 // self.percent)))
-        return int(np.searchsorted(self.edge, n, side="right")) - 1
-
-    def differences(self, n: int, band: int) -> int:
-        """Most elements in which a set of n elements differs from one linked with it in this band's scheme."""
-        while len(self.edge) < band + 2:
-            self.of(self.edge[-1])
-        most = min(self.edge[band + 1] - 1, n * 100 // self.percent)
+        return n.bit_length() - 1
+
+    def cuts(self, n: int) -> list[int]:
+        """Cuts that a set of n elements uses."""
+        own = self.of(n)
+        return [own, own + 1] if n * 100 // self.percent >= 2 << own else [own]
+
+    def differences(self, n: int, cut: int) -> int:
+        """Most elements in which a set of n elements differs from one linked with it under this cut."""
+        most = min((2 << cut) - 1, n * 100 // self.percent)
         return (n + most) * (100 - self.percent) // (100 + self.percent)
 
-    def parts(self, band: int) -> int:
-        """One more than a scheme's differences, and a few for the parts that stay empty in its largest sets."""
-        while len(self.edge) < band + 2:
-            self.of(self.edge[-1])
-        largest = self.edge[band + 1] - 1
-        d = self.differences(largest, band)
-        return d + 1 + int(6 * d * math.exp(-largest / (d + 1)))
+    def parts(self, cut: int) -> int:
+        """More than the differences of the largest sets, and a few for parts that stay empty in small ones."""
+        largest = (2 << cut) - 1
+        d = self.differences(largest, cut)
+        return d + 1 + int(6 * d * math.exp(-largest / (2 * (d + 1))))
 
 
 @lru_cache(4096)
-def _cuts(parts: int) -> np.ndarray:
+def _edges(parts: int) -> np.ndarray:
     return np.array([-(-j * (1 << 64) // parts) for j in range(1, parts)], np.uint64)
 
 
-def signatures(elements: np.ndarray, bands: Bands) -> np.ndarray:
-    """What names the first regions of a set: a hash per part of element space, scheme and level."""
-    out = []
-    band = bands.of(len(elements))
-    for scheme in (band, band + 1):
-        parts, differ = bands.parts(scheme), bands.differences(len(elements), scheme)
+def tokens(elements: np.ndarray, bands: Bands) -> tuple[np.ndarray, np.ndarray, list[int]]:
+    """(announced tokens, the others, per cut how many crowded tokens make the document depend on crowds)."""
+    head, rest, slack = [], [], []
+    n = len(elements)
+    levels: list[tuple[np.ndarray, np.ndarray]] = []
+    for cut in bands.cuts(n):
+        parts, differ = bands.parts(cut), bands.differences(n, cut)
         for level in range(LEVELS):
-            at = elements if level == 0 else np.sort(mix64(elements + np.uint64(level)))
-            sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(at ^ np.uint64(0x5851F42D4C957F2D)))])
-            cut = np.concatenate([[0], np.searchsorted(at, _cuts(parts)), [len(at)]])
-            full = cut[1:] > cut[:-1]
-            name = (np.uint64(scheme) << np.uint64(34)) + (np.uint64(level) << np.uint64(32)) + np.arange(parts, dtype=np.uint64)
-            sig = mix64(sums[cut[1:]] - sums[cut[:-1]] + mix64(name))
-            enough = full.sum() > differ
-            out.append(sig if level == LEVELS - 1 and not enough else sig[full])
-            if enough:
+            if len(levels) == level:
+                at = elements if level == 0 else np.sort(mix64(elements + np.uint64(level)))
+                levels.append((at, np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(at ^ np.uint64(0x5851F42D4C957F2D)))])))
+            at, sums = levels[level]
+            edge = np.concatenate([[0], np.searchsorted(at, _edges(parts)), [n]])
+            name = (np.uint64(cut) << np.uint64(34)) + (np.uint64(level) << np.uint64(32)) + np.arange(parts, dtype=np.uint64)
+            all_ = (mix64(sums[edge[1:]] - sums[edge[:-1]] + mix64(name)) & ~np.uint64(SCHEMES - 1)) | np.uint64(cut)
+            full = all_[edge[1:] > edge[:-1]]
+            if len(full) > differ:
+                head.append(full[: differ + 1])
+                rest.append(full[differ + 1 :])
+                slack.append(len(full) - differ if level == 0 else 0)
                 break
-    return np.concatenate(out).view(np.int64)
+            head.append(all_ if level == LEVELS - 1 else full)
+        else:
+            slack.append(0)
+    return np.concatenate(head).view(np.int64), np.concatenate([*rest, np.zeros(0, np.uint64)]).view(np.int64), slack
 
 
 def _list_array(parts: list[np.ndarray]) -> pa.Array:
@@ -142,8 +158,11 @@ def _list_array(parts: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.view(np.int64)))
 
 
+_NO = (np.zeros(0, np.int64), np.zeros(0, np.int64), [0])
+
+
 def _describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """doc_id, n_shingles, set_id (128 bits of the whole set), sigs, sketch."""
+    """doc_id, n_shingles, set_id (128 bits of the whole set), head, rest, slack by cut, sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bands = Bands(percent)
@@ -151,58 +170,124 @@ def _describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
             for b in slices(whole, 1):
                 sets = n_gram_sets(b.column(1), n)
                 ids = [mix64(np.array([mix64(s).sum(), mix64(s + np.uint64(9)).sum() + np.uint64(len(s))], np.uint64)).tobytes() for s in sets]
-                sigs = [signatures(s, bands) if len(s) else np.zeros(0, np.int64) for s in sets]
+                told = [tokens(s, bands) if len(s) else _NO for s in sets]
+                own = [bands.of(len(s)) if len(s) else 0 for s in sets]
+                slack = [[(c << 32) | max(0, x) for c, x in enumerate(t[2], o)] for t, o in zip(told, own, strict=True)]
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(ids, pa.binary()), _list_array(sigs), _sketches(sets)],
-                    names=["doc_id", "n_shingles", "set_id", "sigs", "sketch"],
-                )
+                    [b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(ids, pa.binary()), _list_array([t[0] for t in told]),
+                     _list_array([t[1] for t in told]), pa.array(slack, pa.list_(pa.int64())), _sketches(sets)],
+                    names=["doc_id", "n_shingles", "set_id", "head", "rest", "slack", "sketch"],
+                )
 
-    return docs.mapInArrow(tidy(run), "doc_id long, n_shingles long, set_id binary, sigs array<long>, sketch array<smallint>")
+    return docs.mapInArrow(tidy(run), "doc_id long, n_shingles long, set_id binary, head array<long>, rest array<long>, slack array<long>, sketch binary")
 
 
 def _sketches(sets: list[np.ndarray]) -> pa.Array:
-    """Elements per hashed bucket; counts stop at a bound, which keeps the distance a lower one."""
+    """Elements per hashed bucket, a byte each; counts stop at a bound, which keeps the distance a lower one."""
     of = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
     bucket = (np.concatenate(sets) >> np.uint64(64 - 8)).astype(np.int64) if sets else np.zeros(0, np.int64)
-    counts = np.minimum(np.bincount(of * BUCKETS + bucket, minlength=len(sets) * BUCKETS), 32_000)
-    return pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * BUCKETS), pa.array(counts.astype(np.int16)))
+    counts = np.minimum(np.bincount(of * BUCKETS + bucket, minlength=len(sets) * BUCKETS), 255).astype(np.uint8)
+    return pa.array([row.tobytes() for row in counts.reshape(-1, BUCKETS)], pa.binary())
 
 
-def _apart(x, y):
-    """L1 distance of two sketches."""
-    return F.aggregate(F.zip_with(x, y, lambda a, b: F.abs(a.cast("int") - b.cast("int"))), F.lit(0), lambda acc, d: acc + d)
+def _matrix(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
+    """Sketches of a column as rows of bytes."""
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, BUCKETS).astype(np.int16)
 
 
-def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
-    """doc, elements of at least the wanted documents: a bit filter of fixed size spares most others."""
-    bit = F.pmod(F.xxhash64("doc"), F.lit(1 << FILTER_BITS))
-    packed = wanted.select(bit.alias("bit")).groupBy(F.shiftright("bit", 6).alias("word")).agg(
-        F.bit_or(F.expr("shiftleft(1L, cast(bit & 63 as int))")).alias("bits")
-    )
+# --- bit filters --------------------------------------------------------------------------------------------
+
+
+def _place(values: np.ndarray) -> np.ndarray:
+    return (mix64(values.view(np.uint64)) >> np.uint64(64 - FILTER_BITS)).astype(np.int64)
+
+
+def _bits(keys: DataFrame) -> np.ndarray:
+    """Bit filter of the one long column: ORed per task, then by word; at most 2 ** (FILTER_BITS - 6) rows come to the driver."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = np.zeros(1 << (FILTER_BITS - 6), np.uint64)
+        for b in batches:
+            at = _place(b.column(0).to_numpy())
+            np.bitwise_or.at(own, at >> 6, np.uint64(1) << (at & 63).astype(np.uint64))
+        some = np.flatnonzero(own)
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int64()), pa.array(own[some].view(np.int64))], names=["word", "bits"])
+
+    got = keys.mapInArrow(tidy(run), "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
     words = np.zeros(1 << (FILTER_BITS - 6), np.int64)
-    got = packed.toArrow()  # at most 2 ** (FILTER_BITS - 6) rows, whatever the input
     words[got.column("word").to_numpy()] = got.column("bits").to_numpy()
-    shared = docs.sparkSession.sparkContext.broadcast(words.view(np.uint64))
+    return words.view(np.uint64)
+
+
+def _in(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
+    at = _place(values)
+    return ((bits[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1)).astype(bool)
+
+
+def _rows(facts: DataFrame, column: str, docs: np.ndarray | None = None, inside: bool = True, regions: np.ndarray | None = None) -> DataFrame:
+    """(region, doc) for the tokens of a column; only documents that the first filter holds (or lacks), only regions that the other holds."""
+    send = facts.sparkSession.sparkContext.broadcast
+    of_docs, of_regions = (None if x is None else send(x) for x in (docs, regions))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            doc = b.column(0).to_numpy()
+            if of_docs is not None:
+                keep = _in(of_docs.value, doc) == inside
+                b, doc = b.filter(pa.array(keep)), doc[keep]
+            lists = b.column(1)
+            region = lists.flatten().to_numpy()
+            doc = np.repeat(doc, np.diff(lists.offsets.to_numpy()))
+            if of_regions is not None:
+                keep = _in(of_regions.value, region)
+                region, doc = region[keep], doc[keep]
+            yield pa.RecordBatch.from_arrays([pa.array(region), pa.array(doc)], names=["region", "doc"])
+
+    return facts.select("doc_id", column).mapInArrow(tidy(run), "region long, doc long")
+
+
+def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
+    """doc, elements of at least the wanted documents."""
+    shared = docs.sparkSession.sparkContext.broadcast(_bits(wanted.select("doc")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = shared.value
         for whole in batches:
-            place = whole.column(2).to_numpy()
-            hit = (bits[place >> 6] >> (place & 63).astype(np.uint64)) & np.uint64(1)
-            kept = whole.filter(pa.array(hit.astype(bool)))
+            kept = whole.filter(pa.array(_in(shared.value, whole.column(0).to_numpy())))
             for b in slices(kept, 1):
                 yield pa.RecordBatch.from_arrays([b.column(0), _list_array(n_gram_sets(b.column(1), n))], names=["doc", "elements"])
 
-    marked = docs.where(F.col("doc_id").isNotNull()).select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(1 << FILTER_BITS)).alias("place"))
-    return marked.mapInArrow(tidy(run), "doc long, elements array<long>")
+    return docs.where(F.col("doc_id").isNotNull()).select("doc_id", "text").mapInArrow(tidy(run), "doc long, elements array<long>")
+
+
+# --- links and classes --------------------------------------------------------------------------------------
+
+
+def _near(pairs: DataFrame, own: DataFrame, percent: int) -> DataFrame:
+    """Those of the pairs (a, b) whose sketches allow a link."""
+    left = own.select(F.col("doc").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
+    right = own.select(F.col("doc").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
+    met = pairs.select("a", "b").join(left, "a").join(right, "b").where((F.col("na") + F.col("nb")) * (100 - percent) >= F.abs(F.col("na") - F.col("nb")) * (100 + percent))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 4096):
+                b = whole.slice(at, 4096)
+                n = b.column(2).to_numpy() + b.column(3).to_numpy()
+                far = np.abs(_matrix(b.column(4)) - _matrix(b.column(5))).sum(axis=1, dtype=np.int64)
+                kept = b.filter(pa.array(far <= n * (100 - percent) // (100 + percent)))
+                yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
+
+    return met.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(tidy(run), "a long, b long")
 
 
-def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _linked(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
     """Those of the pairs (a, b) that are linked, by exact sizes of intersection and union."""
+    sets = spill(_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc")), n))
+    # of rows that share an id, whose texts differ, some two are enough for a link
     left = sets.select(F.col("doc").alias("a"), F.col("elements").alias("xs"))
     right = sets.select(F.col("doc").alias("b"), F.col("elements").alias("ys"))
     met = pairs.join(left, "a").join(right, "b").withColumn("both", F.size(F.array_intersect("xs", "ys")))
-    return met.where(100 * F.col("both") >= percent * (F.size("xs") + F.size("ys") - F.col("both"))).select("a", "b")
+    return spill(met.where(100 * F.col("both") >= percent * (F.size("xs") + F.size("ys") - F.col("both"))).select("a", "b"))
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -220,8 +305,74 @@ def components(links: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
 
 
-def _ordered(x, y):
-    return F.least(x, y).alias("a"), F.greatest(x, y).alias("b")
+# --- regions ------------------------------------------------------------------------------------------------
+
+
+def _cells(rows: DataFrame) -> DataFrame:
+    """region, pivot (least member), size of the cells of several documents; partial sums by task, so no cell is gathered."""
+    sums = rows.groupBy("region").agg(F.min("doc").alias("pivot"), F.max("doc").alias("last"), F.count("*").alias("size"))
+    return sums.where("pivot < last").drop("last")
+
+
+def _stars(facts: DataFrame, first: DataFrame) -> DataFrame:
+    """(pivot, doc): who met which pivot. Every linked pair of nodes met a common one."""
+    # copies of an equal set stay out: a bit filter spares all others the exact test
+    copies = facts.join(first, "set_id").where(F.col("doc_id") != F.col("node")).select("doc_id")
+    flagged = _bits(copies)
+    nodes = spill(facts.select("doc_id", "set_id").mapInArrow(_only(flagged, facts), "doc_id long, set_id binary").join(first, "set_id").where("doc_id = node").select("node").distinct())
+
+    def rows(column: str, docs: DataFrame | None = None, regions: np.ndarray | None = None) -> DataFrame:
+        if docs is not None:
+            return _rows(facts, column, _bits(docs.select("doc")), True, regions).join(docs.select("doc").distinct(), "doc", "left_semi").select("region", "doc")
+        sure = _rows(facts, column, flagged, False, regions)
+        return sure.unionByName(_rows(facts, column, flagged, True, regions).join(nodes.select(F.col("node").alias("doc")), "doc", "left_semi").select("region", "doc"))
+
+    cells = spill(_cells(rows("head")))
+    told: DataFrame | None = None  # tokens of documents that announce all of theirs
+    open_, crowds = None, None
+    for _ in range(ROUNDS):
+        crowds_now = cells.where(F.col("size") > CROWD).select("region")
+        if crowds_now.isEmpty():
+            break
+        bits = _bits(crowds_now)
+        within = rows("head", None, bits) if told is None else rows("head", None, bits).unionByName(told)
+        met = within.join(crowds_now, "region", "left_semi").select("doc").distinct()
+        fresh = spill(met if open_ is None else met.join(open_, "doc", "left_anti"))
+        crowds = crowds_now
+        if fresh.isEmpty():
+            break
+        open_ = fresh if open_ is None else spill(open_.unionByName(fresh))
+        more = spill(rows("rest", fresh))
+        told = more if told is None else told.unionByName(more)
+        bits = _bits(more.select("region"))
+        again = _cells(rows("head", None, bits).unionByName(told))
+        cells = spill(cells.unionByName(again).groupBy("region").agg(F.min("pivot").alias("pivot"), F.max("size").alias("size")))
+    heads = rows("head", None, _bits(cells.select("region")))
+    every = heads if told is None else heads.unionByName(told)
+    if open_ is None:
+        return spill(every.join(cells, "region").where("doc <> pivot").select("pivot", "doc").distinct())
+    calm = cells.join(crowds, "region", "left_anti")
+    quiet = every.join(calm, "region").where("doc <> pivot").select("pivot", "doc").distinct()
+    crowded = spill(every.join(crowds, "region", "left_semi").distinct())
+    # who has too few tokens outside crowds meets the others of this kind inside
+    cut = F.col("region").bitwiseAND(F.lit(SCHEMES - 1))
+    held = crowded.groupBy("doc", cut.alias("cut")).agg(F.count("*").alias("held"))
+    spare = facts.select(F.col("doc_id").alias("doc"), F.explode("slack").alias("s")).select("doc", F.shiftright("s", 32).alias("cut"), F.col("s").bitwiseAND(F.lit((1 << 32) - 1)).alias("spare"))
+    bound = held.join(spare, ["doc", "cut"]).where("held >= spare").select("doc", "cut").distinct()
+    inside = spill(crowded.withColumn("cut", cut).join(bound, ["doc", "cut"], "left_semi").select("region", "doc"))
+    shared = inside.join(_cells(inside), "region").where("doc <> pivot").select("pivot", "doc")
+    return spill(quiet.unionByName(shared).distinct())
+
+
+def _only(bits: np.ndarray, df: DataFrame):
+    """Task function that keeps the rows whose first column the filter holds."""
+    shared = df.sparkSession.sparkContext.broadcast(bits)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array(_in(shared.value, b.column(0).to_numpy())))
+
+    return run
 
 
 def join(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
@@ -229,83 +380,114 @@ def join(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     facts = spill(_describe(docs, n, percent))
     real = facts.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
-    first = real.groupBy("set_id").agg(F.min("doc_id").alias("node"))
-    members = real.select("doc_id", "set_id").join(first, "set_id").select("doc_id", "node").distinct()
-    kept = real.join(first.withColumnRenamed("set_id", "s"), (F.col("set_id") == F.col("s")) & (F.col("doc_id") == F.col("node")))
-    rows = kept.select(F.explode("sigs").alias("region"), F.col("node").alias("doc"))
-    rank = F.struct(F.xxhash64("doc").alias("h"), F.col("doc").alias("doc"))
-    cell = Window.partitionBy("region")
-    cells = rows.select("region", "doc", F.min(rank).over(cell).alias("pivot"), F.count("*").over(cell).alias("size")).where("size > 1")
-    stars = spill(cells.where("doc <> pivot.doc").groupBy(F.col("pivot.doc").alias("pivot"), "doc").agg(F.max("size").alias("size")))
-    allowed = lambda n, k: F.floor((n + k) * (100 - percent) / (100 + percent))
-    own = kept.select(F.col("node").alias("doc"), F.col("n_shingles").alias("n"), "sketch")
-    theirs = own.select(F.col("doc").alias("pivot"), F.col("n").alias("k"), F.col("sketch").alias("p_sketch"))
-    close = stars.join(own, "doc").join(theirs, "pivot").where(_apart(F.col("sketch"), F.col("p_sketch")) <= allowed(F.col("n"), F.col("k")))
-    close = spill(close.select(*_ordered(F.col("doc"), F.col("pivot"))).distinct())
-    touched = stars.select("doc").unionByName(stars.select(F.col("pivot").alias("doc"))).distinct()
-    sets = spill(_sets(docs, touched, n))
+    first = spill(real.groupBy("set_id").agg(F.min("doc_id").alias("node")))
+    stars = _stars(real, first)
+    members = spill(real.select("doc_id", "set_id").join(first, "set_id").select("doc_id", "node"))
+    own = real.select(F.col("doc_id").alias("doc"), F.col("n_shingles").alias("n"), "sketch")
+    pairs = stars.select(F.col("pivot").alias("a"), F.col("doc").alias("b"))
+    close = spill(_near(pairs, own, percent).distinct())
     # rows that share an id are one node, whatever their texts
-    same = real.groupBy("doc_id").agg(F.min("set_id").alias("lo"), F.max("set_id").alias("hi")).where("lo <> hi").select("doc_id")
-    ties = members.join(same, "doc_id", "left_semi").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
-    classes = components(_linked(close, sets, percent).unionByName(ties))
-    # a region of two is finished by the pivot itself; connected ones are one region from here on
-    meetings = components(stars.where("size > 2").select(F.col("pivot").alias("a"), F.col("doc").alias("b")))
-    regions = meetings.select(F.col("comp").alias("region"), F.col("node").alias("doc")).join(own, "doc")
-    open_ = _unsettled(regions, classes)
+    ties = members.groupBy("doc_id").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo <> hi").select("doc_id")
+    ties = members.join(ties, "doc_id", "left_semi").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    classes = components(_linked(close, docs, n, percent).unionByName(ties))
+    open_ = _unsettled(stars, classes, own)
     if not open_.isEmpty():
-        close = spill(_within_regions(_rings(open_, percent), percent))
+        close = spill(_within_regions(_voronoi(open_, percent), percent))
         known = classes.where("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))
-        classes = components(_linked(close, sets, percent).unionByName(known))
+        classes = components(_linked(close, docs, n, percent).unionByName(known))
     named = facts.select("doc_id", "n_shingles", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("set_id")).alias("set_id"))
     named = named.join(first.withColumnRenamed("node", "least_doc"), "set_id", "left")
     named = named.join(classes.withColumnRenamed("node", "least_doc"), "least_doc", "left")
     return named.select("doc_id", "n_shingles", F.coalesce("comp", "least_doc", "doc_id").alias("component_id"))
 
 
-def _unsettled(regions: DataFrame, classes: DataFrame) -> DataFrame:
-    """Members, with their class, of the regions of several classes."""
-    of = regions.join(classes, regions["doc"] == classes["node"], "left").drop("node").withColumn("comp", F.coalesce("comp", "doc"))
-    several = of.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("region")
-    return spill(of.join(several, "region", "left_semi"))
+def _unsettled(stars: DataFrame, classes: DataFrame, own: DataFrame) -> DataFrame:
+    """region, doc, n, sketch, comp: members of the pivots' regions of three documents or more and several classes."""
+    members = stars.select(F.col("pivot").alias("region"), "doc").unionByName(stars.select(F.col("pivot").alias("region"), F.col("pivot").alias("doc")).distinct())
+    of = members.join(classes, members["doc"] == classes["node"], "left").select("region", "doc", F.coalesce("comp", "doc").alias("comp"))
+    several = of.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("size")).where("lo <> hi AND size > 2").select("region")
+    return spill(of.join(several, "region", "left_semi").join(own.dropDuplicates(["doc"]), "doc").select("region", "doc", "n", "sketch", "comp"))
 
 
-def _rings(members: DataFrame, percent: int) -> DataFrame:
-    """Large regions parted into rings around pivots. ``guest``: bit r set where round r copied the member from the ring before."""
+def _voronoi(members: DataFrame, percent: int) -> DataFrame:
+    """Large regions parted into cells of the nearest of several pivots. ``guest``: bit r set where round r brought the member as a guest."""
     members = members.withColumn("guest", F.lit(0))
-    for r in range(ROUNDS):
-        centre = F.min_by(F.struct("sketch"), F.struct(F.xxhash64("doc", F.lit(r)), F.col("doc")))
-        sums = members.groupBy("region").agg(F.count("*").alias("size"), F.max("n").alias("most"), centre.alias("pivot")).where(F.col("size") > BLOCK)
-        width = F.greatest(F.floor(F.col("most") * 2 * (100 - percent) / (100 + percent)), F.lit(1))
-        met = members.join(sums, "region", "left")
-        ring = F.floor(_apart(F.col("sketch"), F.col("pivot.sketch")) / width)
-        places = F.array(F.struct(ring.alias("ring"), F.lit(0).alias("bit")), F.struct((ring + 1).alias("ring"), F.lit(1 << r).alias("bit")))
-        parted = met.where(F.col("size").isNotNull()).withColumn("at", F.explode(places))
-        parted = parted.select(F.xxhash64("region", "at.ring").alias("region"), "doc", "n", "sketch", "comp", F.col("guest").bitwiseOR(F.col("at.bit")).alias("guest"))
-        members = spill(met.where(F.col("size").isNull()).select(*parted.columns).unionByName(parted))
-    return members
+    whole = None  # regions that pivots do not part
+    for r in range(DEPTH):
+        sizes = spill(members.groupBy("region").agg(F.count("*").alias("size")).where(F.col("size") > BLOCK))
+        if sizes.isEmpty():
+            break
+        large = members.join(sizes.select("region"), "region", "left_semi")
+        drawn = large.groupBy("region", F.pmod(F.xxhash64("doc", F.lit(r)), F.lit(PIVOTS)).alias("k")).agg(F.min_by("sketch", F.struct(F.xxhash64("doc", F.lit(r + 99)), "doc")).alias("p"))
+        drawn = drawn.groupBy("region").agg(F.collect_list("p").alias("pivots"))  # PIVOTS sketches a region
+        told = spill(large.join(drawn, "region").select("region", "doc", "n", "comp", "guest", "sketch", "pivots").mapInArrow(tidy(_assign(percent, r)), "region long, parent long, doc long, n long, comp long, guest int, sketch binary"))
+        spread = told.groupBy("parent").agg(F.count("*").alias("rows")).join(sizes, F.col("parent") == F.col("region"))
+        useless = spill(spread.where(F.col("rows") > 2 * F.col("size")).select("parent"))
+        rest = members.join(sizes.select("region"), "region", "left_anti")
+        kept = large.join(useless.withColumnRenamed("parent", "region"), "region", "left_semi").select(*members.columns)
+        whole = kept if whole is None else whole.unionByName(kept)
+        members = spill(rest.unionByName(told.join(useless, "parent", "left_anti").select(*members.columns)))
+    return members if whole is None else members.unionByName(whole)
+
+
+def _assign(percent: int, r: int):
+    """Home and guest cells of members among their region's pivots."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 512):
+                b = whole.slice(at, 512)
+                x = _matrix(b.column(5))
+                region, n = b.column(0).to_numpy(), b.column(2).to_numpy()
+                reach = (n + n * 100 // percent) * (100 - percent) // (100 + percent)
+                row, cell, home = [], [], []
+                pivots = b.column(6)
+                for i in range(len(x)):
+                    p = np.frombuffer(b"".join(pivots[i].as_py()), np.uint8).reshape(-1, BUCKETS).astype(np.int16)
+                    far = np.abs(p - x[i]).sum(axis=1, dtype=np.int64)
+                    near = int(far.argmin())
+                    goes = np.flatnonzero(far <= far[near] + 2 * reach[i])
+                    row += [i] * len(goes)
+                    cell += goes.tolist()
+                    home += (goes == near).tolist()
+                row, cell, home = np.array(row, np.int64), np.array(cell, np.uint64), np.array(home, bool)
+                took = b.take(pa.array(row))
+                new = mix64(mix64(region[row].view(np.uint64) + np.uint64(r + 1)) + cell).view(np.int64)
+                guest = took.column(4).to_numpy() | np.where(home, 0, 1 << r)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(new), pa.array(region[row]), took.column(1), took.column(2), took.column(3), pa.array(guest.astype(np.int32)), took.column(5)],
+                    names=["region", "parent", "doc", "n", "comp", "guest", "sketch"],
+                )
+
+    return run
 
 
 def _within_regions(members: DataFrame, percent: int) -> DataFrame:
     """Pairs (a < b) of different classes, not both guests of one round, whose sketches allow a link."""
+    sizes = members.groupBy("region").agg(F.count("*").alias("size"))
     blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-    sized = members.join(members.groupBy("region").agg(F.count("*").alias("size")), "region").withColumn("block", F.pmod(F.xxhash64("doc", F.lit(7)), blocks).cast("int"))
+    sized = members.join(sizes, "region").withColumn("block", F.pmod(F.xxhash64("doc", F.lit(7)), blocks).cast("int"))
     dealt = sized.withColumn("k", F.explode(F.sequence(F.lit(0), blocks - 1)))
     dealt = dealt.select("region", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "doc", "n", "sketch", "comp", "guest")
 
     def pairs(t: pa.Table) -> pa.Table:
         block, doc, n, comp, guest = (t.column(c).to_numpy() for c in ("block", "doc", "n", "comp", "guest"))
-        sketch = np.asarray(t.column("sketch").combine_chunks().flatten()).reshape(-1, BUCKETS).astype(np.int32)
+        sketch = _matrix(t.column("sketch"))
+        order = np.argsort(n, kind="stable")
+        block, doc, n, comp, guest, sketch = (x[order] for x in (block, doc, n, comp, guest, sketch))
         same = t.column("i")[0].as_py() == t.column("j")[0].as_py()
         out_a, out_b = [], []
-        for x in range(len(doc)):
-            other = np.arange(x + 1, len(doc))
+        for x in range(len(doc) - 1):
+            stop = int(np.searchsorted(n, int(n[x]) * 100 // percent, side="right"))  # larger sets cannot be linked
+            other = np.arange(x + 1, stop)
             if not same:
                 other = other[block[other] != block[x]]
             other = other[(comp[other] != comp[x]) & (guest[other] & guest[x] == 0)]
-            far = np.abs(sketch[other] - sketch[x]).sum(axis=1)
+            far = np.abs(sketch[other] - sketch[x]).sum(axis=1, dtype=np.int64)
             near = doc[other[far <= (n[other] + n[x]) * (100 - percent) // (100 + percent)]]
             out_a.append(np.minimum(near, doc[x]))
             out_b.append(np.maximum(near, doc[x]))
-        return pa.table({"a": np.concatenate(out_a), "b": np.concatenate(out_b)})
+        none = np.zeros(0, np.int64)
+        return pa.table({"a": np.concatenate([none, *out_a]), "b": np.concatenate([none, *out_b])})
 
     return dealt.groupBy("region", "i", "j").applyInArrow(pairs, "a long, b long").where("a < b").distinct()

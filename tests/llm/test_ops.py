@@ -278,13 +278,13 @@ def test_op6_families(spark):
         texts[i] = " ".join(w[: 150 - i % 7])
     for i in range(90, 130):
         texts[i] = " ".join(f"c{k}" for k in range(i - 90, i - 90 + 120))  # a chain: neighbours overlap
-    old = metric_join.BLOCK
-    metric_join.BLOCK = 16
+    old = metric_join.BLOCK, metric_join.CROWD
+    metric_join.BLOCK, metric_join.CROWD = 16, 6
     try:
         df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
         got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in metric_join.join(df).collect()}
     finally:
-        metric_join.BLOCK = old
+        metric_join.BLOCK, metric_join.CROWD = old
     assert got == _classes(texts)
 
 
@@ -316,7 +316,7 @@ def test_near_copies_at_five_words(spark):
 @pytest.mark.parametrize("percent", [80, 90])
 def test_linked_sets_share_a_region(percent):
     """Any two sets at the bound agree on a signature; hardly any set of ordinary size needs an empty part's."""
-    from keydelta.llm.metric_join import Bands, signatures
+    from keydelta.llm.metric_join import Bands, tokens
 
     rng, bands = np.random.default_rng(2), Bands(percent)
     for n in [*range(1, 60), *range(60, 900, 17)]:
@@ -326,8 +326,15 @@ def test_linked_sets_share_a_region(percent):
             k = int(rng.integers(0, apart + 1))
             own = rng.integers(0, 1 << 63, apart, dtype=np.uint64)
             a, b = np.unique(np.concatenate([both, own[:k]])), np.unique(np.concatenate([both, own[k:]]))
-            assert np.intersect1d(signatures(a, bands), signatures(b, bands)).size
-    strangers = [set(signatures(np.unique(rng.integers(0, 1 << 63, n, dtype=np.uint64)), bands).tolist()) for n in rng.integers(100, 900, 400)]
+            (head_a, rest_a, _), (head_b, _, slack) = tokens(a, bands), tokens(b, bands)
+            assert np.intersect1d(head_a, head_b).size
+            # and so does any order: crowded tokens of both may go to the end while enough others are left
+            if len(slack) == 1 and slack[0] > 1:
+                all_a = np.concatenate([head_a, rest_a])
+                gone = rng.choice(all_a, min(slack[0] - 1, len(all_a)), replace=False)
+                b_all = np.concatenate(tokens(b, bands)[:2])
+                assert np.intersect1d(all_a, np.setdiff1d(b_all, gone)).size
+    strangers = [set(tokens(np.unique(rng.integers(0, 1 << 63, n, dtype=np.uint64)), bands)[0].tolist()) for n in rng.integers(100, 900, 400)]
     assert sum(map(len, strangers)) - len(set.union(*strangers)) <= 4
 
 
