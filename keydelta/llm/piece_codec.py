@@ -13,9 +13,9 @@ becomes byte pieces.
 No piece of such a model spans a space that follows another character, so texts
 are cut there into units. Every occurrence of a unit has coins of its own; what
 is shared is the merging under a given set of dropped candidates (an outcome),
-with the candidates that come up in it. An occurrence starts at the outcome
+with the candidates that it merges. An occurrence starts at the outcome
 without drops and throws its coins; drops lead to the outcome of these drops,
-where candidates that only now come up have their coins thrown, until nothing
+where candidates that are merged only now have their coins thrown, until nothing
 more is dropped. This ends where merging with the coins at hand would end, since
 the last outcome drops exactly those of its candidates whose coins say so. Long
 units, and rare ones of which something is dropped, are merged with their coins
@@ -25,11 +25,14 @@ numpy step per round.
 A literal U+2581 in a text is written as its bytes, so decoding gives back every
 text exactly. Null text gives null ids and decodes to null; the empty text has
 no ids. Repeated rows get equal ids unless ``copy`` tells them apart; null doc_id
-counts as 0.
+counts as 0; an empty table gives no rows; other columns are ignored. Units of
+very many characters (a text without spaces is one) are merged by a heap, in
+time near linear in their length.
 """
 
 from __future__ import annotations
 
+import heapq
 import re
 from collections.abc import Iterator
 from functools import lru_cache
@@ -47,6 +50,7 @@ NONE = np.int32(-1)
 LONG = 31  # units of more characters, and outcomes of more candidates than MASK, share no merging
 MASK = 40
 CHUNK = 8_000  # units merged together
+HEAP = 400  # units of more characters are merged one by one
 HOT = 16  # occurrences in a batch from which on a unit's outcomes with drops are kept
 #: Stands for a literal U+2581 of a text inside units; a lone surrogate cannot occur in one.
 _MARK = "\ud800"
@@ -70,8 +74,17 @@ def _ragged(starts: np.ndarray, lens: np.ndarray) -> np.ndarray:
     return np.arange(lens.sum()) + np.repeat(starts - (np.cumsum(lens) - lens), lens)
 
 
-def _coin(place: np.ndarray, salt: np.ndarray) -> np.ndarray:
-    return (mix64(mix64(place + salt) ^ salt) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
+def _heads(place: np.ndarray, salt: np.ndarray, rate: float) -> np.ndarray:
+    """Whether the coin of each candidate says that it is dropped; a salt is a hash of its own already."""
+    return (mix64(place * np.uint64(0x9E3779B97F4A7C15) + salt) >> np.uint64(11)) < np.uint64(int(rate * (1 << 53)))
+
+
+def _mix(x: int) -> int:
+    """mix64 of one number."""
+    most = (1 << 64) - 1
+    x = (x ^ x >> 30) * 0xBF58476D1CE4E5B9 & most
+    x = (x ^ x >> 27) * 0x94D049BB133111EB & most
+    return x ^ x >> 31
 
 
 def _short(unit: int, place: int) -> int:
@@ -121,6 +134,7 @@ class PieceCodec:
         for i in sorted(normal.values(), key=lambda i: -scores[i]):
             self.rank[i] = by_score.setdefault(scores[i], len(by_score))
         self.n, self.rate, self.seed, self.most = n, rate, seed, cache
+        self._by_key: dict[int, int] | None = None
         self._forget()
 
     def _forget(self) -> None:
@@ -146,7 +160,7 @@ class PieceCodec:
         """Ids of all units in a row and their numbers; the units' agendas advance together, one merge per unit and round.
 
         Candidates are dropped by the coins of each unit's salt, or as listed per unit (units of LONG characters at
-        most); then the candidates that came up and were not dropped are given too, in a row, and their numbers.
+        most); then the candidates that were merged are given too, in a row, and their numbers.
         """
         lens = np.array([len(u) for u in units], np.int64)
         chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), "<u4")
@@ -155,11 +169,15 @@ class PieceCodec:
         first = np.cumsum(lens) - lens
         begin = np.arange(len(chars)) - first[unit]  # where each symbol begins in its unit
         stop = begin + 1
-        dropped = None if drops is None else np.array(sorted(_short(k, p) for k, d in enumerate(drops) for p in d) or [-1], np.int64)
+        dropped = None if drops is None else np.array(sorted(_short(k, p) for k, d in enumerate(drops) for p in d), np.int64)
         came: list[tuple[np.ndarray, np.ndarray]] = []
         final: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         pair = np.full(len(sym), NONE, np.int32)  # the agenda: union of each symbol with its successor, or none
 
+        def placed(at: np.ndarray) -> np.ndarray:
+            """Where the candidates at these symbols begin, split and end in their units."""
+            return (begin[at].astype(np.uint64) << np.uint64(42)) ^ (stop[at].astype(np.uint64) << np.uint64(21)) ^ stop[at + 1].astype(np.uint64)
+
         def offer(at: np.ndarray) -> None:
             """Put the candidates that begin at these symbols on the agenda, unless dropped."""
             at = at[(at >= 0) & (at + 1 < len(sym))]
@@ -168,14 +186,12 @@ class PieceCodec:
             if salt is not None or dropped is not None:
                 which = np.flatnonzero(made >= 0)
                 of, to = unit[at[which]], at[which]
-                place = (begin[to].astype(np.uint64) << np.uint64(42)) ^ (stop[to].astype(np.uint64) << np.uint64(21)) ^ stop[to + 1].astype(np.uint64)
                 if dropped is None:
-                    made[which[_coin(place, salt[of]) < self.rate]] = NONE
-                else:
+                    made[which[_heads(placed(to), salt[of], self.rate)]] = NONE
+                elif len(dropped):
                     short = (of << 15) | (begin[to] << 10) | (stop[to] << 5) | stop[to + 1]
                     gone = dropped[np.minimum(np.searchsorted(dropped, short), len(dropped) - 1)] == short
                     made[which[gone]] = NONE
-                    came.append((of[~gone], place[~gone]))
             pair[at] = made
 
         offer(np.arange(len(sym)))
@@ -184,6 +200,8 @@ class PieceCodec:
             of = unit[at]
             starts = np.flatnonzero(np.concatenate([[True], of[1:] != of[:-1]]))
             best = np.minimum.reduceat((self.rank[pair[at]].astype(np.int64) << 32) | at, starts) & 0xFFFFFFFF
+            if dropped is not None:
+                came.append((unit[best], placed(best)))
             sym[best] = pair[best]
             stop[best] = stop[best + 1]
             busy = np.zeros(len(units), bool)
@@ -213,9 +231,65 @@ class PieceCodec:
             flat = np.concatenate(parts)
         if dropped is None:
             return flat, counts
-        of, place = (np.concatenate(x) for x in zip(*came, strict=True))
+        of, place = (np.concatenate(x) for x in zip((np.zeros(0, np.int64), np.zeros(0, np.uint64)), *came, strict=True))
         return flat, counts, place[np.argsort(of, kind="stable")], np.bincount(of, minlength=len(units))
 
+    def merge_long(self, unit: str, salt: int) -> tuple[np.ndarray, np.ndarray]:
+        """As merge_units for one long unit: the agenda is a heap, so time is near linear in its length."""
+        chars = np.frombuffer(unit.encode("utf-32-le", "surrogatepass"), "<u4")
+        n = len(chars)
+        first = self.char_id[chars]
+        made = self._union(first[:-1], first[1:])
+        at = np.flatnonzero(made >= 0).astype(np.uint64)
+        if self.rate:
+            one, two = np.uint64(1), np.uint64(2)
+            gone = _heads((at << np.uint64(42)) ^ ((at + one) << np.uint64(21)) ^ (at + two), np.full(len(at), salt, np.uint64), self.rate)
+            made[at[gone].astype(np.int64)] = NONE
+        sym, pair = first.tolist(), [*made.tolist(), -1]
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        rank, union, pieces, most = self.rank, self._unions(), self.n, (1 << 64) - 1
+        few = int(self.rate * (1 << 53))
+        agenda = [(int(rank[p]), i, p) for i, p in enumerate(pair) if p >= 0]
+        heapq.heapify(agenda)
+
+        def offer(i: int) -> None:
+            j = after[i]
+            p = union.get(sym[i] * pieces + sym[j], -1) if sym[i] >= 0 and sym[j] >= 0 else -1
+            if p >= 0 and few:
+                place = ((i << 42) ^ (j << 21) ^ after[j]) & most
+                if _mix(place * 0x9E3779B97F4A7C15 + salt & most) >> 11 < few:
+                    p = -1
+            pair[i] = p
+            if p >= 0:
+                heapq.heappush(agenda, (int(rank[p]), i, p))
+
+        while agenda:
+            _, i, p = heapq.heappop(agenda)
+            if pair[i] != p:
+                continue  # one of the two symbols is in another union by now
+            j = after[i]
+            sym[i], pair[i], pair[j] = p, -1, -1
+            sym[j] = -2
+            after[i] = after[j]
+            if after[i] < n:
+                before[after[i]] = i
+                offer(i)
+            if before[i] >= 0:
+                pair[before[i]] = -1
+                offer(before[i])
+        out: list[int] = []
+        for i, x in enumerate(sym):
+            if x >= 0:
+                out.append(x)
+            elif x == -1:
+                out += self.byte_id[np.frombuffer(chr(chars[i]).replace(_MARK, SPACE).encode(), np.uint8)].tolist()
+        return np.array(out, "<u2"), np.array([len(out)], np.int64)
+
+    def _unions(self) -> dict[int, int]:
+        if self._by_key is None:
+            self._by_key = dict(zip(self.keys.tolist(), self.unions.tolist(), strict=True))
+        return self._by_key
+
     def _learn(self, units: list[str], drops: list[tuple[int, ...]]) -> range:
         """Numbers of new outcomes."""
         number = len(self.of)
@@ -261,10 +335,10 @@ class PieceCodec:
             for i in range(0, len(live), 1 << 15):
                 node = at[live[i : i + (1 << 15)]]
                 n = tests_len[node]
-                coins = _coin(self.tests.room[_ragged(starts[node], n)], np.repeat(salt[live[i : i + (1 << 15)]], n))
+                coins = _heads(self.tests.room[_ragged(starts[node], n)], np.repeat(salt[live[i : i + (1 << 15)]], n), self.rate)
                 bit = np.int64(1) << _ragged(np.zeros(len(n), np.int64), n)
                 if len(n):
-                    masks[i : i + (1 << 15)] = np.add.reduceat(np.where(coins < self.rate, bit, 0), np.cumsum(n) - n)
+                    masks[i : i + (1 << 15)] = np.add.reduceat(np.where(coins, bit, 0), np.cumsum(n) - n)
             at_once.append(live[(masks != 0) & ~often[live]])
             hit = (masks != 0) & often[live]
             live, masks = live[hit], masks[hit]
@@ -285,7 +359,9 @@ class PieceCodec:
         once = np.unique(np.concatenate(at_once))
         if len(once):
             once = once[np.argsort(np.fromiter((len(flat[i]) for i in once.tolist()), np.int64, len(once)), kind="stable")]
-            parts = [self.merge_units([flat[i] for i in p.tolist()], salt[p] if self.rate else None) for p in (once[i : i + CHUNK] for i in range(0, len(once), CHUNK))]
+            n_short = int(np.searchsorted([len(flat[i]) for i in once.tolist()], HEAP, side="right"))
+            parts = [self.merge_units([flat[i] for i in p.tolist()], salt[p] if self.rate else None) for p in (once[i : min(i + CHUNK, n_short)] for i in range(0, n_short, CHUNK))]
+            parts += [self.merge_long(flat[i], int(salt[i])) for i in once[n_short:].tolist()]
             own, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
             at[once] = len(lens) + np.arange(len(once))
             starts, lens = np.concatenate([starts, len(known) + np.cumsum(counts) - counts]), np.concatenate([lens, counts])

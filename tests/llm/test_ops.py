@@ -125,6 +125,67 @@ def test_op1_every_occurrence_has_its_own_coins(spark, data):
     assert len({bytes(r["piece_ids"]) for r in cp.encode_pieces(spark, docs, "").collect()}) == 4
 
 
+def _merged_plainly(own, unit: str, salt: int) -> list[int]:
+    """One unit by the definition: the best pair of neighbours that the coins leave, again and again."""
+    from keydelta.llm.piece_codec import _MARK, SPACE, _mix
+
+    parts = [(i, i + 1, c) for i, c in enumerate(unit)]
+    ids = {p: i for i, p in enumerate(own.pieces) if own.raw[i] and not own.is_byte[i]}
+    few = int(own.rate * (1 << 53))
+    while True:
+        best = None
+        for k in range(len(parts) - 1):
+            (a, m, x), (_, b, y) = parts[k], parts[k + 1]
+            if x in ids and y in ids and x + y in ids:
+                place = (a << 42) ^ (m << 21) ^ b
+                if _mix((place * 0x9E3779B97F4A7C15 + salt) % (1 << 64)) >> 11 >= few:
+                    best = min(best or (1 << 60, 0), (int(own.rank[ids[x + y]]), k))
+        if best is None:
+            break
+        k = best[1]
+        parts[k : k + 2] = [(parts[k][0], parts[k + 1][1], parts[k][2] + parts[k + 1][2])]
+    out = []
+    for _, _, p in parts:
+        out += [ids[p]] if p in ids else [int(own.byte_id[b]) for b in p.replace(_MARK, SPACE).encode()]
+    return out
+
+
+def test_op1_dropout_is_merging_by_the_definition():
+    """Shared outcomes, merging at once and the heap of long units, against one pair at a time."""
+    from keydelta import _tokenizer_assets
+
+    from keydelta.llm import piece_codec
+    from keydelta.llm.piece_codec import PieceCodec, _mix
+
+    model, most = _tokenizer_assets.path("piece_bpe_32k.model"), (1 << 64) - 1
+    own = PieceCodec(model, 0.25, 9)
+    texts = [_text(5, 60), "the the the " * 40, "internationalization", "漢字 und Käse 🙂", "x" * 40 + "ab" * 30, "▁ mark"] * 3
+    long = "".join(_text(6, 160).split())  # one unit beyond HEAP
+    texts.append(long)
+    got = own.encode_batch(texts, list(range(len(texts))))
+    assert len(long) > piece_codec.HEAP
+    for doc, (text, ids) in enumerate(zip(texts, got, strict=True)):
+        base = _mix(_mix(doc + _mix(9) & most) ^ _mix(0))
+        want = []
+        for place, unit in enumerate(own._units(text)):
+            want += _merged_plainly(own, unit, _mix(base + place * 0x9E3779B97F4A7C15 & most))
+        assert np.frombuffer(ids, "<u2").tolist() == want, text
+
+
+def test_op1_long_text_without_spaces():
+    import time
+
+    from keydelta import _tokenizer_assets
+
+    from keydelta.llm.piece_codec import PieceCodec
+
+    own = PieceCodec(_tokenizer_assets.path("piece_bpe_32k.model"), 0.1, 1)
+    text = "".join(_text(7, 30_000).split())
+    began = time.process_time()
+    ids = own.encode_batch([text], [1])[0]
+    assert own.decode(ids) == text and time.process_time() - began < 20
+
+
 def test_op2(spark, data):
     from keydelta.llm import q02_site_quality, site_quality
 
