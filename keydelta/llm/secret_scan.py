@@ -11,7 +11,8 @@ longest end. Spans of one rule never overlap; spans that do not match the rule's
 strict pattern as a whole (too short) are dropped after they have consumed their text.
 
 All patterns are ASCII, so byte classes never split a code point. Null texts
-count as empty. Ties (equal starts) go by rule order. Repeated rows give
+count as empty; an empty table gives no rows; other columns are ignored. Time is
+linear in a text's length. Ties (equal starts) go by rule order. Repeated rows give
 repeated results.
 """
 
@@ -256,6 +257,7 @@ class Scanner:
         self.rules = rules
         trees = [_Parser(r.pattern, r.ignore_case).alternatives() for r in rules]
         self.search = determinise(trees, restart=True)
+        self.alone = [determinise([t], restart=True) for t in trees]
         self.onward = [determinise([t], restart=False) for t in trees]
         self.back = [determinise([_reverse(t)], restart=False) for t in trees]
         self.strict = [determinise([_Parser(r.strict, r.ignore_case).alternatives()], restart=False) if r.strict else None for r in rules]
@@ -278,6 +280,16 @@ class Scanner:
                 break
         return best
 
+    def _first_end(self, k: int, data: bytes, start: int) -> int:
+        """Where the first match of rule k that begins at or after start can end, or past the text."""
+        d = self.alone[k]
+        s, mark, table = d.start, d.first_final, d.next
+        for i in range(start, len(data)):
+            s = table[256 * s + data[i]]
+            if s >= mark:
+                return i + 1
+        return len(data) + 1
+
     def _longest(self, k: int, data: bytes, start: int) -> int:
         d, dead, best = self.onward[k], self.dead_on[k], -1
         s = d.start
@@ -298,15 +310,25 @@ class Scanner:
         return s >= d.first_final
 
     def byte_spans(self, data: bytes) -> list[tuple[int, int, int]]:
-        """(start, rule, end) in bytes, by start, then rule."""
+        """(start, rule, end) in bytes, by start, then rule.
+
+        After a match of a rule the common automaton may still hold threads of it that began inside the match. Where
+        such a thread ends, the rule alone is run from its match onwards to where it can truly end next, and reports
+        before that place are passed over; every byte is so read a bounded number of times.
+        """
         table, mark, found = self._table, self._mark, []
         resume = [0] * len(self.rules)
+        wait = [0] * len(self.rules)
         s = 256 * self.search.start
         for i, b in enumerate(data, 1):
             s = table[s + b]
             if s >= mark:
                 for k in self.search.ends[s >> 8]:
-                    if i > resume[k] and (start := self._leftmost(k, data, i, resume[k])) >= 0:
+                    if i > resume[k] and i >= wait[k]:
+                        start = self._leftmost(k, data, i, resume[k])
+                        if start < 0:
+                            wait[k] = self._first_end(k, data, resume[k])
+                            continue
                         end = self._longest(k, data, start)
                         resume[k] = end
                         if self._passes(k, data[start:end]):
