@@ -68,7 +68,7 @@ PIVOTS = 16
 DEPTH = 2
 BLOCK = 400
 BUCKETS = 256
-FILTER_BITS = 25
+FILTER_BITS = 24
 
 
 def n_gram_sets(texts: pa.Array, n: int) -> list[np.ndarray]:
@@ -219,6 +219,22 @@ def _bits(keys: DataFrame) -> np.ndarray:
     return words.view(np.uint64)
 
 
+_sent: list = []
+
+
+def _send(df: DataFrame, bits: np.ndarray):
+    _sent.append(df.sparkSession.sparkContext.broadcast(bits))
+    return _sent[-1]
+
+
+def _settle(df: DataFrame) -> DataFrame:
+    """Write a frame; the filters sent for it are needed no more, and their copies on every machine go."""
+    out = spill(df)
+    while _sent:
+        _sent.pop().destroy()
+    return out
+
+
 def _in(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
     at = _place(values)
     return ((bits[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1)).astype(bool)
@@ -226,8 +242,7 @@ def _in(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
 
 def _rows(facts: DataFrame, column: str, docs: np.ndarray | None = None, inside: bool = True, regions: np.ndarray | None = None) -> DataFrame:
     """(region, doc) for the tokens of a column; only documents that the first filter holds (or lacks), only regions that the other holds."""
-    send = facts.sparkSession.sparkContext.broadcast
-    of_docs, of_regions = (None if x is None else send(x) for x in (docs, regions))
+    of_docs, of_regions = (None if x is None else _send(facts, x) for x in (docs, regions))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -248,7 +263,7 @@ def _rows(facts: DataFrame, column: str, docs: np.ndarray | None = None, inside:
 
 def _sets(docs: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
     """doc, elements of at least the wanted documents."""
-    shared = docs.sparkSession.sparkContext.broadcast(_bits(wanted.select("doc")))
+    shared = _send(docs, _bits(wanted.select("doc")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -282,7 +297,7 @@ def _near(pairs: DataFrame, own: DataFrame, percent: int) -> DataFrame:
 
 def _linked(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
     """Those of the pairs (a, b) that are linked, by exact sizes of intersection and union."""
-    sets = spill(_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc")), n))
+    sets = _settle(_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc")), n))
     # of rows that share an id, whose texts differ, some two are enough for a link
     left = sets.select(F.col("doc").alias("a"), F.col("elements").alias("xs"))
     right = sets.select(F.col("doc").alias("b"), F.col("elements").alias("ys"))
@@ -319,7 +334,7 @@ def _stars(facts: DataFrame, first: DataFrame) -> DataFrame:
     # copies of an equal set stay out: a bit filter spares all others the exact test
     copies = facts.join(first, "set_id").where(F.col("doc_id") != F.col("node")).select("doc_id")
     flagged = _bits(copies)
-    nodes = spill(facts.select("doc_id", "set_id").mapInArrow(_only(flagged, facts), "doc_id long, set_id binary").join(first, "set_id").where("doc_id = node").select("node").distinct())
+    nodes = _settle(facts.select("doc_id", "set_id").mapInArrow(_only(flagged, facts), "doc_id long, set_id binary").join(first, "set_id").where("doc_id = node").select("node").distinct())
 
     def rows(column: str, docs: DataFrame | None = None, regions: np.ndarray | None = None) -> DataFrame:
         if docs is not None:
@@ -327,7 +342,7 @@ def _stars(facts: DataFrame, first: DataFrame) -> DataFrame:
         sure = _rows(facts, column, flagged, False, regions)
         return sure.unionByName(_rows(facts, column, flagged, True, regions).join(nodes.select(F.col("node").alias("doc")), "doc", "left_semi").select("region", "doc"))
 
-    cells = spill(_cells(rows("head")))
+    cells = _settle(_cells(rows("head")))
     told: DataFrame | None = None  # tokens of documents that announce all of theirs
     open_, crowds = None, None
     for _ in range(ROUNDS):
@@ -337,36 +352,36 @@ def _stars(facts: DataFrame, first: DataFrame) -> DataFrame:
         bits = _bits(crowds_now)
         within = rows("head", None, bits) if told is None else rows("head", None, bits).unionByName(told)
         met = within.join(crowds_now, "region", "left_semi").select("doc").distinct()
-        fresh = spill(met if open_ is None else met.join(open_, "doc", "left_anti"))
+        fresh = _settle(met if open_ is None else met.join(open_, "doc", "left_anti"))
         crowds = crowds_now
         if fresh.isEmpty():
             break
-        open_ = fresh if open_ is None else spill(open_.unionByName(fresh))
-        more = spill(rows("rest", fresh))
+        open_ = fresh if open_ is None else _settle(open_.unionByName(fresh))
+        more = _settle(rows("rest", fresh))
         told = more if told is None else told.unionByName(more)
         bits = _bits(more.select("region"))
         again = _cells(rows("head", None, bits).unionByName(told))
-        cells = spill(cells.unionByName(again).groupBy("region").agg(F.min("pivot").alias("pivot"), F.max("size").alias("size")))
+        cells = _settle(cells.unionByName(again).groupBy("region").agg(F.min("pivot").alias("pivot"), F.max("size").alias("size")))
     heads = rows("head", None, _bits(cells.select("region")))
-    every = heads if told is None else heads.unionByName(told)
+    every = _settle(heads if told is None else heads.unionByName(told))
     if open_ is None:
-        return spill(every.join(cells, "region").where("doc <> pivot").select("pivot", "doc").distinct())
+        return _settle(every.join(cells, "region").where("doc <> pivot").select("pivot", "doc").distinct())
     calm = cells.join(crowds, "region", "left_anti")
     quiet = every.join(calm, "region").where("doc <> pivot").select("pivot", "doc").distinct()
-    crowded = spill(every.join(crowds, "region", "left_semi").distinct())
+    crowded = _settle(every.join(crowds, "region", "left_semi").distinct())
     # who has too few tokens outside crowds meets the others of this kind inside
     cut = F.col("region").bitwiseAND(F.lit(SCHEMES - 1))
     held = crowded.groupBy("doc", cut.alias("cut")).agg(F.count("*").alias("held"))
     spare = facts.select(F.col("doc_id").alias("doc"), F.explode("slack").alias("s")).select("doc", F.shiftright("s", 32).alias("cut"), F.col("s").bitwiseAND(F.lit((1 << 32) - 1)).alias("spare"))
     bound = held.join(spare, ["doc", "cut"]).where("held >= spare").select("doc", "cut").distinct()
-    inside = spill(crowded.withColumn("cut", cut).join(bound, ["doc", "cut"], "left_semi").select("region", "doc"))
+    inside = _settle(crowded.withColumn("cut", cut).join(bound, ["doc", "cut"], "left_semi").select("region", "doc"))
     shared = inside.join(_cells(inside), "region").where("doc <> pivot").select("pivot", "doc")
-    return spill(quiet.unionByName(shared).distinct())
+    return _settle(quiet.unionByName(shared).distinct())
 
 
 def _only(bits: np.ndarray, df: DataFrame):
     """Task function that keeps the rows whose first column the filter holds."""
-    shared = df.sparkSession.sparkContext.broadcast(bits)
+    shared = _send(df, bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
