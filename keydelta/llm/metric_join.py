@@ -182,17 +182,29 @@ def _describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
     return docs.mapInArrow(tidy(run), "doc_id long, n_shingles long, set_id binary, head array<long>, rest array<long>, slack array<long>, sketch binary")
 
 
-def _sketches(sets: list[np.ndarray]) -> pa.Array:
-    """Elements per hashed bucket, a byte each; counts stop at a bound, which keeps the distance a lower one."""
-    of = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
-    bucket = (np.concatenate(sets) >> np.uint64(64 - 8)).astype(np.int64) if sets else np.zeros(0, np.int64)
-    counts = np.minimum(np.bincount(of * BUCKETS + bucket, minlength=len(sets) * BUCKETS), 255).astype(np.uint8)
-    return pa.array([row.tobytes() for row in counts.reshape(-1, BUCKETS)], pa.binary())
+def _width(n: int) -> int:
+    """Buckets of a sketch: larger sets have more, so that no bucket holds more than a few elements."""
+    return BUCKETS << max(0, int(n).bit_length() - 10)
 
 
-def _matrix(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
-    """Sketches of a column as rows of bytes."""
-    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, BUCKETS).astype(np.int16)
+def _sketches(sets: list[np.ndarray]) -> pa.Array:
+    """Elements per hashed bucket, a byte each; counts stop at a bound, which keeps the distance a lower one."""
+    out = []
+    for s in sets:
+        width = _width(len(s))
+        counts = np.bincount((s >> np.uint64(65 - width.bit_length())).astype(np.int64), minlength=width)
+        out.append(np.minimum(counts, 255).astype(np.uint8).tobytes())
+    return pa.array(out, pa.binary())
+
+
+def _folded(sketches: list[bytes], width: int) -> np.ndarray:
+    """Sketches as rows of so many buckets: neighbouring buckets of wider ones are added, which keeps distances lower bounds."""
+    size = np.array([len(x) for x in sketches], np.int64)
+    out = np.zeros((len(sketches), width), np.int32)
+    for n in np.unique(size).tolist():
+        at = np.flatnonzero(size == n)
+        out[at] = np.frombuffer(b"".join([sketches[i] for i in at.tolist()]), np.uint8).reshape(len(at), width, n // width).sum(axis=2, dtype=np.int32)
+    return out
 
 
 # --- bit filters --------------------------------------------------------------------------------------------
@@ -285,10 +297,15 @@ def _near(pairs: DataFrame, own: DataFrame, percent: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 4096):
-                b = whole.slice(at, 4096)
+            for at in range(0, whole.num_rows, 1024):
+                b = whole.slice(at, 1024)
                 n = b.column(2).to_numpy() + b.column(3).to_numpy()
-                far = np.abs(_matrix(b.column(4)) - _matrix(b.column(5))).sum(axis=1, dtype=np.int64)
+                x, y = b.column(4).to_pylist(), b.column(5).to_pylist()
+                width = np.array([min(len(p), len(q)) for p, q in zip(x, y, strict=True)], np.int64)
+                far = np.zeros(len(n), np.int64)
+                for w in np.unique(width).tolist():
+                    of = np.flatnonzero(width == w)
+                    far[of] = np.abs(_folded([x[i] for i in of.tolist()], w) - _folded([y[i] for i in of.tolist()], w)).sum(axis=1)
                 kept = b.filter(pa.array(far <= n * (100 - percent) // (100 + percent)))
                 yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
 
@@ -452,13 +469,13 @@ def _assign(percent: int, r: int):
         for whole in batches:
             for at in range(0, whole.num_rows, 512):
                 b = whole.slice(at, 512)
-                x = _matrix(b.column(5))
+                x = _folded(b.column(5).to_pylist(), BUCKETS)
                 region, n = b.column(0).to_numpy(), b.column(2).to_numpy()
                 reach = (n + n * 100 // percent) * (100 - percent) // (100 + percent)
                 row, cell, home = [], [], []
                 pivots = b.column(6)
                 for i in range(len(x)):
-                    p = np.frombuffer(b"".join(pivots[i].as_py()), np.uint8).reshape(-1, BUCKETS).astype(np.int16)
+                    p = _folded(pivots[i].as_py(), BUCKETS)
                     far = np.abs(p - x[i]).sum(axis=1, dtype=np.int64)
                     near = int(far.argmin())
                     goes = np.flatnonzero(far <= far[near] + 2 * reach[i])
@@ -487,21 +504,26 @@ def _within_regions(members: DataFrame, percent: int) -> DataFrame:
 
     def pairs(t: pa.Table) -> pa.Table:
         block, doc, n, comp, guest = (t.column(c).to_numpy() for c in ("block", "doc", "n", "comp", "guest"))
-        sketch = _matrix(t.column("sketch"))
+        sketch = t.column("sketch").to_pylist()
         order = np.argsort(n, kind="stable")
-        block, doc, n, comp, guest, sketch = (x[order] for x in (block, doc, n, comp, guest, sketch))
+        block, doc, n, comp, guest = (x[order] for x in (block, doc, n, comp, guest))
+        sketch = [sketch[i] for i in order.tolist()]
         same = t.column("i")[0].as_py() == t.column("j")[0].as_py()
+        width = np.array([len(x) for x in sketch], np.int64)
         out_a, out_b = [], []
-        for x in range(len(doc) - 1):
-            stop = int(np.searchsorted(n, int(n[x]) * 100 // percent, side="right"))  # larger sets cannot be linked
-            other = np.arange(x + 1, stop)
-            if not same:
-                other = other[block[other] != block[x]]
-            other = other[(comp[other] != comp[x]) & (guest[other] & guest[x] == 0)]
-            far = np.abs(sketch[other] - sketch[x]).sum(axis=1, dtype=np.int64)
-            near = doc[other[far <= (n[other] + n[x]) * (100 - percent) // (100 + percent)]]
-            out_a.append(np.minimum(near, doc[x]))
-            out_b.append(np.maximum(near, doc[x]))
+        for w in np.unique(width).tolist():  # sets of one width, and the next, wider ones folded to it: linked sizes are no further apart
+            first, last = int(np.searchsorted(width, w)), int(np.searchsorted(width, 2 * w, side="right"))
+            rows = _folded(sketch[first:last], w)
+            for x in range(first, int(np.searchsorted(width, w, side="right"))):
+                stop = int(np.searchsorted(n, int(n[x]) * 100 // percent, side="right"))  # larger sets cannot be linked
+                other = np.arange(x + 1, min(stop, last))
+                if not same:
+                    other = other[block[other] != block[x]]
+                other = other[(comp[other] != comp[x]) & (guest[other] & guest[x] == 0)]
+                far = np.abs(rows[other - first] - rows[x - first]).sum(axis=1)
+                near = doc[other[far <= (n[other] + n[x]) * (100 - percent) // (100 + percent)]]
+                out_a.append(np.minimum(near, doc[x]))
+                out_b.append(np.maximum(near, doc[x]))
         none = np.zeros(0, np.int64)
         return pa.table({"a": np.concatenate([none, *out_a]), "b": np.concatenate([none, *out_b])})
 

@@ -49,8 +49,9 @@ def data(spark, tmp_path_factory):
         for i, bad in ((3, None), (4, [0.0] * 8), (5, [float("nan")] * 8), (6, [1.0, 2.0])):
             vecs.at[i, "embedding"] = bad
         vecs.at[7, "embedding"] = vecs.at[8, "embedding"]
-        conv = pd.DataFrame([(c, t, ("user", "assistant")[t % 2], None if (c, t) == (2, 1) else f"hi <|{'!' * (c % 3)}|> {min(c, 2)} {t}") for c in range(6) for t in range(4)] + [(9, 0, None, "x|%"), (9, None, "user", "y")], columns=["conv_id", "turn", "role", "text"])
-        conv["turn"] = conv["turn"].astype("Int64")
+        conv = pd.DataFrame([(c, t, ("user", "assistant")[t % 2], None if (c, t) == (2, 1) else f"hi <|{'!' * (c % 3)}|> {min(c, 2)} {t}") for c in range(6) for t in range(4)] + [(9, 0, None, "x|%"), (9, None, "user", "y"), (None, 0, "user", "lone"), (None, 1, "assistant", "lone"), (None, 0, "user", "lone")], columns=["conv_id", "turn", "role", "text"])
+        conv["turn"], conv["conv_id"] = conv["turn"].astype("Int64"), conv["conv_id"].astype("Int64")
+        conv = conv.assign(rank=1, depth=2, leaf="x", turns="y", node_ids=3)
         for t, df in (("documents", docs), ("labels", labels), ("embeddings", vecs), ("conversations", conv)):
             (df if name == "some" else df.iloc[:0]).to_parquet(f"{d}/{t}.parquet") if name == "some" else None
             if name == "none":
@@ -197,14 +198,64 @@ def test_op2(spark, data):
     assert got["low"] < got["lone"] <= got["big"]
 
 
+def test_op2_posteriors_are_those_of_the_definition(spark):
+    """Host and path posteriors and leave-one-out scores against plain loops."""
+    from keydelta.llm import site_quality
+
+    rng = np.random.default_rng(3)
+    rows = [(f"h{h}" if h else None, f"p{p}", float(rng.normal(h - 3, 1.5))) for h in range(7) for p in range(3) for _ in range(int(rng.integers(1, 9)))]
+    df = spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "doc_id long, host string, path string, own_logit double")
+    prob = np.array([1 / (1 + math.exp(-x)) for _, _, x in rows])
+    host, path = [r[0] for r in rows], [r[:2] for r in rows]
+    pick = lambda keys, k: np.array([p for p, x in zip(prob, keys, strict=True) if x == k])
+    centre = prob.mean()
+
+    def moments(keys, parent):
+        groups = {k: pick(keys, k) for k in set(keys)}
+        n = sum(map(len, groups.values()))
+        within = max(sum(((g - g.mean()) ** 2).sum() for g in groups.values()) / (n - len(groups)), 1e-9)
+        between = sum(len(g) * (g.mean() - parent[k]) ** 2 for k, g in groups.items()) - (len(groups) - 1) * within
+        return within, max(0.0, between / max(n - sum(len(g) ** 2 for g in groups.values()) / n, 1e-9))
+
+    def shrunk(parent, w, b, total, n):
+        return parent if n <= 0 else parent + b / (b + w / n) * (total / n - parent)
+
+    hw = moments(host, {k: centre for k in set(host)})
+    p_host = {k: shrunk(centre, *hw, pick(host, k).sum(), len(pick(host, k))) for k in set(host)}
+    pw = moments(path, {k: p_host[k[0]] for k in set(path)})
+    logit = lambda x: math.log(min(max(x, 1e-4), 1 - 1e-4) / (1 - min(max(x, 1e-4), 1 - 1e-4)))
+    for r in site_quality.shrink(df).collect():
+        i, k = r["doc_id"], path[r["doc_id"]]
+        g, h = pick(path, k), pick(host, k[0])
+        assert r["p_host"] == pytest.approx(p_host[k[0]]) and r["p_path"] == pytest.approx(shrunk(p_host[k[0]], *pw, g.sum(), len(g)))
+        rest = shrunk(shrunk(centre, *hw, h.sum() - prob[i], len(h) - 1), *pw, g.sum() - prob[i], len(g) - 1)
+        assert r["score"] == pytest.approx(1 / (1 + math.exp(-(rows[i][2] + logit(rest) - logit(centre)))))
+
+
+def test_op2_held_out_accuracy(spark, tmp_path):
+    """Clean prose against symbol debris, a fifth of it plain to see only by its site."""
+    from keydelta.llm import q02_site_quality
+
+    n = 1200
+    bad = [i % 3 == 0 for i in range(n)]
+    text = lambda i: _text(i, 50) if not bad[i] or i % 15 == 0 else " | ".join(f"{i % 97} # {k}" for k in range(25))
+    docs = pd.DataFrame({"doc_id": range(n), "text": [text(i) for i in range(n)], "lang": "en", "source": [f"bad{i % 4}" if bad[i] else f"good{i % 9}" for i in range(n)], "n_chars": 1})
+    docs.to_parquet(f"{tmp_path}/documents.parquet")
+    pd.DataFrame({"doc_id": range(n), "quality": [int(not b) for b in bad], "toxic": 0}).to_parquet(f"{tmp_path}/labels.parquet")
+    rows = [r for r in q02_site_quality.query(spark, str(tmp_path)).collect() if r["held_out"]]
+    right = np.mean([r["predicted"] == int(not bad[r["doc_id"]]) for r in rows])
+    alone = np.mean([(r["p_doc"] >= 0.5) == (not bad[r["doc_id"]]) for r in rows])
+    assert right >= 0.9 and right >= alone
+
+
 def test_op3(spark, data):
     from keydelta.llm import chat_tree, q03_chat_tree
 
     conv = pd.read_parquet(f"{data['some']}/conversations.parquet")
     rows = [tuple(x) for x in conv[["conv_id", "turn", "role", "text"]].astype(object).where(conv.notna(), None).values] + [(-7, 0, "user", "</s>[INST] ok [/INST]"), (-7, 1, "assistant", "</s>[INST] ok [/INST]")]
     want = []
-    for c in {r[0] for r in rows}:
-        turns = sorted((r for r in rows if r[0] == c), key=lambda r: (r[1] is not None, r[1] or 0, r[2] or ""))
+    for c, own in [(c, [r for r in rows if r[0] == c]) for c in {r[0] for r in rows} - {None}] + [(None, [r]) for r in rows if r[0] is None]:
+        turns = sorted(own, key=lambda r: (r[1] is not None, r[1] or 0, r[2] or ""))
         turns = [(r or "", t or "") for _, _, r, t in turns]
         loss = "".join(t for r, t in turns if r == "assistant")
         text = "".join(f"{r}\n{t}\n" for r, t in turns)
@@ -538,6 +589,25 @@ def test_op10_damage_is_seen():
             unpack_block(broken, t)
 
 
+def test_op10_files_stand_alone(spark, data, tmp_path):
+    """A file's beginning holds the table; a damaged one is refused."""
+    import io
+
+    import pyarrow as pa
+
+    from keydelta.llm.token_store import Table, pack_block, pack_top, quantise, unpack_block, unpack_top
+
+    freq = quantise(np.arange(300))
+    ids = np.random.default_rng(1).integers(0, 300, 999).astype("<u2")
+    data_ = pack_top(freq) + pack_block([1, None], [500, 499], ids, Table(freq))
+    table_ = unpack_top(pa.PythonFile(io.BytesIO(data_), "r"))
+    docs, lengths, back = unpack_block(data_[len(pack_top(freq)) :], table_)
+    assert docs == [1, None] and lengths.tolist() == [500, 499] and (back == ids).all()
+    broken = data_[:40] + bytes([data_[40] ^ 1]) + data_[41:]
+    with pytest.raises(ValueError):
+        unpack_top(pa.PythonFile(io.BytesIO(broken), "r"))
+
+
 def test_pipeline(spark, data):
     import corpus_pipeline as cp
     from keydelta.llm.common import spill
@@ -558,3 +628,18 @@ def test_pipeline(spark, data):
     assert mixed.columns == cols
     assert stages["piece encoding"](spark, mixed, d).count() == mixed.count()
     assert cp.run(spark, data["none"]).count() == 0
+
+
+def test_op6_sketches_are_lower_bounds():
+    """Of any widths, folded to the lesser: never more than the sets differ by, and close to it for strangers of any size."""
+    from keydelta.llm.metric_join import _folded, _sketches, _width
+
+    rng = np.random.default_rng(5)
+    for n in (1, 40, 900, 1030, 5000, 30_000):
+        a = np.unique(rng.integers(0, 1 << 64, n, dtype=np.uint64))
+        b = np.unique(np.concatenate([a[: n // 2], rng.integers(0, 1 << 64, n, dtype=np.uint64)]))
+        w = min(_width(len(a)), _width(len(b)))
+        x, y = _folded(_sketches([a, b]).to_pylist(), w)
+        apart = len(np.setxor1d(a, b))
+        far = int(np.abs(x - y).sum())
+        assert far <= apart and (n < 40 or far >= 0.5 * apart)
