@@ -18,6 +18,6 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keydelta import _tokenizer_assets
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
-    manifest, freq, uri = token_store.store(table(spark, sf_dir, "documents"), path, VOCABULARY, END_ID)
+    manifest, uri = token_store.store(table(spark, sf_dir, "documents"), path, VOCABULARY, END_ID)
     told = lambda doc, start, ids: (doc, start, len(ids), zlib.crc32(ids.astype("<u4").tobytes()))
-    return token_store.read(manifest, freq, uri, told, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return token_store.read(manifest, uri, told, "doc_id long, start long, n_tokens long, ids_crc32 long")

@@ -8,14 +8,17 @@ states and its place in the word stream are kept as a checkpoint, so the
 segments of one block can be decoded in parallel; a CRC of each segment's ids
 and one of the whole payload guard against damage.
 
-A file is a magic string, then blocks. Each block's header lists its documents
-and their lengths, so a block can be read alone from its place. Files are
-written in ascending doc_id order under a name of the attempt that wrote them;
-the manifest, a Spark table committed by Spark, names the files that count, so a
-retried or speculative task leaves no double rows.
+A file is a magic string, the frequency table with its checksum, then blocks, so
+a file can be read with nothing else at hand. Each block's header lists its
+documents and their lengths, so a block can be read alone from its place. Files
+are written in ascending doc_id order under a name of the attempt that wrote
+them; the manifest, a Spark table committed by Spark, names the files that count,
+so a retried or speculative task leaves no double rows.
 
 Null text is the empty text (its ids: the end id only). Repeated rows are
-separate documents, in the order of (doc_id, ids). Null doc_id sorts first.
+separate documents, in the order of (doc_id, crc32 of the ids, ids), so that rows
+of one id are dealt to several tasks too. Null doc_id sorts first. An empty table
+writes no file and reads back as no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -31,7 +34,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import pyarrow.fs as pafs
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import shared_dir, spill
@@ -42,7 +45,8 @@ LOW = np.uint64(1 << 31)  # lane states stay in [2**31, 2**63)
 MAX_LANES = 2048
 SEGMENT = 64  # steps between checkpoints
 BLOCK_IDS = 1 << 19  # a block closes after the document that reaches this many ids
-MAGIC = b"KDRANS01"
+MAGIC = b"KDRANS02"
+TOP = struct.Struct("<8sIII")  # magic, symbols, bytes of the packed table, its crc
 HEADER = struct.Struct("<IIIIII")  # documents, ids, lanes, words, segments, payload crc
 
 
@@ -72,6 +76,26 @@ class Table:
         self.symbol = np.repeat(np.arange(len(freq), dtype=np.uint32), self.freq.astype(np.int64))
 
 
+def pack_top(freq: np.ndarray) -> bytes:
+    """A file's beginning: the frequency table that all its blocks are coded by."""
+    body = zlib.compress(freq.astype("<u4").tobytes(), 6)
+    return TOP.pack(MAGIC, len(freq), len(body), zlib.crc32(body)) + body
+
+
+def top_of(file) -> bytes:
+    """The fixed part of an open file's beginning, which has the checksum of the table."""
+    return file.read_at(TOP.size, 0)
+
+
+def unpack_top(file) -> Table:
+    """The table of an open file."""
+    magic, symbols, size, crc = TOP.unpack(top_of(file))
+    body = file.read_at(size, TOP.size)
+    if magic != MAGIC or zlib.crc32(body) != crc:
+        raise ValueError("not a token file, or its table is damaged")
+    return Table(np.frombuffer(zlib.decompress(body), "<u4", symbols).astype(np.uint64))
+
+
 # --- one block ----------------------------------------------------------------------------------------------
 
 
@@ -316,8 +340,8 @@ def write(tokens: DataFrame, freq: np.ndarray, uri: str) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, root = pafs.FileSystem.from_uri(uri)
-        table = Table(shared.value)
-        rows, out, name, at = [], None, f"{root}/{uuid.uuid4().hex}.rans", len(MAGIC)
+        table, top = Table(shared.value), pack_top(shared.value)
+        rows, out, name, at = [], None, f"{root}/{uuid.uuid4().hex}.rans", len(top)
         part: int | None = None
         docs, lengths, held, n = [], [], [], 0
 
@@ -326,7 +350,7 @@ def write(tokens: DataFrame, freq: np.ndarray, uri: str) -> DataFrame:
             if out is None:
                 fs.create_dir(root, recursive=True)
                 out = fs.open_output_stream(name)
-                out.write(MAGIC)
+                out.write(top)
             block = pack_block(docs, lengths, np.frombuffer(b"".join(held), "<u2"), table)
             out.write(block)
             rows.append((name, at, len(block), part, len(rows), len(docs), n))
@@ -352,14 +376,13 @@ def write(tokens: DataFrame, freq: np.ndarray, uri: str) -> DataFrame:
             [pa.array([r[i] for r in rows], pa.string() if not i else pa.int64()) for i in range(7)], names=names
         )
 
-    ordered = tokens.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "ids")
+    order = (F.col("doc_id"), F.crc32("ids"))
+    ordered = tokens.repartitionByRange(*order).sortWithinPartitions(*order, "ids")
     placed = ordered.select("doc_id", "ids", F.spark_partition_id().cast("long").alias("part"))
     manifest = spill(placed.mapInArrow(tidy(run), "file string, at long, size long, part long, block long, documents long, tokens long"))
     sums = manifest.groupBy("part").agg(F.sum("tokens").alias("tokens"))
-    before = sums.alias("a").join(F.broadcast(sums.alias("b")), F.col("b.part") < F.col("a.part"), "left")
-    before = before.groupBy(F.col("a.part").alias("part")).agg(F.coalesce(F.sum("b.tokens"), F.lit(0)).alias("base"))
-    from pyspark.sql import Window
-
+    earlier = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # one row per task that wrote
+    before = sums.select("part", F.coalesce(F.sum("tokens").over(earlier), F.lit(0)).alias("base"))
     own = Window.partitionBy("part").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     return manifest.join(before, "part").select(
         "file", "at", "size", "part", "block", "documents", "tokens",
@@ -367,22 +390,22 @@ def write(tokens: DataFrame, freq: np.ndarray, uri: str) -> DataFrame:
     )
 
 
-def read(manifest: DataFrame, freq: np.ndarray, uri: str, per_document, schema: str) -> DataFrame:
-    """Decode every block of the manifest; per_document(doc_id, start, ids) gives a tuple per document."""
+def read(manifest: DataFrame, uri: str, per_document, schema: str) -> DataFrame:
+    """Decode every block of the manifest, each by its file's own table; per_document(doc_id, start, ids) gives a tuple per document."""
     from pyspark.sql import types as T
     from pyspark.sql.pandas.types import to_arrow_schema
 
     spark = manifest.sparkSession
-    shared = spark.sparkContext.broadcast(freq)
     arrow = to_arrow_schema(T._parse_datatype_string(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, _ = pafs.FileSystem.from_uri(uri)
-        table = None
+        table, top = None, b""
         for batch in batches:
             for file, at, size, start in zip(*[c.to_pylist() for c in batch.columns], strict=True):
-                table = table or Table(shared.value)
                 with fs.open_input_file(file) as f:
+                    if (here := top_of(f)) != top:  # equal beginnings, with their checksum: equal tables
+                        table, top = unpack_top(f), here
                     docs, lengths, ids = unpack_block(f.read_at(size, at), table)
                 ends = np.cumsum(lengths, dtype=np.int64)
                 rows = [per_document(d, start + int(e - n), ids[e - n : e]) for d, n, e in zip(docs, lengths.astype(np.int64), ends, strict=True)]
@@ -393,10 +416,10 @@ def read(manifest: DataFrame, freq: np.ndarray, uri: str, per_document, schema:
     return blocks.mapInArrow(tidy(run), schema)
 
 
-def store(docs: DataFrame, tokenizer: str, vocabulary: int, end_id: int, uri: str | None = None) -> tuple[DataFrame, np.ndarray, str]:
-    """Tokenise, count, and write all documents; returns manifest, frequencies and the folder."""
+def store(docs: DataFrame, tokenizer: str, vocabulary: int, end_id: int, uri: str | None = None) -> tuple[DataFrame, str]:
+    """Tokenise, count, and write all documents; returns the manifest and the folder."""
     spark: SparkSession = docs.sparkSession
     uri = uri or shared_dir(spark)
     tokens = spill(tokenise(docs, tokenizer, end_id))
     freq = quantise(count_ids(tokens, vocabulary))
-    return write(tokens, freq, uri), freq, uri
+    return write(tokens, freq, uri), uri
