@@ -22,7 +22,9 @@ already hold such marks get one more, so removing one restores the text.
 
 Defined cases: null text is empty, null role is the empty role; turns are
 ordered by turn (nulls first), then role, then text, and repeated turns count as
-turns; a null conv_id is one conversation. An empty table gives empty frames.
+turns; a row without conv_id belongs to no other row and is a conversation of one
+turn. An empty table gives empty frames; other columns are ignored. Characters
+stand for tokens: whoever tokenises maps the intervals.
 """
 
 from __future__ import annotations
@@ -102,19 +104,15 @@ def _chains(pdf_iter: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 
 def build(conversations: DataFrame) -> ChatTree:
-    turns = conversations.groupBy("conv_id").agg(
-        F.array_sort(F.collect_list(F.struct(F.col("turn").cast("long").alias("turn"), "role", "text"))).alias("turns")
-    )
+    one = F.struct(F.col("turn").cast("long").alias("turn"), "role", "text")
+    lone = conversations.where(F.col("conv_id").isNull()).select("conv_id", F.array(one).alias("turns"))
+    turns = conversations.where(F.col("conv_id").isNotNull()).groupBy("conv_id").agg(F.array_sort(F.collect_list(one)).alias("turns")).unionByName(lone)
     turns = turns.select("conv_id", F.transform("turns", lambda t: F.struct(t["role"].alias("role"), t["text"].alias("text"))).alias("turns"))
     chained = spill(turns.mapInPandas(_chains, "conv_id long, leaf binary, sort_key binary, node_ids array<binary>, turns array<struct<role:string,text:string>>"))
     members = chained.select("conv_id", "leaf")
-    # one conversation of each path: its least id (null conv_id least) stands for all copies
-    firsts = chained.groupBy("leaf").agg(F.min(F.coalesce("conv_id", F.lit(-(1 << 63)))).alias("first_id"))
-    distinct = (
-        chained.join(firsts.withColumnRenamed("leaf", "l"), (F.col("leaf") == F.col("l")) & (F.coalesce("conv_id", F.lit(-(1 << 63))) == F.col("first_id")))
-        .select("leaf", "sort_key", "node_ids", "turns")
-        .repartitionByRange("sort_key").sortWithinPartitions("sort_key")
-    )
+    # one conversation of each path stands for all copies: the first of a partial aggregate, so copies are never gathered
+    distinct = chained.groupBy("leaf", "sort_key").agg(F.first(F.struct("node_ids", "turns")).alias("it")).select("leaf", "sort_key", "it.node_ids", "it.turns")
+    distinct = distinct.repartitionByRange("sort_key").sortWithinPartitions("sort_key")
     ranked = spill(distinct.select("leaf", F.monotonically_increasing_id().alias("rank"), "node_ids", "turns"))
     steps = ranked.select("rank", F.posexplode("node_ids").alias("depth", "node_id"))
     owned = steps.groupBy("node_id").agg(F.min("rank").alias("rank")).groupBy("rank").agg(F.count("*").cast("int").alias("n_own"))
@@ -143,9 +141,12 @@ def build(conversations: DataFrame) -> ChatTree:
         F.array_sort(F.collect_list(F.struct("depth", "emit_start", "emit_end"))).alias("steps")
     )
     paths = spill(ranked.drop("turns").join(along, "rank"))
-    nodes = placed.join(paths.select("rank", "steps"), "rank").select(
+    # a node's ancestors are the shared ones, merged once per path, and the run of the path's own nodes above it
+    shared = paths.join(owned, "rank").withColumn("n_shared", F.size("node_ids") - F.col("n_own"))
+    shared = shared.select("rank", "n_shared", _merged(F.slice("steps", F.lit(1), F.col("n_shared"))).alias("above"), F.get("steps", F.col("n_shared"))["emit_start"].alias("run_start"))
+    nodes = placed.join(shared, "rank").select(
         "node_id", "parent_id", "depth", "emit_start", "emit_end", "role", "formatted",
-        _merged(F.slice("steps", F.lit(1), F.col("depth"))).alias("ancestors"),
+        F.when(F.col("depth") == F.col("n_shared"), F.col("above")).otherwise(_with_run(F.col("above"), F.col("run_start"), F.col("emit_start"))).alias("ancestors"),
     )
     pos = F.aggregate("ancestors", F.lit(0).cast("long"), lambda acc, x: acc + x["end"] - x["start"])
     learned = F.col("role") == LEARNED_ROLE
@@ -171,6 +172,14 @@ def _merged(steps):
     return F.aggregate(steps, empty, push)
 
 
+def _with_run(above, start, end):
+    """Merged intervals followed by one more, joined with the last if they touch."""
+    last = F.get(above, F.size(above) - 1)
+    one = lambda a: F.array(F.struct(a.cast("long").alias("start"), end.cast("long").alias("end")))
+    joined = F.concat(F.slice(above, F.lit(1), F.size(above) - 1), one(last["start"]))
+    return F.when((F.size(above) > 0) & (last["end"] == start), joined).otherwise(F.concat(above, one(start)))
+
+
 def read_back(tree: ChatTree) -> DataFrame:
     """leaf, parts: the emitted pieces along every path, gathered by stream intervals alone, in position order."""
     wanted = tree.paths.select("rank", "leaf", F.posexplode("steps").alias("depth", "at")).select("leaf", "depth", F.col("at.emit_start").alias("emit_start"), F.col("at.emit_end").alias("emit_end"))
