@@ -11,12 +11,14 @@ everything, and the mean of a path towards its host's posterior, by
 where both variances are estimated from grouped sums over all documents (method
 of moments), so a site of few documents keeps close to its parent and a large
 one speaks for itself. A document's final log-odds are its own plus those of its
-path's posterior relative to the global mean.
+path's posterior relative to the global mean, where the posterior leaves the
+document itself out at both levels, so that its evidence counts once.
 
 Every statistic is a grouped sum, so hosts of any size cost only partial sums;
 the sample bound (``sample``) is the only bound. Null or empty text is measured
 as an empty text; null hosts and paths are groups of their own; repeated rows
-count repeatedly. Without labels of both kinds the evidence is 0.5 everywhere.
+count repeatedly; an empty table gives no rows. Without labels of both kinds the
+evidence is 0.5 everywhere.
 """
 
 from __future__ import annotations
@@ -151,15 +153,20 @@ def shrink(own: DataFrame, host: str = "host", path: str = "path") -> DataFrame:
     total = by_host.agg(F.sum("n").alias("n"), F.sum("s").alias("s")).first()
     centre = float(total["s"]) / float(total["n"]) if total["n"] else 0.5
     within, between = moments(by_host, F.lit(centre))
-    pull = lambda w, b: F.lit(b) / (F.lit(b) + F.lit(w) / F.col("n"))
-    hosts = by_host.select(F.col(host).alias("h"), (F.lit(centre) + pull(within, between) * (F.col("s") / F.col("n") - centre)).alias("p_host"))
+    pull = lambda w, b, n: F.when(n > 0, F.lit(b) / (F.lit(b) + F.lit(w) / n)).otherwise(0.0)
+    mean = lambda total_, n: F.when(n > 0, total_ / n).otherwise(0.0)
+    shrunk = lambda parent, w, b, total_, n: parent + pull(w, b, n) * (mean(total_, n) - parent)
+    at_host = (within, between)
+    hosts = by_host.select(F.col(host).alias("h"), F.col("n").alias("hn"), F.col("s").alias("hs"), shrunk(F.lit(centre), *at_host, F.col("s"), F.col("n")).alias("p_host"))
     paths = by_path.join(hosts, F.col(host).eqNullSafe(F.col("h"))).drop("h")
-    within, between = moments(paths, F.col("p_host"))
+    at_path = moments(paths, F.col("p_host"))
     paths = paths.select(
-        F.col(host).alias("h"), F.col(path).alias("p"), "p_host",
-        (F.col("p_host") + pull(within, between) * (F.col("s") / F.col("n") - F.col("p_host"))).alias("p_path"),
+        F.col(host).alias("h"), F.col(path).alias("p"), "p_host", shrunk(F.col("p_host"), *at_path, F.col("s"), F.col("n")).alias("p_path"),
+        "hn", "hs", F.col("n").alias("pn"), F.col("s").alias("ps"),
     )
     safe = lambda x: F.least(F.greatest(x, F.lit(1e-4)), F.lit(1 - 1e-4))
     logit = lambda x: F.log(safe(x) / (1 - safe(x)))
     joined = rows.join(paths, F.col(host).eqNullSafe(F.col("h")) & F.col(path).eqNullSafe(F.col("p"))).drop("h", "p")
-    return joined.withColumn("score", 1 / (1 + F.exp(-(F.col("own_logit") + logit(F.col("p_path")) - logit(F.lit(centre))))))
+    others = shrunk(F.lit(centre), *at_host, F.col("hs") - F.col("p_doc"), F.col("hn") - 1)
+    others = shrunk(others, *at_path, F.col("ps") - F.col("p_doc"), F.col("pn") - 1)
+    return joined.withColumn("score", 1 / (1 + F.exp(-(F.col("own_logit") + logit(others) - logit(F.lit(centre)))))).drop("hn", "hs", "pn", "ps")
