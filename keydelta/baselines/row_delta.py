@@ -2,7 +2,9 @@
 
 Every node's change is a pair of full-row frames: rows as they were (minus) and
 as they are (plus). Joins meet both with the other side's stored rows, which is
-the cost that key-addressed deltas avoid. No caches; grouping adds signed sums.
+the cost that key-addressed deltas avoid. No caches; grouping adds signed sums to
+the touched groups of the stored view, or, below the top, of the grouping's input
+restricted to those groups. Nothing is recomputed as a whole.
 """
 
 from __future__ import annotations
@@ -16,13 +18,15 @@ from keydelta.baselines.recompute import recompute
 from keydelta.capture.overlay import roll_forward
 from keydelta.delta.model import POST, PRE
 from keydelta.operators.aggregate import LINEAR
-from keydelta.plans.compile import aggregate
-from keydelta.plans.nodes import AntiJoin, GroupAgg, Join, Node, Project, Scan, Select, SemiJoin, UnionAll, Window
+from keydelta.plans.compile import Compiler, aggregate
+from keydelta.plans.nodes import AntiJoin, GroupAgg, Join, Lateral, Node, Project, Scan, Select, SemiJoin, UnionAll, Window
 
 
 class RowDelta:
-    def __init__(self, plan: Node, bases: Mapping[str, DataFrame], nets: Mapping[str, DataFrame], keys: Mapping[str, list[str]]):
-        self.plan, self.bases, self.nets = plan, bases, nets
+    """One batch. view: the stored view before it, from which touched groups are read; without it they are computed."""
+
+    def __init__(self, plan: Node, bases: Mapping[str, DataFrame], nets: Mapping[str, DataFrame], keys: Mapping[str, list[str]], view: DataFrame | None = None):
+        self.plan, self.bases, self.nets, self.view = plan, bases, nets, view
         self.posts = dict(bases) | {t: roll_forward(bases[t], n, keys[t]) for t, n in nets.items()}
 
     def before(self, node: Node) -> DataFrame:
@@ -50,6 +54,9 @@ class RowDelta:
                 cols = [F.expr(e).alias(n) for n, e in node.items.items()]
                 m, p = self.change(node.child)
                 return m.select(*cols), p.select(*cols)
+            case Lateral():
+                m, p = self.change(node.child)
+                return self._on(node, m), self._on(node, p)
             case Join():
                 (ml, pl), (mr, pr) = self.change(node.left), self.change(node.right)
                 meet = lambda a, b: a.crossJoin(b) if node.condition is None else a.join(b, F.expr(node.condition))
@@ -67,7 +74,7 @@ class RowDelta:
             case Window():
                 m, p = self.change(node.child)
                 groups = m.select(*node.by).unionByName(p.select(*node.by)).distinct()
-                return self._of(self.before(node), groups, node.by), self._of(self.after(node), groups, node.by)
+                return self._touched(node, groups, "before"), self._touched(node, groups, "after")
         raise TypeError(f"no row-delta rule for {type(node).__name__}")
 
     @staticmethod
@@ -95,29 +102,48 @@ class RowDelta:
         plus = pl.join(y1, theta, how).unionByName(self.after(node.left).join(touched, theta, "left_semi").join(y1, theta, how))
         return minus.dropDuplicates(node.ids), plus.dropDuplicates(node.ids)
 
+    def _touched(self, node: GroupAgg | Window, groups: DataFrame, when: str) -> DataFrame:
+        """Rows of the groups (or partitions) named, from the stored view or from the input's rows in those groups."""
+        if when == "before" and node is self.plan and self.view is not None:
+            return self._of(self.view, groups, node.by)
+        return self._on(node, self._of((self.before if when == "before" else self.after)(node.child), groups, node.by))
+
+    @staticmethod
+    def _on(node: Node, rows: DataFrame) -> DataFrame:
+        """The node over given rows in the place of its child."""
+        over = Compiler(lambda leaf: rows)
+        over.done[id(node.child)] = (rows, node.child)
+        return over(node)
+
     def _group(self, node: GroupAgg) -> tuple[DataFrame, DataFrame]:
         m, p = self.change(node.child)
-        if not node.by:
-            return self.before(node), self.after(node)
-        groups = m.select(*node.by).unionByName(p.select(*node.by)).distinct()
-        old = self._of(self.before(node), groups, node.by)
         every = node.aggs + node.hidden
-        if any(a.fn not in LINEAR for a in every):
-            return old, self._of(self.after(node), groups, node.by)
+        linear = all(a.fn in LINEAR for a in every)
+        if node.by:
+            groups = m.select(*node.by).unionByName(p.select(*node.by)).distinct()
+            old = self._touched(node, groups, "before")
+            if not linear:
+                return old, self._touched(node, groups, "after")
+        else:
+            old = self.view if node is self.plan and self.view is not None else self.before(node)
+            if not linear:
+                return old, self.after(node)
         add = lambda df, sign: df.groupBy(*node.by).agg(*[aggregate(a) for a in every]).select(
             *node.by, *[(F.col(a.name) * sign).alias(a.name) for a in every]
         )
         parts = add(m, -1).unionByName(add(p, 1)).unionByName(old.select(*node.by, *[a.name for a in every]))
-        new = parts.groupBy(*node.by).agg(*[F.sum(a.name).alias(a.name) for a in every]).where("__rows > 0")
+        new = parts.groupBy(*node.by).agg(*[F.sum(a.name).alias(a.name) for a in every])
+        if node.by:
+            new = new.where(F.col(node.rows) > 0)
         for a in node.aggs:
             if a.fn == "sum":
                 new = new.withColumn(a.name, F.when(F.col(f"__n_{a.name}") > 0, F.col(a.name)))
         return old, new.select(*old.columns)
 
-    def maintained(self, view: DataFrame) -> DataFrame:
-        """The stored view after deleting and inserting single rows by the full key."""
+    def maintained(self, view: DataFrame, change: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+        """The stored view after deleting and inserting single rows by the full key. change: the view's, if known already."""
         ids = self.plan.ids
-        minus, plus = self.change(self.plan)
+        minus, plus = change or self.change(self.plan)
         if not ids:
             return plus
         touched = minus.select(*ids).unionByName(plus.select(*ids)).distinct().select(*[F.col(c).alias(f"k__{c}") for c in ids])

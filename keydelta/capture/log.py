@@ -7,12 +7,15 @@ op, and pre__x / post__x for every attribute.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from keydelta.delta.model import POST, PRE
+from keydelta.sources.store import Folder
 
 
 def net_changes(log: DataFrame, key: Sequence[str], attrs: Sequence[str]) -> DataFrame:
@@ -52,14 +55,51 @@ def diff_snapshots(old: DataFrame, new: DataFrame, key: Sequence[str]) -> DataFr
     return rows.select(*[F.coalesce(f"a__{c}", f"b__{c}").alias(c) for c in key], "op", *[PRE + c for c in attrs], *[POST + c for c in attrs])
 
 
+def entries(net: DataFrame, key: Sequence[str]) -> DataFrame:
+    """Net changes as log rows: seq, op, key columns, pre and post structs of the attributes."""
+    attrs = [c.removeprefix(PRE) for c in net.columns if c.startswith(PRE)]
+    side = lambda prefix, absent: F.when(F.col("op") != absent, F.struct(*[F.col(prefix + c).alias(c) for c in attrs], F.lit(0).alias("__")))
+    return net.select(F.lit(0).cast("long").alias("seq"), "op", *key, side(PRE, "I").alias("pre"), side(POST, "D").alias("post"))
+
+
 class ModificationLog:
-    """Append-only log of one table, as parquet; ``seq`` orders entries."""
+    """Append-only log of one table below a path. An append writes its rows and then a mark of the next number, created
+    only if it does not exist, which makes the rows visible; ``seq`` orders rows by append, then by the given order."""
+
+    def __init__(self, spark: SparkSession, path: str, schema: StructType, key: Sequence[str]):
+        self.spark, self.path, self.schema, self.key = spark, path, schema, list(key)
+        self.marks = Folder(spark, f"{path}/marks")
+
+    def append(self, changes: DataFrame, tag: str = "") -> int:
+        """changes: op (I, U, D), pre and post (structs of the table's columns; null where there is none), optionally seq.
+
+        tag: a name of these changes; an append of the same name is made once.
+        """
+        for n in self.marks.names() if tag else []:
+            if n.endswith(f".{tag}"):
+                return int(n[:12])
+        number = self.last() + 1
+        order = F.col("seq").cast("long") if "seq" in changes.columns else F.monotonically_increasing_id()
+        rows = changes.select(
+            (F.lit(number) * F.lit(1 << 44) + order).alias("seq"), "op", *[F.coalesce(F.col(f"post.{c}"), F.col(f"pre.{c}")).alias(c) for c in self.key], "pre", "post"
+        )
+        name = f"append-{number:012d}-{uuid.uuid4().hex[:8]}"
+        rows.write.parquet(f"{self.path}/{name}")
+        if not self.marks.create(f"{number:012d}.{tag}" if tag else f"{number:012d}", name):
+            raise RuntimeError(f"another writer made append {number}")
+        return number
 
-    def __init__(self, spark: SparkSession, path: str):
-        self.spark, self.path = spark, path
+    def last(self) -> int:
+        names = self.marks.names()
+        return int(names[-1][:12]) if names else 0
 
-    def append(self, entries: DataFrame) -> None:
-        entries.write.mode("append").parquet(self.path)
+    def between(self, low: int, high: int) -> DataFrame:
+        """Rows of the appends after low, up to high."""
+        paths = [f"{self.path}/{self.marks.text(n)}" for n in self.marks.names() if low < int(n[:12]) <= high]
+        if paths:
+            return self.spark.read.parquet(*paths)
+        none = StructType([StructField("seq", LongType()), StructField("op", StringType()), *[self.schema[c] for c in self.key], StructField("pre", self.schema), StructField("post", self.schema)])
+        return self.spark.createDataFrame([], none)
 
-    def since(self, seq: int) -> DataFrame:
-        return self.spark.read.parquet(self.path).where(F.col("seq") > seq)
+    def since(self, low: int) -> DataFrame:
+        return self.between(low, self.last())

@@ -3,8 +3,8 @@
 Logical counts, for there are no indexes here: where delta rows meet stored
 rows, every delta row is a look-up and every match an access; where a delta is
 applied, every delta row is a look-up and every touched row an access. Rows of
-a cache or view that a delta is about to change are met once: a script that
-reads them for the group change and then writes them is charged for the write.
+a cache or view that a delta is about to change are met once by a system that
+updates in place; reads of such stores before the write are counted apart.
 """
 
 from __future__ import annotations
@@ -34,9 +34,9 @@ def _holds_delta(n: Node) -> bool:
     return any(isinstance(x, DeltaRef) for x in n.walk())
 
 
-def key_cost(script: Script, ex: Executor) -> tuple[Cost, Cost]:
-    """(computing, applying) of a script whose executor has run."""
-    compute, apply = Cost(), Cost()
+def key_cost(script: Script, ex: Executor) -> tuple[Cost, Cost, Cost]:
+    """(computing from base tables, reading stores before they are written, applying) of a script whose executor has run."""
+    compute, reads, apply = Cost(), Cost(), Cost()
     seen: set[int] = set()
     for step in script.steps:
         if step.query is None:
@@ -47,11 +47,12 @@ def key_cost(script: Script, ex: Executor) -> tuple[Cost, Cost]:
             seen.add(id(n))
             a, b = n.children
             stored, probing = (a, b) if isinstance(a, State) and _holds_delta(b) else (b, a) if isinstance(b, State) and _holds_delta(a) else (None, None)
-            if stored is None or id(stored.node) in script.stored:
+            if stored is None:
                 continue
+            cost = reads if id(stored.node) in script.stored else compute
             left, right = ex.compiler(a), ex.compiler(b)
-            compute.lookups += ex.compiler(probing).count()
-            compute.accesses += left.join(right, F.expr(n.condition or "true")).count()
+            cost.lookups += ex.compiler(probing).count()
+            cost.accesses += left.join(right, F.expr(n.condition or "true")).count()
     nodes = {script.stored[id(n)]: n for n in script.plan.walk() if id(n) in script.stored}
     for name, node in nodes.items():
         for d in script.deltas[id(node)]:
@@ -59,7 +60,7 @@ def key_cost(script: Script, ex: Executor) -> tuple[Cost, Cost]:
             apply.lookups += rows.count()
             view = ex.state(node, "pre")
             apply.accesses += rows.count() if d.schema.kind == "ins" else view.join(_keyed(rows, d.schema.ids), _match(d.schema.ids), "left_semi").count()
-    return compute, apply
+    return compute, reads, apply
 
 
 def row_cost(rd: RowDelta) -> tuple[Cost, Cost]:

@@ -15,7 +15,7 @@ from keydelta.delta.model import POST
 from keydelta.functions.exprs import columns_of, over
 from keydelta.operators.base import Derived, as_delete, as_insert, as_update, blocking, hit, match
 from keydelta.plans.keys import attrs_of
-from keydelta.plans.nodes import Agg, AntiJoin, Concat, Distinct, GroupAgg, Join, Node, Project, Select, SemiJoin, State, Window
+from keydelta.plans.nodes import Agg, AntiJoin, Applied, Concat, Distinct, GroupAgg, Join, Node, Project, Select, SemiJoin, State, Window
 
 LINEAR = {"sum", "count", "count_all"}
 
@@ -28,16 +28,19 @@ def _relevant(node: GroupAgg, deltas: list[Derived]) -> list[Derived]:
     return [d for d in deltas if d.schema.kind != "upd" or used & set(d.schema.post)]
 
 
-def _touched(node: GroupAgg, deltas: list[Derived], when: str) -> Node:
-    """Input rows that any delta names, each once."""
-    # an insertion is an upsert and may name a row that was there; what a deletion names is gone
-    parts = [hit(State(node.child, when), d) for d in deltas if when == "pre" or d.schema.kind != "del"]
-    if not parts:
-        return Select(State(node.child, when), "false")
-    if len(parts) == 1:
-        return parts[0]
-    need = list(dict.fromkeys([*node.child.ids, *node.by, *[c for a in node.aggs + node.hidden if a.arg for c in columns_of(a.arg, node.child.columns())]]))
-    return Distinct(Concat([Project(p, {c: c for c in need}) for p in parts]))
+def _touched(child: Node, deltas: list[Derived], wanted: list[str]) -> tuple[Node, Node]:
+    """Input rows that any delta names, each once, as they were and as they are, in the ids and the wanted columns.
+
+    The latter follow from the former and the deltas, so the input after the batch is not read."""
+    # an insertion is an upsert and may name a row that was there
+    need = list(dict.fromkeys([*child.ids, *wanted]))
+    parts = [Project(hit(State(child, "pre"), d), {c: c for c in need}) for d in deltas]
+    before = parts[0] if len(parts) == 1 else Distinct(Concat(parts))
+    return before, Applied(before, list(child.ids), list(deltas))
+
+
+def _used(node: GroupAgg) -> list[str]:
+    return [*node.by, *[c for a in node.aggs + node.hidden if a.arg for c in columns_of(a.arg, node.child.columns())]]
 
 
 def _value(a: Agg, arg: str | None) -> str:
@@ -55,7 +58,7 @@ def group(node: GroupAgg, deltas: list[Derived], options) -> list[Derived]:
     if not deltas:
         return []
     general = getattr(options, "agg_rules", "auto") == "general"
-    if node.by and not general and all(a.fn in LINEAR for a in node.aggs):
+    if not general and all(a.fn in LINEAR for a in node.aggs):
         return _linear(node, deltas)
     return _general(node, deltas)
 
@@ -68,20 +71,23 @@ def _linear(node: GroupAgg, deltas: list[Derived]) -> list[Derived]:
         ids = d.schema.ids
         news = {c: f"n__{c}" for c in d.schema.post}
         changes = Project(d.query, {"k__" + c: c for c in ids} | {n: POST + c for c, n in news.items()})
-        met = Join(State(node.child, "pre"), changes, match(ids))
+        before = State(node.child, "pre")
+        met = Join(before, changes, match(ids))
+        met.looks_up = (before, d)
         rows = Concat([
             Project(met, {c: c for c in node.by} | {f"v__{a.name}": f"-({_value(a, a.arg)})" for a in every}),
             Project(met, {c: c for c in node.by} | {f"v__{a.name}": _value(a, over(a.arg, news) if a.arg else None) for a in every}),
         ])
     else:
+        before, after = _touched(node.child, deltas, _used(node))
         rows = Concat([
-            Project(_touched(node, deltas, "pre"), {c: c for c in node.by} | {f"v__{a.name}": f"-({_value(a, a.arg)})" for a in every}),
-            Project(_touched(node, deltas, "post"), {c: c for c in node.by} | {f"v__{a.name}": _value(a, a.arg) for a in every}),
+            Project(before, {c: c for c in node.by} | {f"v__{a.name}": f"-({_value(a, a.arg)})" for a in every}),
+            Project(after, {c: c for c in node.by} | {f"v__{a.name}": _value(a, a.arg) for a in every}),
         ])
     change = GroupAgg(rows, node.by, [Agg(f"d__{a.name}", "sum", f"v__{a.name}") for a in every], [Agg("__any", "count_all")])
     moved = Project(change, {"g__" + c: c for c in node.by} | {f"d__{a.name}": f"d__{a.name}" for a in every})
     old = State(node, "pre")
-    on_group = " AND ".join(f"{c} <=> g__{c}" for c in node.by)
+    on_group = " AND ".join(f"{c} <=> g__{c}" for c in node.by) or "true"
 
     def total(a: Agg, old_value: str) -> str:
         plus = f"coalesce({old_value}, 0) + coalesce(d__{a.name}, 0)"
@@ -90,11 +96,15 @@ def _linear(node: GroupAgg, deltas: list[Derived]) -> list[Derived]:
         left = f"coalesce(__n_{a.name}, 0) + coalesce(d____n_{a.name}, 0)" if old_value != "NULL" else f"coalesce(d____n_{a.name}, 0)"
         return f"CASE WHEN {left} = 0 THEN NULL ELSE {plus} END"
 
+    if not node.by:  # one row, always there, whatever it counts
+        met = Project(Join(old, moved, None), {f"t__{a.name}": total(a, a.name) for a in every})
+        return [as_update(node, Project(met, {a.name: f"t__{a.name}" for a in every}), tuple(a.name for a in every))]
     met = Project(Join(old, moved, on_group), {c: c for c in node.by} | {f"t__{a.name}": total(a, a.name) for a in every})
     as_is = {c: c for c in node.by} | {a.name: f"t__{a.name}" for a in every}
-    kept, gone = Select(met, "t____rows > 0"), Select(met, "t____rows <= 0")
+    rows_left = node.rows
+    kept, gone = Select(met, f"t__{rows_left} > 0"), Select(met, f"t__{rows_left} <= 0")
     fresh = AntiJoin(moved, Project(old, {c: c for c in node.by}), on_group)
-    fresh = Project(Select(fresh, "d____rows > 0"), {c: "g__" + c for c in node.by} | {a.name: total(a, "NULL") for a in every})
+    fresh = Project(Select(fresh, f"d__{rows_left} > 0"), {c: "g__" + c for c in node.by} | {a.name: total(a, "NULL") for a in every})
     moves = any(x.schema.kind != "upd" or set(node.by) & set(x.schema.post) for x in deltas)
     out = [as_update(node, Project(kept, as_is), tuple(a.name for a in every))]
     return [*out, as_delete(node, gone), as_insert(node, fresh)] if moves else out
@@ -106,7 +116,7 @@ def _general(node: GroupAgg, deltas: list[Derived]) -> list[Derived]:
         now = GroupAgg(State(node.child, "post"), [], node.aggs, node.hidden)
         return [as_update(node, now, tuple(attrs_of(node)))]  # one row, always there
     names = {"g__" + c: c for c in node.by}
-    groups = Distinct(Concat([Project(_touched(node, deltas, w), names) for w in ("pre", "post")]))
+    groups = Distinct(Concat([Project(rows, names) for rows in _touched(node.child, deltas, node.by)]))
     on_group = " AND ".join(f"{c} <=> g__{c}" for c in node.by)
     now = GroupAgg(SemiJoin(State(node.child, "post"), groups, on_group), node.by, node.aggs, node.hidden)
     was = Project(State(node, "pre"), names)
@@ -120,14 +130,18 @@ def _general(node: GroupAgg, deltas: list[Derived]) -> list[Derived]:
 
 @blocking(Window)
 def window(node: Window, deltas: list[Derived], options) -> list[Derived]:
-    """Partitions that were touched, before or after, are recomputed as wholes."""
+    """Partitions that were touched, before or after, are recomputed as wholes: rows that were there are updated (their
+    window columns may have changed though they did not), new ones inserted, and what was deleted stays deleted."""
+    if not deltas:
+        return []
     names = {"g__" + c: c for c in node.by}
-    parts = []
-    for d in deltas:
-        for when in ("pre", "post"):
-            if when == "pre" or d.schema.kind != "del":
-                parts.append(Project(hit(State(node.child, when), d), names))
-    groups = Distinct(Concat(parts))
+    groups = Distinct(Concat([Project(rows, names) for rows in _touched(node.child, deltas, node.by)]))
     on_group = " AND ".join(f"{c} <=> g__{c}" for c in node.by)
     now = Window(SemiJoin(State(node.child, "post"), groups, on_group), node.by, node.order, node.items, node.frame)
-    return [as_insert(node, now), *[d for d in deltas if d.schema.kind == "del"]]
+    was = Project(State(node.child, "pre"), {"k__" + c: c for c in node.ids})
+    same = match(node.ids)
+    return [
+        as_update(node, SemiJoin(now, was, same), tuple(attrs_of(node))),
+        as_insert(node, AntiJoin(now, was, same), fresh=True),
+        *[d for d in deltas if d.schema.kind == "del"],
+    ]

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keydelta.plans.nodes import Agg, AntiJoin, Concat, DeltaRef, Distinct, Empty, GroupAgg, Join, Node, Project, Scan, Select, SemiJoin, State, UnionAll, Window
+from keydelta.delta.apply import apply_all
+from keydelta.delta.model import DeltaSchema
+from keydelta.functions.registered import GROUPED
+from keydelta.plans.nodes import Agg, AntiJoin, Applied, Concat, DeltaRef, Distinct, Empty, GroupAgg, Join, Lateral, Node, Project, Scan, Select, SemiJoin, State, UnionAll, Window
 
 _HINT = {"broadcast": "broadcast", "merge": "merge", "shuffle_hash": "shuffle_hash"}
 
@@ -57,13 +61,26 @@ class Compiler:
                     out = part if out is None else out.unionByName(part, allowMissingColumns=True)
                 return out.select(*node.columns())
             case GroupAgg():
-                aggs = [aggregate(a) for a in node.aggs + node.hidden]
-                return self(node.child).groupBy(*node.by).agg(*aggs)
+                return self._grouped(node)
             case Window():
                 over = f"OVER (PARTITION BY {', '.join(node.by)} ORDER BY {node.order} {node.frame})"
                 return self(node.child).select("*", *[F.expr(f"{e} {over}").alias(n) for n, e in node.items.items()])
+            case Lateral():
+                child, name = self(node.child), f"lateral_{uuid.uuid4().hex}"
+                child.createOrReplaceTempView(name)
+                out = child.sparkSession.sql(f"SELECT t.*, f.* FROM {name} t, LATERAL {node.call} f")
+                child.sparkSession.catalog.dropTempView(name)
+                return out.select(*node.columns())
             case Distinct():
                 return self(node.child).distinct()
+            case Applied():
+                rows, have, parts = self(node.child), set(node.child.columns()), []
+                for d in node.deltas:
+                    post = tuple(c for c in d.schema.post if c in have)
+                    if post or d.schema.kind == "del" or d.schema.kind == "ins":
+                        slim = DeltaSchema(d.schema.relation, d.schema.kind, d.schema.ids, (), post)
+                        parts.append((slim, self(d.query).select(*slim.columns())))
+                return apply_all(rows, node.ids, parts)
             case Concat():
                 out = self(node.parts[0])
                 for p in node.parts[1:]:
@@ -72,3 +89,16 @@ class Compiler:
             case Empty():
                 return self(node.like).where("false")
         raise TypeError(f"cannot compile {node}")
+
+    def _grouped(self, node: GroupAgg) -> DataFrame:
+        child, every = self(node.child), node.aggs + node.hidden
+        own, user = [a for a in every if a.fn not in GROUPED], [a for a in every if a.fn in GROUPED]
+        out = child.groupBy(*node.by).agg(*[aggregate(a) for a in own])
+        if not user:
+            return out
+        keys = [F.col(c).alias(f"u__{c}") for c in node.by]  # user aggregates run apart and meet the others by group
+        more = child.groupBy(*keys).agg(*[aggregate(a) for a in user])
+        same = F.lit(True)
+        for c in node.by:
+            same = same & F.col(c).eqNullSafe(F.col(f"u__{c}"))
+        return out.join(more, same).select(*node.columns())

@@ -147,7 +147,13 @@ class GroupAgg(Node):
 
     def __post_init__(self):
         if not self.hidden:
-            self.hidden = [Agg("__rows", "count_all")] + [Agg(f"__n_{a.name}", "count", a.arg) for a in self.aggs if a.fn == "sum"]
+            own = self.aggs[0].name if self.aggs else "_".join(self.by)  # columns of one plan have distinct names
+            self.hidden = [Agg(f"__rows_{own}", "count_all")] + [Agg(f"__n_{a.name}", "count", a.arg) for a in self.aggs if a.fn == "sum"]
+
+    @property
+    def rows(self) -> str:
+        """The hidden column that counts a group's rows."""
+        return self.hidden[0].name
 
     @property
     def children(self):
@@ -175,6 +181,27 @@ class Window(Node):
         return self.child.columns() + list(self.items)
 
 
+@dataclass(eq=False)
+class Lateral(Node):
+    """Rows of a deterministic table function of each input row: ``call`` is SQL over the input's columns, ``ordinal`` the
+    function's column that tells the rows of one input row apart, ``added`` its other columns."""
+
+    child: Node
+    call: str
+    ordinal: str
+    added: list[str]
+
+    def __post_init__(self):
+        require_deterministic(self.call)
+
+    @property
+    def children(self):
+        return [self.child]
+
+    def columns(self):
+        return [*self.child.columns(), self.ordinal, *self.added]
+
+
 # --- leaves of script queries -------------------------------------------------------------------------------
 
 
@@ -214,6 +241,22 @@ class Distinct(Node):
         return self.child.columns()
 
 
+@dataclass(eq=False)
+class Applied(Node):
+    """Rows after deltas of their relation: of rows that any delta names, as they were, those that are left, as they are, and the new ones."""
+
+    child: Node
+    ids: list[str]
+    deltas: list  # of Derived
+
+    @property
+    def children(self):
+        return [self.child, *[d.query for d in self.deltas]]
+
+    def columns(self):
+        return self.child.columns()
+
+
 @dataclass(eq=False)
 class Concat(Node):
     """Rows of queries of equal columns, one after another."""
@@ -266,6 +309,17 @@ def left_outer(left: Node, right: Node, condition: str, nulls: dict[str, str]) -
     return UnionAll([Join(left, right, condition), padded])
 
 
+def right_outer(left: Node, right: Node, condition: str, nulls: dict[str, str]) -> UnionAll:
+    """Matches, and unmatched right rows padded with typed nulls (left column -> SQL type)."""
+    return left_outer(right, left, condition, nulls)
+
+
+def full_outer(left: Node, right: Node, condition: str, left_nulls: dict[str, str], right_nulls: dict[str, str]) -> UnionAll:
+    """Matches, unmatched left rows (right columns null) and unmatched right rows (left columns null)."""
+    pad = lambda kept, other, nulls: Project(AntiJoin(kept, other, condition), {c: c for c in kept.columns()} | {c: f"CAST(NULL AS {t})" for c, t in nulls.items()})
+    return UnionAll([Join(left, right, condition), pad(left, right, right_nulls), pad(right, left, left_nulls)])
+
+
 def average(child: Node, by: list[str], name: str, arg: str, more: list[Agg] | None = None, sum_type: str = "DOUBLE") -> Project:
     """AVG through its operator caches: a sum and a count, each kept by its own rule."""
     more = more or []

@@ -17,23 +17,26 @@ from keydelta.capture.schemas import base_schemas, instances
 from keydelta.delta.apply import apply_all
 from keydelta.delta.model import DeltaSchema
 from keydelta.operators import aggregate, relational  # noqa: F401  (registers the rules)
-from keydelta.operators.base import Derived, rule_of
+from keydelta.operators.base import Derived, Known, rule_of, united
 from keydelta.plans.compile import Compiler
-from keydelta.plans.keys import infer_keys
-from keydelta.plans.minimize import minimize, size
-from keydelta.plans.nodes import Concat, DeltaRef, GroupAgg, Node, Scan, State
+from keydelta.plans.keys import infer_keys, many_to_many
+from keydelta.plans.minimize import minimize, reads, size
+from keydelta.plans.nodes import Concat, DeltaRef, Empty, GroupAgg, Node, Scan, State
 
 
 @dataclass(frozen=True)
 class Options:
-    """cache: 'auto' (inputs of groupings unless a many-to-many join is inside), 'always' or 'never'."""
+    """cache: 'auto' (inputs of groupings unless a many-to-many join is inside), 'always' or 'never'.
+
+    fks: per table, (columns, table whose key they hold), as evidence besides the keys of scans and groupings.
+    """
 
     cache: str = "auto"
     minimize: bool = True
     schemas: str = "grouped"
     keep_pre: bool = True
     agg_rules: str = "auto"
-    many_to_many: bool = False  # what foreign keys say about the joins below the grouping
+    fks: tuple[tuple[str, tuple[str, ...], str], ...] = ()
 
 
 @dataclass
@@ -52,6 +55,7 @@ class Script:
     plan: Node
     steps: list[Step]
     stored: dict[int, str]  # id of node -> name of its store
+    options: Options
     deltas: dict[int, list[Derived]] = field(default_factory=dict)
 
     def rows(self) -> list[tuple[int, str, str, str, str, str]]:
@@ -63,14 +67,20 @@ class Script:
         return out
 
     def size(self) -> int:
-        return sum(size(s.query) for s in self.steps if s.query is not None)
+        """Operators of all queries, states counted as the plans that compute them."""
+        return sum(size(s.query, self.stored) for s in self.steps if s.query is not None)
+
+    def reads(self) -> int:
+        """Tables and stores that the queries read."""
+        return sum(reads(s.query, self.stored) for s in self.steps if s.query is not None)
 
 
 def place_caches(plan: Node, options: Options) -> list[Node]:
-    """Inputs of groupings, the view apart."""
-    if options.cache == "never" or options.cache == "auto" and options.many_to_many:
+    """Inputs of groupings, the view apart; with 'auto', those that repeat no side of a join many times over."""
+    if options.cache == "never":
         return []
-    return [n.child for n in plan.walk() if isinstance(n, GroupAgg) and not isinstance(n.child, Scan)]
+    inputs = [n.child for n in plan.walk() if isinstance(n, GroupAgg) and not isinstance(n.child, Scan)]
+    return [n for n in inputs if options.cache == "always" or not many_to_many(n, options.fks)]
 
 
 def generate(plan: Node, options: Options = Options(), changed: Collection[str] | Mapping[str, Collection[str]] | None = None) -> Script:
@@ -79,7 +89,7 @@ def generate(plan: Node, options: Options = Options(), changed: Collection[str]
     infer_keys(plan)
     caches = place_caches(plan, options)
     stored = {id(n): f"cache{i}" for i, n in enumerate(caches)} | {id(plan): "view"}
-    script = Script(plan, [], stored)
+    script = Script(plan, [], stored, options)
     done: dict = {}  # rewrites, shared by all queries of the script
 
     def merged(found: list[Derived]) -> list[Derived]:
@@ -94,7 +104,7 @@ def generate(plan: Node, options: Options = Options(), changed: Collection[str]
                 out.append(first)
             else:
                 s = first.schema
-                out.append(Derived(DeltaSchema(s.relation, s.kind, s.ids, s.pre, s.post, all(d.schema.tight for d in ds)), Concat([d.query for d in ds])))
+                out.append(united(DeltaSchema(s.relation, s.kind, s.ids, s.pre, s.post, all(d.schema.tight for d in ds)), ds, Concat([d.query for d in ds])))
         return out
 
     def visit(node: Node) -> list[Derived]:
@@ -109,7 +119,7 @@ def generate(plan: Node, options: Options = Options(), changed: Collection[str]
                         s = DeltaSchema(s.relation, s.kind, s.ids, (), s.post, s.tight)
                     ref = DeltaRef(f"base:{id(node)}:{i}", s.columns())
                     ref.scan, ref.schema = node, s
-                    found.append(Derived(s, ref))
+                    found.append(Derived(s, ref).learn(node, after=s.kind != "del", before=s.kind != "ins", fresh=s.kind == "ins"))
         else:
             per_child = [visit(c) for c in node.children]
             rule, whole = rule_of(node)
@@ -121,10 +131,14 @@ def generate(plan: Node, options: Options = Options(), changed: Collection[str]
         if id(node) in stored:
             named = []
             for i, d in enumerate(found):
-                query = minimize(d.query, done) if options.minimize else d.query
+                query = minimize(d.query, done, stored) if options.minimize else d.query
+                if isinstance(query, Empty):
+                    continue  # nothing can come of it
                 name = f"{stored[id(node)]}:{i}"
                 script.steps.append(Step("compute", stored[id(node)], name, d.schema, query))
-                named.append(Derived(d.schema, DeltaRef(name, d.schema.columns())))
+                ref, k = DeltaRef(name, d.schema.columns()), d.known
+                ref.known = Known(d.schema, ref, k.named, k.after, k.before, k.fresh)
+                named.append(Derived(d.schema, ref))
             found = named
         script.deltas[id(node)] = found
         return found
@@ -209,7 +223,9 @@ class Executor:
             inner.done[id(child)] = (self.state(child, when), child)
         return inner._compile(node)
 
-    def run(self) -> Run:
+    def run(self, apply: bool = True, force: bool = False) -> Run:
+        """Compute all deltas, then the stores' new contents. apply=False: the caller commits the deltas itself. force: new
+        contents are written (materialise) as their step comes, so that the seconds are those of the work and not of planning."""
         seconds: dict[str, float] = {}
         out: dict[str, tuple[DeltaSchema, DataFrame]] = {}
         stores: dict[str, DataFrame] = {}
@@ -221,10 +237,13 @@ class Executor:
                 self.refs[step.name] = df
                 out[step.name] = (step.schema, df)
                 kind = "compute"
+            elif not apply:
+                continue
             else:
                 node = by_name[step.target]
                 own = [out[d.query.name] for d in self.script.deltas[id(node)]]
-                stores[step.target] = apply_all(self.state(node, "pre"), node.ids, own)
+                after = apply_all(self.state(node, "pre"), node.ids, own)
+                stores[step.target] = self.materialise(after) if force else after
                 kind = "apply_view" if step.target == "view" else "apply_cache"
             seconds[kind] = seconds.get(kind, 0.0) + time.perf_counter() - began
         return Run(out, stores, seconds)

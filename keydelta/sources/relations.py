@@ -15,6 +15,13 @@ RELATIONS: dict[str, tuple[list[str], str]] = {
     "nation_k": (["nkey"], "SELECT n_nationkey AS nkey, n_name AS nname, n_regionkey AS nregion FROM nation"),
     "region_k": (["rkey"], "SELECT r_regionkey AS rkey, r_name AS rname FROM region"),
     "event_k": (["event_id"], "SELECT event_id, user_id, event_type, CAST(value AS DECIMAL(12,2)) AS value, props, CAST(ts AS TIMESTAMP) AS ts FROM events"),
+    "line": (
+        ["lorder", "lseq"],
+        "SELECT l_orderkey AS lorder, CAST(row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, "
+        "l_returnflag, l_linestatus, l_shipdate) AS BIGINT) AS lseq, l_partkey AS lpart, CAST(l_quantity AS DECIMAL(12,2)) AS qty, CAST(l_extendedprice AS DECIMAL(12,2)) AS ext, "
+        "CAST(l_discount AS DECIMAL(12,2)) AS disc, l_returnflag AS flag FROM lineitem",
+    ),
+    "emb": (["vec_id"], "SELECT vec_id, embedding FROM embeddings"),
     "doc": (["doc_id"], "SELECT doc_id, lang, source, n_chars FROM documents"),
     "label": (["ldoc"], "SELECT doc_id AS ldoc, quality, toxic FROM labels"),
     "turn_k": (["conv_id", "turn"], "SELECT conv_id, turn, role FROM conversations"),
@@ -22,7 +29,14 @@ RELATIONS: dict[str, tuple[list[str], str]] = {
     "post": (["mid"], "SELECT o_orderkey AS mid, o_custkey AS author, CAST(o_orderdate AS DATE) AS posted_at FROM orders"),
 }
 
-TABLES = "region nation customer supplier part orders lineitem events documents labels conversations".split()
+#: table -> (columns, table whose key they hold)
+FOREIGN_KEYS = (
+    ("link", ("ldid",), "device"), ("link", ("lpid",), "part_k"), ("device", ("cust",), "cust"), ("cust", ("cnation",), "nation_k"), ("supp", ("snation",), "nation_k"),
+    ("nation_k", ("nregion",), "region_k"), ("line", ("lpart",), "part_k"), ("label", ("ldoc",), "doc"), ("post", ("author",), "person"), ("repost", ("rmid",), "post"),
+    ("repost", ("ruid",), "person"), ("mention", ("nmid",), "post"), ("mention", ("muid",), "person"), ("topic", ("tmid",), "post"), ("follows", ("fuid",), "person"), ("follows", ("fid",), "person"),
+)
+
+TABLES = "region nation customer supplier part orders lineitem events documents labels conversations embeddings".split()
 
 
 def views(spark: SparkSession, sf_dir: str) -> None:
@@ -31,6 +45,18 @@ def views(spark: SparkSession, sf_dir: str) -> None:
         spark.read.parquet(f"{sf_dir}/{t}.parquet").createOrReplaceTempView(t)
 
 
+FORMATS = {"parquet": {}, "csv": {"header": "true"}, "json": {}}
+
+
+def from_files(spark: SparkSession, fmt: str, path: str, schema: str, key: list[str]) -> DataFrame:
+    """A keyed relation from files of a format; the schema is given, never inferred, and the key is tested."""
+    if fmt not in FORMATS:
+        raise ValueError(f"{fmt} is none of {sorted(FORMATS)}")
+    df = spark.read.format(fmt).options(**FORMATS[fmt]).schema(schema).load(path)
+    validate_key(df, key)
+    return df
+
+
 def relation(spark: SparkSession, name: str) -> DataFrame:
     return spark.sql(RELATIONS[name][1])
 

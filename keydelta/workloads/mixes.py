@@ -21,8 +21,9 @@ _DEVICE = "SELECT did, {category} AS category, {cust} AS cust, status, odate FRO
 
 MIXES: dict[str, dict[str, str]] = {
     "price": {"part_k": _PRICE.replace("{d}", str(D))},
+    "price_dummy": {"part_k": "SELECT pid, CASE WHEN pid NOT IN (SELECT l_partkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderpriority = '1-URGENT' AND l_partkey % 7 <> 0) THEN CAST(price + 1.00 AS DECIMAL(12,2)) ELSE price END AS price, brand, ptype, size FROM {t}"},
     "category": {"device": _DEVICE.format(category=_TOGGLE, cust="cust")},
-    "relink": {"device": _DEVICE.format(category="category", cust=_MOVE)},
+    "relink": {"device": _DEVICE.format(category="category", cust=_MOVE)},  # for views that join devices with customers
     "insert": {"part_k": "SELECT * FROM {t} UNION ALL " + _NEW_PART, "device": "SELECT * FROM {t} UNION ALL " + _NEW_DEVICE, "link": "SELECT * FROM {t} UNION ALL " + _NEW_LINK},
     "delete": {"device": "SELECT * FROM {t} WHERE did % 101 <> 0", "link": "SELECT * FROM {t} WHERE ldid % 101 <> 0"},
     "dangling": {"device": "SELECT * FROM {t} WHERE did % 101 <> 0"},
@@ -37,11 +38,13 @@ MIXES: dict[str, dict[str, str]] = {
     },
     "empty": {"part_k": "SELECT * FROM {t}"},
     "accounts": {
-        "cust": "SELECT ckey, CASE WHEN ckey % 7 = 0 THEN (cnation + 3) % 25 ELSE cnation END AS cnation, CASE WHEN ckey % 5 = 0 THEN CAST(bal + 10.00 AS DECIMAL(12,2)) ELSE bal END AS bal, CASE WHEN ckey % 31 = 0 THEN NULL ELSE segment END AS segment FROM {t} WHERE ckey % 41 <> 0 UNION ALL SELECT ckey + 1000000, cnation, bal, segment FROM {t} WHERE ckey % 43 = 0",
+        "cust": "SELECT ckey, CASE WHEN ckey % 7 = 0 THEN (cnation + 3) % 25 ELSE cnation END AS cnation, CASE WHEN ckey % 5 = 0 THEN CAST(bal + 10.00 AS DECIMAL(12,2)) ELSE bal END AS bal, CASE WHEN ckey % 31 = 0 THEN NULL ELSE segment END AS segment FROM {t} WHERE ckey % 41 <> 0 UNION ALL SELECT ckey + (SELECT max(c_custkey) + 1 FROM customer), cnation, bal, segment FROM {t} WHERE ckey % 43 = 0",
         "supp": "SELECT skey, CASE WHEN skey % 7 = 0 THEN (snation + 3) % 25 ELSE snation END AS snation, CASE WHEN skey % 5 = 0 THEN CAST(sbal + 100.00 AS DECIMAL(12,2)) ELSE sbal END AS sbal FROM {t} WHERE skey % 11 <> 3",
     },
     "flips": {"label": "SELECT ldoc, CASE WHEN ldoc % 3 = 0 THEN 1 - quality ELSE quality END AS quality, toxic FROM {t} WHERE ldoc % 13 <> 0", "doc": "SELECT doc_id, lang, source, CASE WHEN doc_id % 4 = 0 THEN n_chars + 5 ELSE n_chars END AS n_chars FROM {t}"},
     "talk": {"turn_k": "SELECT * FROM {t} WHERE (conv_id + turn) % 9 <> 0 UNION ALL SELECT conv_id, turn + 1000, 'user' FROM {t} WHERE conv_id % 5 = 0"},
     "events": {"event_k": "SELECT event_id, user_id, event_type, CASE WHEN event_id % 6 = 0 THEN CAST(value + 1 AS DECIMAL(12,2)) ELSE value END AS value, props, ts FROM {t} WHERE event_id % 17 <> 0"},
+    "lines": {"line": "SELECT lorder, lseq, lpart, qty, ext, CASE WHEN lorder % 13 = 0 THEN CAST(disc + 0.01 AS DECIMAL(12,2)) WHEN lorder % 29 = 0 THEN NULL ELSE disc END AS disc, flag FROM {t} WHERE lorder % 17 <> 0"},
+    "vectors": {"emb": "SELECT vec_id, embedding FROM {t} WHERE vec_id % 7 <> 0"},
     "social": {"person": "SELECT uid, city, CASE WHEN uid < 100 THEN tweetsnum + 1 ELSE tweetsnum END AS tweetsnum, CASE WHEN uid < 100 THEN favornum + 2 ELSE favornum END AS favornum FROM {t}"},
 }

@@ -9,11 +9,12 @@ from pyspark.sql import functions as F
 
 from keydelta.baselines.recompute import recompute
 from keydelta.baselines.row_delta import RowDelta
-from keydelta.capture.log import diff_snapshots
+from keydelta.capture.log import diff_snapshots, entries, net_changes
+from keydelta.functions.registered import register
 from keydelta.plans.keys import infer_keys
 from keydelta.plans.nodes import Node, Scan
 from keydelta.plans.script import Executor, Options, Run, generate
-from keydelta.sources.relations import RELATIONS, views
+from keydelta.sources.relations import FOREIGN_KEYS, RELATIONS, views
 from keydelta.sources.store import spill
 from keydelta.workloads.mixes import MIXES
 
@@ -28,7 +29,7 @@ class Case:
     mix: str
     show: dict[str, str]
     more: dict[str, tuple[list[str], str]] = field(default_factory=dict)
-    options: Options = Options()
+    options: Options = Options(fks=FOREIGN_KEYS)
     method: str = "key"
     changes: dict[str, str] | None = None
 
@@ -50,6 +51,7 @@ class Loaded:
 
 def load(spark: SparkSession, sf_dir: str, case: Case, materialise: bool = False) -> Loaded:
     views(spark, sf_dir)
+    register(spark)
     plan: Node = infer_keys(case.plan())
     rel = case.relations()
     used = sorted({n.table for n in plan.walk() if isinstance(n, Scan)})
@@ -61,7 +63,9 @@ def load(spark: SparkSession, sf_dir: str, case: Case, materialise: bool = False
         if t in bases:
             bases[t].createOrReplaceTempView(f"before_{t}")
             posts[t] = spark.sql(sql.replace("{t}", f"before_{t}"))
-            nets[t] = spill(diff_snapshots(bases[t], posts[t], rel[t][0]))
+            key, attrs = rel[t][0], [c for c in bases[t].columns if c not in rel[t][0]]
+            logged = entries(diff_snapshots(bases[t], posts[t], key), key)  # capture by comparison; the log is netted like any other
+            nets[t] = spill(net_changes(logged, key, attrs))
     return Loaded(plan, bases, nets, posts, {t: rel[t][0] for t in used})
 
 
@@ -91,7 +95,8 @@ def result(spark: SparkSession, sf_dir: str, case: Case) -> DataFrame:
     if case.method == "recompute":
         return shown(case, recompute(on.plan, on.bases | on.posts))
     if case.method == "row":
-        return shown(case, RowDelta(on.plan, on.bases, on.nets, on.keys).maintained(spill(recompute(on.plan, on.bases))))
+        view = spill(recompute(on.plan, on.bases))
+        return shown(case, RowDelta(on.plan, on.bases, on.nets, on.keys, view).maintained(view))
     run, _ = maintain(case, on)
     return shown(case, run.stores["view"])
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-from keydelta.plans.nodes import Agg, AntiJoin, GroupAgg, Join, Project, Scan, Select, SemiJoin, UnionAll, Window, average, except_, intersect, left_outer
+from keydelta.plans.nodes import Agg, AntiJoin, GroupAgg, Join, Lateral, Project, Scan, Select, SemiJoin, UnionAll, Window, average, except_, full_outer, intersect, left_outer, right_outer
 from keydelta.plans.script import Options
 from keydelta.sources.relations import RELATIONS
 from keydelta.workloads.runner import Case
@@ -34,13 +34,31 @@ AGG_SQL = f"SELECT did, sum(price) AS cost FROM ({SPJ_SQL}) s GROUP BY did"
 AGG_SHOW = {"did": "did", "cost": "CAST(cost AS DOUBLE)"}
 
 CASES: dict[str, Case] = {}
-for _mix in ("price", "category", "relink", "insert", "delete", "dangling", "mixed", "null", "empty"):
+for _mix in ("price", "price_dummy", "category", "insert", "delete", "dangling", "mixed", "null", "empty"):
     for _method, _name in (("key", "kd"), ("row", "row"), ("recompute", "recompute")):
         if _method == "recompute" and _mix not in ("price", "mixed"):
             continue
         CASES[f"{_name}_spj_{_mix}"] = Case(spj, SPJ_SQL, _mix, SPJ_SHOW, method=_method)
         CASES[f"{_name}_agg_{_mix}"] = Case(agg, AGG_SQL, _mix, AGG_SHOW, method=_method)
 
+# a link that moves: the view joins devices with customers, and devices change theirs
+
+
+def _linked_spj():
+    parts = Join(scan("part_k", "price"), scan("link", ""), "pid = lpid")
+    devices = Join(Select(scan("device", "category cust"), "category = '1-URGENT'"), scan("cust", "segment"), "cust = ckey")
+    return Join(parts, devices, "ldid = did")
+
+
+def _linked_agg():
+    return GroupAgg(_linked_spj(), ["segment"], [Agg("cost", "sum", "price")])
+
+
+_LINKED_SQL = "SELECT did, pid, price, ckey, segment FROM part_k JOIN link ON pid = lpid JOIN device ON ldid = did JOIN cust ON cust = ckey WHERE category = '1-URGENT'"
+for _method, _name in (("key", "kd"), ("row", "row")):
+    CASES[f"{_name}_spj_relink"] = Case(_linked_spj, _LINKED_SQL, "relink", SPJ_SHOW | {"ckey": "ckey", "segment": "segment"}, method=_method)
+    CASES[f"{_name}_agg_relink"] = Case(_linked_agg, f"SELECT segment, sum(price) AS cost FROM ({_LINKED_SQL}) s GROUP BY segment", "relink", {"segment": "segment", "cost": "CAST(cost AS DOUBLE)"}, method=_method)
+
 # ablations of the key-delta method
 for _name, _opt in {
     "nocache": Options(cache="never"), "nominimize": Options(minimize=False), "coarse": Options(schemas="coarse"),
@@ -59,7 +77,7 @@ _PID = {"pid": "pid", "price": "CAST(price AS DOUBLE)"}
 _case("kd_select_theta", lambda: Select(scan("part_k", "price size"), "price > 1000.00 OR size < 10"), "SELECT pid, price FROM part_k WHERE price > 1000.00 OR size < 10", _PID)
 _case("kd_project_fn", lambda: Project(scan("part_k", "price size"), {"pid": "pid", "price": "price * 2", "big": "CASE WHEN price > 1000 THEN 'y' ELSE 'n' END"}),
       "SELECT pid, price * 2 AS price, CASE WHEN price > 1000 THEN 'y' ELSE 'n' END AS big FROM part_k", _PID | {"big": "big"})
-_case("op_project_cross_fn", lambda: Project(Join(spj(), Select(scan("part_k", "size", prefix="q_"), "q_pid < 1000000"), "lpid = q_pid"), {"did": "did", "pid": "pid", "v": "price * q_size"}),
+_case("op_project_cross_fn", lambda: Project(Join(spj(), scan("part_k", "size", prefix="q_"), "lpid = q_pid"), {"did": "did", "pid": "pid", "v": "price * q_size"}),
       f"SELECT s.did, s.pid, s.price * p.size AS v FROM ({SPJ_SQL}) s JOIN part_k p ON s.pid = p.pid", {"did": "did", "pid": "pid", "v": "CAST(v AS DOUBLE)"})
 _case("kd_join_theta", lambda: Join(scan("supp", "snation sbal"), scan("cust", "cnation bal"), "snation = cnation AND sbal > bal + 9000"),
       "SELECT skey, ckey FROM supp JOIN cust ON snation = cnation AND sbal > bal + 9000", {"skey": "skey", "ckey": "ckey"}, "accounts")
@@ -131,12 +149,45 @@ _case("op_text_view", lambda: average(Join(scan("doc", "lang n_chars"), scan("la
       "SELECT lang, count(*) AS n, sum(quality) AS good, CAST(sum(n_chars) AS DOUBLE) / count(n_chars) AS chars FROM doc JOIN label ON doc_id = ldoc GROUP BY lang", {"lang": "lang", "n": "n", "good": "CAST(good AS BIGINT)", "chars": "chars"}, "flips")
 _case("op_turns", lambda: GroupAgg(scan("turn_k", "role"), ["conv_id", "role"], [Agg("n", "count_all")]), "SELECT conv_id, role, count(*) AS n FROM turn_k GROUP BY conv_id, role", {"conv_id": "conv_id", "role": "role", "n": "n"}, "talk")
 
+_case("op_project_arith", lambda: Project(scan("line", "ext disc"), {"lorder": "lorder", "lseq": "lseq", "net": "ext * (1 - disc)"}),
+      "SELECT lorder, lseq, ext * (1 - disc) AS net FROM line", {"lorder": "lorder", "lseq": "lseq", "net": "CAST(net AS DOUBLE)"}, "lines")
+_case("op_agg_lines", lambda: GroupAgg(scan("line", "flag qty"), ["flag"], [Agg("total", "sum", "qty"), Agg("n", "count_all")]),
+      "SELECT flag, sum(qty) AS total, count(*) AS n FROM line GROUP BY flag", {"flag": "flag", "total": "CAST(total AS DOUBLE)", "n": "n"}, "lines")
+_case("op_filter_range", lambda: Select(scan("device", "odate"), "odate >= DATE '1996-01-01' AND odate < DATE '1997-01-01'"), "SELECT did FROM device WHERE odate >= DATE '1996-01-01' AND odate < DATE '1997-01-01'", {"did": "did"})
+_case("op_outer_full", lambda: full_outer(scan("doc", "lang"), Select(scan("label", "quality"), "quality = 1"), "doc_id = ldoc", {"doc_id": "BIGINT", "lang": "STRING"}, {"ldoc": "BIGINT", "quality": "INT"}),
+      "SELECT doc_id, lang, ldoc, quality FROM (SELECT * FROM doc) d FULL JOIN (SELECT * FROM label WHERE quality = 1) l ON doc_id = ldoc", {"doc_id": "doc_id", "lang": "lang", "ldoc": "ldoc", "quality": "CAST(quality AS INT)"}, "flips")
+_case("op_outer_right", lambda: right_outer(scan("label", "quality"), scan("doc", "lang"), "doc_id = ldoc", {"ldoc": "BIGINT", "quality": "INT"}),
+      "SELECT doc_id, lang, quality FROM label RIGHT JOIN doc ON doc_id = ldoc", {"doc_id": "doc_id", "lang": "lang", "quality": "CAST(quality AS INT)"}, "flips")
+_case("kd_join_two_aggs", lambda: Join(GroupAgg(scan("cust", "cnation bal"), ["cnation"], [Agg("total", "sum", "bal")]), GroupAgg(scan("supp", "snation sbal"), ["snation"], [Agg("stotal", "sum", "sbal")]), "cnation = snation AND total > stotal"),
+      "SELECT cnation, total, stotal FROM (SELECT cnation, sum(bal) AS total FROM cust GROUP BY cnation) a JOIN (SELECT snation, sum(sbal) AS stotal FROM supp GROUP BY snation) b ON cnation = snation AND total > stotal",
+      {"nation": "cnation", "total": "CAST(total AS DOUBLE)", "stotal": "CAST(stotal AS DOUBLE)"}, "accounts")
+_RANKED = lambda: Window(scan("cust", "cnation bal"), ["cnation"], "bal DESC, ckey", {"place": "row_number()"})
+_RANKED_SQL = "SELECT ckey, cnation, bal, row_number() OVER (PARTITION BY cnation ORDER BY bal DESC, ckey) AS place FROM cust"
+_case("kd_window_select", lambda: Select(_RANKED(), "place <= 3"), f"SELECT * FROM ({_RANKED_SQL}) w WHERE place <= 3", {"ckey": "ckey", "nation": "cnation", "place": "CAST(place AS INT)"}, "accounts")
+_case("kd_window_join", lambda: Join(Select(_RANKED(), "cnation IS NOT NULL"), scan("supp", "snation sbal"), "cnation = snation AND place = skey % 10 + 1"),
+      f"SELECT ckey, skey, place FROM ({_RANKED_SQL}) w JOIN supp ON cnation = snation AND place = skey % 10 + 1", {"ckey": "ckey", "skey": "skey", "place": "CAST(place AS INT)"}, "accounts")
+_case("op_array", lambda: Project(scan("emb", "embedding"), {"vec_id": "vec_id", "width": "size(embedding)", "first": "element_at(embedding, 1)", "last": "element_at(embedding, -1)"}),
+      "SELECT vec_id, len(embedding) AS width, embedding[1] AS first, embedding[-1] AS last FROM emb", {"vec_id": "vec_id", "width": "CAST(width AS INT)", "first": "CAST(first AS DOUBLE)", "last": "CAST(last AS DOUBLE)"}, "vectors")
+_case("op_map", lambda: Project(scan("event_k", "props"), {"event_id": "event_id", "k": "element_at(from_json(props, 'MAP<STRING,STRING>'), 'k')", "n": "cardinality(from_json(props, 'MAP<STRING,STRING>'))"}),
+      "SELECT event_id, json_extract_string(props, '$.k') AS k, len(json_keys(props)) AS n FROM event_k", {"event_id": "event_id", "k": "k", "n": "CAST(n AS INT)"}, "events")
+# deterministic user functions, registered by workloads.functions before the plan is compiled
+_case("op_udf", lambda: Project(scan("part_k", "brand ptype"), {"pid": "pid", "s": "kd_reversed(ptype)"}), "SELECT pid, reverse(ptype) AS s FROM part_k", {"pid": "pid", "s": "s"})
+_case("op_pandas_udf", lambda: Project(scan("part_k", "price size"), {"pid": "pid", "v": "kd_scaled(CAST(price AS DOUBLE), size)"}), "SELECT pid, CAST(price AS DOUBLE) * size AS v FROM part_k", {"pid": "pid", "v": "CAST(v AS DOUBLE)"})
+_case("op_udaf", lambda: GroupAgg(scan("part_k", "brand price"), ["brand"], [Agg("span", "kd_span", "CAST(price AS DOUBLE)")]), "SELECT brand, CAST(max(price) AS DOUBLE) - CAST(min(price) AS DOUBLE) AS span FROM part_k GROUP BY brand", {"brand": "brand", "span": "round(span, 4)"})
+_case("op_udtf", lambda: Lateral(scan("part_k", "ptype"), "kd_words(ptype)", "place", ["word"]),
+      "SELECT pid, place, string_split(ptype, ' ')[place] AS word FROM (SELECT pid, ptype, unnest(generate_series(1, len(string_split(ptype, ' ')))) AS place FROM part_k) q", {"pid": "pid", "place": "CAST(place AS INT)", "word": "word"})
+
 # --- sweeps: the aggregate view by diff size d, selectivity s, fan-out f and number of joins j --------------------
 
 
-def sweep(d: int = 200, s: int = 20, f: int | None = None, j: int = 2, method: str = "key", options: Options = Options()) -> Case:
+def fan(f: int) -> str:
+    """About f of the thirty links of a part."""
+    return f"(l_orderkey * 7 + l_partkey * 13) % 30 < {f}"
+
+
+def sweep(d: int = 200, s: int = 20, f: int = 10, j: int = 2, method: str = "key", options: Options = Options()) -> Case:
     """j: joins in all; beyond two, one-to-one tables on (device, part) join in. s = 100 disables the selection."""
-    link = "SELECT DISTINCT l_orderkey AS ldid, l_partkey AS lpid FROM lineitem" + (f" WHERE (l_orderkey * 7 + l_partkey * 13) % 30 < {f}" if f else "")
+    link = f"SELECT DISTINCT l_orderkey AS ldid, l_partkey AS lpid FROM lineitem WHERE {fan(f)}"
     device = f"SELECT o_orderkey AS did, CASE WHEN o_orderkey % 100 < {s} THEN 'hit' ELSE 'miss' END AS category FROM orders"
     more = {"s_link": (["ldid", "lpid"], link), "s_device": (["did"], device)}
     cols = ["l_quantity", "l_extendedprice", "l_discount", "l_tax"]

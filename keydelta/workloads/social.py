@@ -88,7 +88,6 @@ def _pair_sql(inner: str, a: str, b: str) -> str:
     return f"SELECT {a}, {b}, n, p.tweetsnum, p.favornum, q.tweetsnum AS b_tweetsnum, q.favornum AS b_favornum FROM ({inner}) g JOIN person p ON g.{a} = p.uid JOIN person q ON g.{b} = q.uid"
 
 
-_MM = Options(many_to_many=True)
 VIEWS: dict[str, Case] = {
     "q7": Case(_q7, f"SELECT muid, n, tweetsnum, favornum FROM (SELECT muid, count(*) AS n FROM mention JOIN post ON nmid = mid WHERE {_IN} GROUP BY muid) g JOIN person ON muid = uid", "social", {"muid": "muid", "n": "n"} | _P, MORE),
     "q10": Case(_q10, _pair_sql(f"SELECT author, ruid, count(*) AS n FROM repost JOIN post ON rmid = mid WHERE {_IN} GROUP BY author, ruid", "author", "ruid"), "social", {"author": "author", "ruid": "ruid", "n": "n"} | _P | _PB, MORE),
@@ -107,7 +106,7 @@ def cases() -> dict[str, Case]:
     out = {f"social_{n}": c for n, c in VIEWS.items()} | {f"row_social_{n}": replace(c, method="row") for n, c in VIEWS.items()}
     for n in ("s1", "s2"):
         out[f"social_{n}_nocache"] = replace(VIEWS[n], options=Options(cache="never"))
-        out[f"social_{n}_auto"] = replace(VIEWS[n], options=_MM)
+        out[f"social_{n}_auto"] = replace(VIEWS[n], options=Options(cache="auto"))
     return out
 
 

@@ -15,7 +15,7 @@ from keydelta.delta.checks import compression, dummy_rows, violations
 from keydelta.delta.model import DeltaSchema, check_schema
 from keydelta.functions.exprs import columns_of, over, require_deterministic
 from keydelta.plans.keys import infer_keys
-from keydelta.plans.nodes import Agg, AntiJoin, GroupAgg, Join, Project, Scan, Select, SemiJoin, UnionAll, Window, left_outer
+from keydelta.plans.nodes import Agg, AntiJoin, GroupAgg, Join, Lateral, Project, Scan, Select, SemiJoin, UnionAll, Window, full_outer, left_outer, right_outer
 from keydelta.plans.script import Executor, Options, generate
 from keydelta.sources.relations import validate_key
 from keydelta.sources.store import VersionedStore, shared_dir, spill
@@ -134,36 +134,104 @@ def _plans():
     yield "join over sum", lambda: Join(GroupAgg(r(), ["x"], [Agg("total", "sum", "y")]), s(), "total = u")
     yield "outer", lambda: left_outer(r(), s(), "x = u", {"b": "BIGINT", "u": "BIGINT", "v": "BIGINT"})
     yield "window", lambda: Window(r(), ["x"], "y, a", {"place": "row_number()"})
+    yield "select over window", lambda: Select(Window(r(), ["x"], "y, a", {"place": "row_number()"}), "place = 1 AND y > 0")
+    yield "join over window", lambda: Join(Window(r(), ["x"], "y, a", {"place": "row_number()"}), s(), "place = u")
+    yield "window over join", lambda: Window(j(), ["y"], "v, a, b", {"place": "row_number()"})
+    yield "sum over window", lambda: GroupAgg(Window(r(), ["x"], "y, a", {"place": "row_number()"}), ["place"], [Agg("total", "sum", "y")])
+    yield "two groupings", lambda: Join(GroupAgg(r(), ["x"], [Agg("t1", "sum", "y")]), GroupAgg(s(), ["u"], [Agg("t2", "sum", "v")]), "x = u AND t1 >= t2")
+    yield "two distincts", lambda: Join(GroupAgg(r(), ["x"], []), GroupAgg(s(), ["u"], []), "x = u")
+    yield "full outer", lambda: full_outer(r(), s(), "x = u", {"a": "BIGINT", "x": "BIGINT", "y": "BIGINT"}, {"b": "BIGINT", "u": "BIGINT", "v": "BIGINT"})
+    yield "right outer", lambda: right_outer(r(), s(), "x = u", {"a": "BIGINT", "x": "BIGINT", "y": "BIGINT"})
+    yield "sum over union", lambda: GroupAgg(UnionAll([Project(r(), {"a": "a", "m": "x", "v": "y"}), Project(s(), {"b": "b", "m": "u", "v": "v"})]), ["m"], [Agg("total", "sum", "v")])
+    yield "anti over sum", lambda: AntiJoin(r(), GroupAgg(s(), ["u"], [Agg("t2", "sum", "v")]), "x = u AND t2 > y")
+    yield "count over anti", lambda: GroupAgg(AntiJoin(r(), s(), "x = u"), ["y"], [Agg("n", "count_all"), Agg("total", "sum", "x")])
+    yield "table function", lambda: Select(Lateral(r(), "explode_numbers(y)", "place", ["value"]), "value <> x")
+    yield "sum over scan", lambda: GroupAgg(r(), ["x"], [Agg("total", "sum", "y"), Agg("n", "count_all")])
+    yield "global over join", lambda: GroupAgg(j(), [], [Agg("total", "sum", "v"), Agg("k", "count_all")])
     yield "global", lambda: GroupAgg(r(), [], [Agg("total", "sum", "y"), Agg("k", "count_all")])
 
 
-@pytest.mark.parametrize("name,make", list(_plans()), ids=[n for n, _ in _plans()])
-def test_rules(spark, name, make):
-    rnd = random.Random(name)
-    val = lambda: None if rnd.random() < 0.2 else rnd.randint(0, 3)
+SEEDS = int(os.environ.get("RULE_SEEDS", "1"))  # runs of eight random databases and batches per plan; more for a long run
+
+
+def _local(df):
+    """The frame's rows as literals, so that small plans need no files and few jobs."""
+    types = [(f.name, f.dataType.simpleString()) for f in df.schema.fields]
+    lit = lambda v, t: f"CAST({'NULL' if v is None else repr(v)} AS {t})"
+    data = [f"({', '.join(lit(v, t) for v, (_, t) in zip(r, types, strict=True))})" for r in df.collect()]
+    names = ", ".join(f"`{n}`" for n, _ in types)
+    none = ", ".join(f"CAST(NULL AS {t}) AS `{n}`" for n, t in types)
+    return df.sparkSession.sql(f"SELECT * FROM VALUES {', '.join(data)} AS t({names})" if data else f"SELECT {none} WHERE false")
+
+
+def _random_batch(spark, rnd, cols, keys, worlds=8):
+    """(bases, posts, nets) of several small databases side by side, of values of their own, so that equalities stay within
+    one: rows deleted, updated in any attributes, and inserted, with nulls, in all tables at once."""
+    old, new = {n: {} for n in cols}, {n: {} for n in cols}
+    for w in range(worlds):
+        val = lambda: None if rnd.random() < 0.2 else 4 * w + rnd.randint(0, 3)
+        for n in cols:
+            here = {100 * w + k: (val(), val()) for k in rnd.sample(range(9), 6)}
+            kept = {k: v for k, v in here.items() if rnd.random() > 0.25}
+            old[n] |= here
+            new[n] |= {k: (val() if rnd.random() < 0.4 else v[0], val() if rnd.random() < 0.4 else v[1]) for k, v in kept.items()}
+            new[n] |= {100 * w + k: (val(), val()) for k in range(20, 20 + rnd.randint(0, 3))}
+    frame = lambda d, n: _local(spark.createDataFrame([(k, *v) for k, v in d[n].items()], cols[n]))
+    bases, posts = {n: frame(old, n) for n in cols}, {n: frame(new, n) for n in cols}
+    return bases, posts, {n: _local(diff_snapshots(bases[n], posts[n], keys[n])) for n in cols}
+
+
+@pytest.fixture(scope="module")
+def batches(spark):
+    """Several databases with a batch each, shared by all plans; settings that suit a few rows."""
+    from pyspark.sql import functions as F
+
+    class Numbers:
+        def eval(self, n: int):
+            for k in range(min(n or 0, 3)):
+                yield k, n - k
+
+    spark.udtf.register("explode_numbers", F.udtf(Numbers, returnType="place: int, value: bigint"))
+    quick = {"spark.sql.shuffle.partitions": "1", "spark.sql.adaptive.enabled": "false", "spark.sql.codegen.wholeStage": "false", "spark.sql.codegen.factoryMode": "NO_CODEGEN"}
+    before = {k: spark.conf.get(k) for k in quick}
+    for k, v in quick.items():
+        spark.conf.set(k, v)
     cols = {"r": "a long, x long, y long", "s": "b long, u long, v long", "t": "c long, w long, z long"}
     keys = {"r": ["a"], "s": ["b"], "t": ["c"]}
-    old = {n: {k: (val(), val()) for k in rnd.sample(range(9), 6)} for n in cols}
-    new = {}
-    for n in cols:
-        kept = {k: v for k, v in old[n].items() if rnd.random() > 0.25}
-        new[n] = {k: (val() if rnd.random() < 0.4 else v[0], val() if rnd.random() < 0.4 else v[1]) for k, v in kept.items()}
-        new[n] |= {k: (val(), val()) for k in range(20, 20 + rnd.randint(0, 3))}
-    frame = lambda d, n: spark.createDataFrame([(k, *v) for k, v in d[n].items()], cols[n])
-    bases, posts = {n: frame(old, n) for n in cols}, {n: frame(new, n) for n in cols}
-    nets = {n: spill(diff_snapshots(bases[n], posts[n], keys[n])) for n in cols}
-    want = rows(recompute(infer_keys(make()), posts))
-    for options in (Options(), Options(minimize=False, keep_pre=False)) if name in ("having over sum", "project over join") else (Options(),):
+    yield keys, [_random_batch(spark, random.Random(seed), cols, keys) for seed in range(SEEDS)]
+    for k, v in before.items():
+        spark.conf.set(k, v)
+
+
+OPTIONS = (Options(), Options(minimize=False, keep_pre=False), Options(cache="never"), Options(schemas="coarse"))
+
+
+@pytest.mark.parametrize("name,make", list(_plans()), ids=[n for n, _ in _plans()])
+def test_rules(spark, batches, name, make):
+    keys, given_batches = batches
+    for seed, (bases, posts, nets) in enumerate(given_batches):
+        want = rows(recompute(infer_keys(make()), posts))
+        options = OPTIONS[seed % len(OPTIONS)]
         plan = infer_keys(make())
         script = generate(plan, options)
-        given = {script.stored[id(n)]: spill(recompute(n, bases)) for n in plan.walk() if id(n) in script.stored}
-        run = Executor(script, bases, nets, given, keys, spill).run()
-        assert rows(run.stores["view"]) == want, options
+        given = {script.stored[id(n)]: _local(recompute(n, bases)) for n in plan.walk() if id(n) in script.stored}
+        run = Executor(script, bases, nets, given, keys, _local).run()
+        assert rows(run.stores["view"]) == want, (seed, options)
         after = recompute(plan, posts)
-        if not isinstance(plan, (Window, UnionAll)):
-            assert all(violations(s, df, after).isEmpty() for n, (s, df) in run.deltas.items() if n.startswith("view"))
-    plan = infer_keys(make())
-    assert rows(RowDelta(plan, bases, nets, keys).maintained(recompute(plan, bases))) == want
+        if seed == 0 and not isinstance(plan, UnionAll):
+            assert all(violations(s, df, after).isEmpty() for n, (s, df) in run.deltas.items() if n.startswith("view")), (seed, options)
+        plan = infer_keys(make())
+        view = _local(recompute(plan, bases))
+        assert rows(RowDelta(plan, bases, nets, keys, view).maintained(view)) == want, seed
+
+
+def test_minimisation_removes_operators_and_reads():
+    from keydelta.workloads.shaped import sizes
+
+    for view, before, after, reads_before, reads_after, _ in sizes():
+        assert after <= before and reads_after <= reads_before, view
+    smaller = [v for v, b, a, rb, ra, _ in sizes() if a < b and ra < rb]
+    assert {"kd_spj_mixed", "kd_agg_mixed", "kd_having", "kd_minmax", "kd_outer", "kd_count", "kd_antijoin_right", "kd_agg_relink", "op_turns"} <= set(smaller)
 
 
 def test_store_batches_replay_and_compaction(spark):
