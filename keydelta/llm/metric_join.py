@@ -58,7 +58,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keydelta.llm.common import spill
-from keydelta.llm.textvec import mix64, slices, tidy, words_of
+from keydelta.llm.textvec import give_back, mix64, slices, tidy, words_of
 
 LEVELS = 3
 SCHEMES = 64  # a token's low bits name its band's cut
@@ -503,6 +503,12 @@ def _within_regions(members: DataFrame, percent: int) -> DataFrame:
     dealt = dealt.select("region", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "doc", "n", "sketch", "comp", "guest")
 
     def pairs(t: pa.Table) -> pa.Table:
+        try:
+            return met(t)
+        finally:
+            give_back()
+
+    def met(t: pa.Table) -> pa.Table:
         block, doc, n, comp, guest = (t.column(c).to_numpy() for c in ("block", "doc", "n", "comp", "guest"))
         sketch = t.column("sketch").to_pylist()
         order = np.argsort(n, kind="stable")

@@ -18,6 +18,7 @@ repeated results.
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from functools import lru_cache
@@ -263,11 +264,24 @@ class Scanner:
         self.strict = [determinise([_Parser(r.strict, r.ignore_case).alternatives()], restart=False) if r.strict else None for r in rules]
         dead = lambda d: {s for s in range(d.first_final) if set(d.next[256 * s : 256 * s + 256]) == {s}}
         self.dead_on, self.dead_back = [dead(d) for d in self.onward], [dead(d) for d in self.back]
-        # states premultiplied by 256, so that a step is one addition and one look-up
+        self._premultiply()
+
+    def _premultiply(self) -> None:
+        """States times 256, so that a step is one addition and one look-up."""
         scaled = [256 * s for s in range(self.search.states)]  # one object a state
         self._table = [scaled[s] for s in self.search.next]
         self._mark = 256 * self.search.first_final
 
+    def __getstate__(self) -> dict:
+        """For tasks: the driver compiles, and the large table travels packed."""
+        state = {k: v for k, v in self.__dict__.items() if k != "_table"}
+        d = self.search
+        return state | {"search": Dfa(d.start, array("H" if d.states < 1 << 16 else "L", d.next), d.first_final, d.ends)}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state)
+        self._premultiply()
+
     def _leftmost(self, k: int, data: bytes, end: int, floor: int) -> int:
         """The smallest start >= floor of a match of rule k that ends at end, or -1."""
         d, dead, best = self.back[k], self.dead_back[k], -1
@@ -389,7 +403,7 @@ def redact(text: str, spans: list[tuple[str, int, int]]) -> str:
 def scan_frame(df, text: str = "text", keys: tuple[str, ...] = ("doc_id",), rules: tuple[Rule, ...] = RULES, per_text: Callable | None = None, schema: str | None = None):
     """Scan every row's text; returns the keys and what ``per_text(text, spans)`` gives per row (default: the spans).
 
-    Runs over Arrow batches without an exchange. The scanner is compiled once per worker.
+    Runs over Arrow batches without an exchange. The scanner is compiled once, by the driver, and sent to the tasks.
     """
     import pyarrow as pa
     from pyspark.sql import types as T
@@ -399,17 +413,20 @@ def scan_frame(df, text: str = "text", keys: tuple[str, ...] = ("doc_id",), rule
     per_text = per_text or (lambda _, spans: {"spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans]})
     added = T._parse_datatype_string(schema or "spans array<struct<kind:string,start:bigint,end:bigint>>")
     names = [f.name for f in added.fields]
-    slim = df.select(*keys, df[text].alias("__scanned"))
+    own = text in keys and dict(df.dtypes)[text] == "string"  # the text goes to the task once
+    slim = df.select(*keys) if own else df.select(*keys, df[text].alias("__scanned"))
+    at = keys.index(text) if own else len(keys)
     out = T.StructType([*[slim.schema[k] for k in keys], *added.fields])
     from pyspark.sql.pandas.types import to_arrow_schema
 
     arrow = to_arrow_schema(out)
+    compiled = df.sparkSession.sparkContext.broadcast(scanner(rules))  # a size that the rules fix
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        scan = scanner(rules)
+        scan = compiled.value
         for whole in batches:
-            for batch in slices(whole, len(keys)):
-                rows = [per_text(t, scan.spans(t)) for t in batch.column(len(keys)).to_pylist()]
+            for batch in slices(whole, at):
+                rows = [per_text(t, scan.spans(t)) for t in batch.column(at).to_pylist()]
                 cols = [batch.column(i) for i in range(len(keys))]
                 cols += [pa.array([r[n] for r in rows], type=arrow.field(len(keys) + i).type) for i, n in enumerate(names)]
                 yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(cols, arrow, strict=True)], schema=arrow)
