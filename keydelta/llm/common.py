@@ -18,11 +18,13 @@ _own_dir: list[str] = []
 def shared_dir(spark: SparkSession) -> str:
     """A fresh folder below spark.checkpoint.dir, which driver and executors share.
 
-    Where that setting is missing (tests, one machine), a temporary folder of
-    this process takes its place.
+    Where that setting is missing, a temporary folder of this process takes its
+    place with a local master only: on a cluster executors would not see it.
     """
     base = spark.conf.get("spark.checkpoint.dir", "") or ""
     if not base:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         if not _own_dir:
             _own_dir.append(tempfile.mkdtemp(prefix="keydelta-llm-"))
         base = f"file://{_own_dir[0]}"
