@@ -265,8 +265,73 @@ def test_metered_costs_move_as_reported(spark):
     assert whole < ratio(s=100, j=4)
 
 
+def test_worked_examples_of_applying_deltas(spark):
+    """One update row for several view rows, an insertion of a row that is there, a deletion by part of the key, and a set of all."""
+    view = spark.sql("SELECT * FROM VALUES (1, 1, 10), (2, 1, 10), (1, 2, 20) AS v(did, pid, price)")
+    frame = spark.sql
+    upd = (DeltaSchema("v", "upd", ("pid",), ("price",), ("price",)), frame("SELECT 1 AS pid, 10 AS pre__price, 11 AS post__price"))
+    ins = (DeltaSchema("v", "ins", ("did", "pid"), (), ("price",)), frame("SELECT * FROM VALUES (1, 2, 20), (3, 1, 11) AS d(did, pid, post__price)"))
+    gone = (DeltaSchema("v", "del", ("did",)), frame("SELECT 2 AS did"))
+    assert rows(apply_all(view, ["did", "pid"], [upd])) == [(1, 1, 11), (1, 2, 20), (2, 1, 11)]
+    assert rows(apply_all(view, ["did", "pid"], [ins])) == [(1, 1, 10), (1, 2, 20), (2, 1, 10), (3, 1, 11)]
+    assert rows(apply_all(view, ["did", "pid"], [gone])) == [(1, 1, 10), (1, 2, 20)]
+    assert rows(apply_all(view, ["did", "pid"], [upd, ins, gone])) == [(1, 1, 11), (1, 2, 20), (3, 1, 11)]
+
+
+def test_versions_resolve_updates_by_attribute(spark):
+    """Updates that name other ids and overlapping attributes, deletions and insertions in alternating batches: reading all
+    versions together equals applying them one by one."""
+    rnd = random.Random(4)
+    base = _local(spark.createDataFrame([(a, b, 0, 0, 0) for a in range(4) for b in range(4)], "a long, b long, x long, y long, z long"))
+    store = VersionedStore(spark, f"{shared_dir(spark)}/v", ["a", "b"], depth=5)
+    store.create(base)
+    plain = base
+    for k in range(1, 9):
+        kind = rnd.choice(["upd", "upd", "upd", "del", "ins"])
+        ids = ("a", "b") if kind == "ins" else rnd.choice([("a",), ("b",), ("a", "b")])
+        post = ("x", "y", "z") if kind == "ins" else rnd.choice([("x", "y"), ("y", "z"), ("z",)]) if kind == "upd" else ()
+        keys = [tuple(rnd.randrange(4) for _ in ids)]
+        df = _local(spark.createDataFrame([(*i, *[10 * k + n for n in range(len(post))]) for i in keys], ", ".join([f"{c} long" for c in ids] + [f"post__{c} long" for c in post])))
+        delta = (DeltaSchema("", kind, ids, (), post), df)
+        assert store.commit(f"b{k}", [delta]) == store.commit(f"b{k}", [delta])
+        plain = _local(apply_all(plain, ["a", "b"], [delta]))
+        assert rows(store.read()) == rows(plain), k
+
+
+def test_engine_resumes_a_broken_batch(spark, small):
+    """A batch that was broken off after the view's commit is run again as a whole and changes nothing twice."""
+    from keydelta.engine import Engine
+
+    engine = Engine(spark, shared_dir(spark))
+    for t, df in small.items():
+        engine.register_table(t, df, KEYS[t])
+    plan = GroupAgg(spj(), ["did"], [Agg("cost", "sum", "price")])
+    engine.create_view("cost", plan)
+    assert "compute view" in engine.explain_script("cost")
+    change = spark.sql("SELECT 'U' AS op, named_struct('pid', 1L, 'price', 10L) AS pre, named_struct('pid', 1L, 'price', 15L) AS post")
+    engine.log("part", change, "once")
+    engine.log("part", change, "once")
+    kept, engine.tables["part"].store.commit = engine.tables["part"].store.commit, lambda *a: (_ for _ in ()).throw(OSError("lost"))
+    with pytest.raises(OSError):
+        engine.maintain()
+    engine.tables["part"].store.commit = kept
+    engine.maintain()
+    assert rows(engine.read("cost").select("cost", "did")) == [(15, 2), (35, 1)]
+    assert engine.maintain() == {} and set(engine.seconds) >= {"capture", "compute", "apply_view", "apply_cache"}
+    engine.drop_view("cost")
+
+
+def test_foreign_keys_and_caches():
+    from keydelta.plans.keys import many_to_many
+    from keydelta.workloads import running, social
+
+    assert not many_to_many(infer_keys(running.spj()))
+    assert many_to_many(infer_keys(social._s1())) and not many_to_many(infer_keys(social._s2()))
+    assert "cache0" in generate(social._s2(), Options()).stored.values() and "cache0" not in generate(social._s1(), Options()).stored.values()
+
+
 QUERIES = [
-    "kd_spj_price", "kd_agg_mixed", "row_agg_mixed", "kd_antijoin_right", "kd_outer", "social_q7", "net_chain", "script_steps", "minimizer_rules",
+    "kd_spj_price", "kd_window_select", "kd_join_two_aggs", "op_outer_full", "op_udaf", "op_udtf", "kd_chain", "stream_late", "stream_net", "ho_streams_upkeep", "metered_price", "kd_agg_mixed", "row_agg_mixed", "kd_antijoin_right", "kd_outer", "social_q7", "net_chain", "script_steps", "minimizer_rules",
 ]
 
 
