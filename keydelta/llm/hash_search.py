@@ -11,13 +11,16 @@ of a query widen one bit at a time until ``least`` rows lie within the radius
 that is covered for certain; these rows are reranked by the cosine of the
 original vectors in double precision.
 
-Scale: rows are dealt into blocks, each block is indexed in its task, and every
-block of queries visits every block of rows; a block gives at most k rows per
+Scale: rows are dealt into blocks of BLOCK_ROWS and queries into blocks of
+QUERY_ROWS; a task indexes one block of rows for one block of queries, so its
+memory has a bound whatever the tables' sizes. A block gives at most k rows per
 query, so what is merged per query grows with the blocks and not with the rows.
-Equal vectors, however many, are only rows of their blocks.
+``least`` is shared out over the blocks. Equal vectors, however many, are only
+rows of their blocks.
 
 Null vectors, zero vectors and those with null or non-finite components take no
-part, as query or candidate. Vectors of different lengths are never compared:
+part, as query or candidate; nor do rows without id. An empty table gives no rows,
+and other columns are ignored. Vectors of different lengths are never compared:
 each length has its own codes. Ties go to the smaller id. Repeated rows (same
 id) are separate candidates, except that a query never finds its own id.
 """
@@ -118,18 +121,25 @@ def search(df: DataFrame, is_query, k: int = 5, key: str = "vec_id", vector: str
     rows = clean(df, key, vector)
     spark = df.sparkSession
     models = {}
-    sizes = {r["dim"]: r["n"] for r in rows.groupBy("dim").agg(F.count("*").alias("n")).collect()}  # one row per length
-    for dim in sizes:
-        got = rows.where(F.col("dim") == dim).orderBy(F.xxhash64("id"), "id").limit(sample).select("v").toArrow()
-        models[dim] = learn(np.array(got.column("v").to_pylist(), np.float64))
+    asked = is_query(F.col("id"))
+    sizes = rows.groupBy("dim").agg(F.count("*").alias("n"), F.count(F.when(asked, 1)).alias("q")).collect()  # one row per length
+    for r in sizes:
+        got = rows.where(F.col("dim") == r["dim"]).orderBy(F.xxhash64("id"), "id").limit(sample).select("v").toArrow()
+        models[r["dim"]] = learn(np.array(got.column("v").to_pylist(), np.float64))
     shared = spark.sparkContext.broadcast(models)  # two small matrices per length
-    blocks = {dim: max(1, -(-n // BLOCK_ROWS)) for dim, n in sizes.items()}
-    n_blocks = F.lit(1)
-    for dim, n in blocks.items():
-        n_blocks = F.when(F.col("dim") == dim, n).otherwise(n_blocks)
-    queries = rows.where(is_query(F.col("id"))).withColumn("at", F.explode(F.sequence(F.lit(0), n_blocks - 1)))
-    queries = queries.select("dim", F.col("at").cast("int").alias("block"), F.lit(True).alias("asks"), "id", "v")
-    items = rows.select("dim", F.pmod(F.xxhash64("id", F.lit(1)), n_blocks).cast("int").alias("block"), F.lit(False).alias("asks"), "id", "v")
+    blocks = {r["dim"]: max(1, -(-r["n"] // BLOCK_ROWS)) for r in sizes}
+
+    def per_length(count: dict[int, int]):
+        out = F.lit(1)
+        for dim, n in count.items():
+            out = F.when(F.col("dim") == dim, n).otherwise(out)
+        return out
+
+    n_blocks, n_asks = per_length(blocks), per_length({r["dim"]: max(1, -(-r["q"] // QUERY_ROWS)) for r in sizes})
+    dealt = lambda salt, n: F.pmod(F.xxhash64("id", F.lit(salt)), n).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    queries = rows.where(asked).select("dim", every(n_blocks).alias("block"), dealt(2, n_asks).alias("turn"), F.lit(True).alias("asks"), "id", "v")
+    items = rows.select("dim", dealt(1, n_blocks).alias("block"), every(n_asks).alias("turn"), F.lit(False).alias("asks"), "id", "v")
 
     def in_block(batches: Iterator[pa.Table] | pa.Table) -> pa.Table:
         asks = batches.column("asks").to_numpy(zero_copy_only=False)
@@ -141,10 +151,10 @@ def search(df: DataFrame, is_query, k: int = 5, key: str = "vec_id", vector: str
         out: list[tuple] = []
         if len(own) and len(theirs):
             mean, basis = shared.value[dim]
-            index = Index(codes(x[own], mean, basis))
+            index, some = Index(codes(x[own], mean, basis)), least if blocks[dim] == 1 else min(least, 2 * least // blocks[dim] + 50)
             unit = x / np.linalg.norm(x, axis=1, keepdims=True)
             for q, code in zip(theirs, codes(x[theirs], mean, basis), strict=True):
-                near = own[index.within(code, least + 1)]
+                near = own[index.within(code, some + 1)]
                 near = near[ids[near] != ids[q]]
                 if not len(near):
                     near = own[ids[own] != ids[q]]
@@ -157,6 +167,6 @@ def search(df: DataFrame, is_query, k: int = 5, key: str = "vec_id", vector: str
         cols = list(zip(*out, strict=True)) if out else [[], [], []]
         return pa.table({"query_id": pa.array(cols[0], pa.int64()), "vec_id": pa.array(cols[1], pa.int64()), "score": pa.array(cols[2], pa.float64())})
 
-    found = items.unionByName(queries).groupBy("dim", "block").applyInArrow(in_block, "query_id long, vec_id long, score double")
+    found = items.unionByName(queries).groupBy("dim", "block", "turn").applyInArrow(in_block, "query_id long, vec_id long, score double")
     best = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -464,17 +464,26 @@ def test_op7(spark, data):
     assert sorted((r["query_id"], r["rank"], r["vec_id"], round(r["score"], 9)) for r in got) == sorted(want)
 
 
-def test_op7_recall(spark):
-    from keydelta.llm.hash_search import search
+@pytest.mark.parametrize("block_rows,query_rows,least", [(8192, 512, 300), (400, 16, 200)])
+def test_op7_recall(spark, block_rows, query_rows, least):
+    """One block and many, of rows and of queries, where a small part of the rows is reranked; scattered vectors and clusters."""
+    from keydelta.llm import hash_search
 
-    x = np.random.default_rng(0).normal(size=(3000, 32))
+    rng = np.random.default_rng(0)
+    x = rng.normal(size=(3000, 32))
+    x[1500:] = x[rng.integers(0, 40, 1500)] + 0.3 * x[1500:]
     df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
-    got: dict = {}
-    for r in search(df, lambda i: i % 50 == 0, least=300).collect():
-        got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    old = hash_search.BLOCK_ROWS, hash_search.QUERY_ROWS
+    hash_search.BLOCK_ROWS, hash_search.QUERY_ROWS = block_rows, query_rows
+    try:
+        got: dict = {}
+        for r in hash_search.search(df, lambda i: i % 50 == 0, least=least).collect():
+            got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    finally:
+        hash_search.BLOCK_ROWS, hash_search.QUERY_ROWS = old
     u = x / np.linalg.norm(x, axis=1, keepdims=True)
-    recall = [len(got[q] & {i for i in np.argsort(-(u @ u[q])) if i != q and True} & set([i for i in np.argsort(-(u @ u[q])) if i != q][:5])) / 5 for q in got]
-    assert np.mean(recall) >= 0.9
+    recall = [len(got[q] & set([i for i in np.argsort(-(u @ u[q])) if i != q][:5])) / 5 for q in got]
+    assert len(got) == 60 and np.mean(recall) >= 0.9
 
 
 def test_op8(spark, data):
