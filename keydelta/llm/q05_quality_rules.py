@@ -44,8 +44,8 @@ WITH docs AS (
 ), f AS (
   SELECT *, array_to_string(list_filter([
     CASE WHEN word_chars / nw < 2.0 OR word_chars / nw > 20.0 THEN 'mean_word_length' END,
-    CASE WHEN n_symbols / nw > 0.5 THEN 'symbol_ratio' END,
-    CASE WHEN n_stop / nw < 0.005 AND n_words >= 200 THEN 'stop_words' END,
+    CASE WHEN n_symbols / nw > 0.1 THEN 'symbol_ratio' END,
+    CASE WHEN n_stop / nw < 0.005 AND n_words >= 60 THEN 'stop_words' END,
     CASE WHEN n_dup_lines / nl > 0.3 THEN 'duplicate_lines' END,
     CASE WHEN n_words / nl < 1.5 AND n_words >= 50 THEN 'line_length' END], lambda x: x IS NOT NULL), ',') AS failed_rules FROM v
 )

@@ -43,11 +43,12 @@ class Rule:
     least_words: int = 0
 
 
-#: The verdict's table. Bounds are wide: ordinary prose of any language passes.
+#: The verdict's table. Bounds are wide: ordinary prose of any language passes; a bar between words is a word itself, so table
+#: debris has half a symbol a word at most.
 RULES = (
     Rule("mean_word_length", "mean_word_chars", 2.0, 20.0),
-    Rule("symbol_ratio", "symbols_per_word", None, 0.5),
-    Rule("stop_words", "stop_word_share", 0.005, None, 200),
+    Rule("symbol_ratio", "symbols_per_word", None, 0.1),
+    Rule("stop_words", "stop_word_share", 0.005, None, 60),
     Rule("duplicate_lines", "dup_line_share", None, 0.3),
     Rule("line_length", "words_per_line", 1.5, None, 50),
 )
