@@ -57,13 +57,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keydelta.llm.common import spill
+from keydelta.llm.common import discard, spill
 from keydelta.llm.textvec import give_back, mix64, slices, tidy, words_of
 
 LEVELS = 3
 SCHEMES = 64  # a token's low bits name its band's cut
 ROUNDS = 2  # of moving crowded tokens back
-CROWD = 64  # members from which on a cell is a crowd
+CROWD = 24  # members from which on a cell is a crowd
 PIVOTS = 16
 DEPTH = 2
 BLOCK = 400
@@ -319,7 +319,9 @@ def _linked(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFram
     left = sets.select(F.col("doc").alias("a"), F.col("elements").alias("xs"))
     right = sets.select(F.col("doc").alias("b"), F.col("elements").alias("ys"))
     met = pairs.join(left, "a").join(right, "b").withColumn("both", F.size(F.array_intersect("xs", "ys")))
-    return spill(met.where(100 * F.col("both") >= percent * (F.size("xs") + F.size("ys") - F.col("both"))).select("a", "b"))
+    found = spill(met.where(100 * F.col("both") >= percent * (F.size("xs") + F.size("ys") - F.col("both"))).select("a", "b"))
+    discard(sets)  # the largest thing that the join writes; the links are written
+    return found
 
 
 def components(links: DataFrame) -> DataFrame:
