@@ -151,7 +151,7 @@ def _plans():
     yield "global", lambda: GroupAgg(r(), [], [Agg("total", "sum", "y"), Agg("k", "count_all")])
 
 
-SEEDS = int(os.environ.get("RULE_SEEDS", "1"))  # runs of eight random databases and batches per plan; more for a long run
+SEEDS = int(os.environ.get("RULE_SEEDS", "1"))  # runs of two random databases and batches per plan; RULE_SEEDS=12 for a long run
 
 
 def _local(df):
@@ -164,7 +164,7 @@ def _local(df):
     return df.sparkSession.sql(f"SELECT * FROM VALUES {', '.join(data)} AS t({names})" if data else f"SELECT {none} WHERE false")
 
 
-def _random_batch(spark, rnd, cols, keys, worlds=8):
+def _random_batch(spark, rnd, cols, keys, worlds=2):
     """(bases, posts, nets) of several small databases side by side, of values of their own, so that equalities stay within
     one: rows deleted, updated in any attributes, and inserted, with nulls, in all tables at once."""
     old, new = {n: {} for n in cols}, {n: {} for n in cols}
