@@ -316,6 +316,19 @@ def test_op4_held_out_accuracy(spark, tmp_path):
     assert np.mean([r["predicted"] == int(r["doc_id"] % 8 == 0) for r in rows]) >= 0.98
 
 
+def test_op4_trains_in_a_task(spark, data, monkeypatch):
+    """The driver gets the model alone: neither the sample nor what training takes is in its memory."""
+    from keydelta.llm import toxicity
+
+    def here(*_):
+        raise AssertionError("trained on the driver")
+
+    monkeypatch.setattr(toxicity, "train", here)
+    some, none = ([table(spark, data[k], t) for t in ("documents", "labels")] for k in ("some", "none"))
+    assert toxicity.fit(*some).trained
+    assert not toxicity.fit(*none).trained and not toxicity.fit(some[0], none[1]).trained
+
+
 def test_op4_windows_end_with_their_text():
     """Pooled responses and scores of a text do not depend on the texts beside it, single words and empty texts included."""
     import pyarrow as pa
