@@ -316,6 +316,33 @@ def test_op4_held_out_accuracy(spark, tmp_path):
     assert np.mean([r["predicted"] == int(r["doc_id"] % 8 == 0) for r in rows]) >= 0.98
 
 
+def test_op1_short_units_are_merged_as_any(spark):
+    """Units of few characters, merged column by column, come out as among units of any length; batches are cut as by the definition."""
+    from keydelta import _tokenizer_assets
+
+    from keydelta.llm.piece_codec import LONG, PieceCodec
+
+    own = PieceCodec(_tokenizer_assets.path("piece_bpe_32k.model"), 0.3, 5)
+    texts = [t for t in _documents()["text"] if isinstance(t, str)] + ["x\n\n y  z\n", "\n", " ", "▁ ▁▁\n a", "漢 🙂🙂 zz\x00"]
+    names, which, n = own._cut([None, *texts, ""])
+    mark = lambda t: ("▁" + t.replace("▁", "\ud800").replace(" ", "▁")) if t else ""
+    want = [[u for u in re.findall("▁*[^▁\n]*\n*", mark(t)) if u] for t in ["", *texts, ""]]
+    assert [names[i] for i in which] == sum(want, []) and n.tolist() == [len(w) for w in want] and len(set(names)) == len(names)
+    units = sorted({u for u in names if len(u) <= LONG})
+    salt = np.arange(len(units) + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    more = [*units, "▁" + "a" * 40]
+    for rest in ({"salt": salt}, {"salt": None}, {"drops": [()] * len(more)}):
+        few = {k: v if v is None else v[:-1] for k, v in rest.items()}
+        short, mixed = own._merge_short(*own._characters(units), few.get("salt"), few.get("drops")), own.merge_units(more, **rest)
+        for k in range(0, len(short), 2):
+            total = int(short[k + 1].sum())
+            assert short[k + 1].tolist() == mixed[k + 1][:-1].tolist() and short[k].tolist() == mixed[k][:total].tolist()
+    tests, counts = short[2:]
+    drops = [tuple(tests[e - c : e][::2].tolist()) for c, e in zip(counts.tolist(), np.cumsum(counts).tolist(), strict=True)]
+    short, mixed = own._merge_short(*own._characters(units), None, drops), own.merge_units(more, drops=[*drops, ()])
+    assert short[0].tolist() == mixed[0][: len(short[0])].tolist() and short[2].tolist() == mixed[2][: len(short[2])].tolist()
+
+
 def test_op4_trains_in_a_task(spark, data, monkeypatch):
     """The driver gets the model alone: neither the sample nor what training takes is in its memory."""
     from keydelta.llm import toxicity
