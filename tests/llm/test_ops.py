@@ -343,6 +343,26 @@ def test_op1_short_units_are_merged_as_any(spark):
     assert short[0].tolist() == mixed[0][: len(short[0])].tolist() and short[2].tolist() == mixed[2][: len(short[2])].tolist()
 
 
+def test_op10_words_are_encoded_once():
+    """Case, and marks or digits behind letters, make no further chunks; ids stay those of the library over whole texts."""
+    from keydelta import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from keydelta.llm.token_store import ChunkEncoder
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    enc, lib = ChunkEncoder(path, 2), Tokenizer.from_file(path)
+    enc.texts(["über straße"])
+    known = set(enc.cache.young)
+    enc.texts(["ÜBER Über straße. Straße über, über7 straße."])
+    assert not {c for c in set(enc.cache.young) - known if re.search("[a-z]", c)}
+    odd = ["it's IT'S we'll x'(s \"don't\"", "a<\u0338b =\u0338 c", "e\u0301. A\u0304! Ä\u0304x", "×÷ Ø× ÿ ÞÐ ªº µ", "x² a1b22c Ünï1", "İi Σς ẞ ǅ", "<|startoftext|>A.b Ä<| |>", "ß.ß?ß", None, "", "\u3000a\u00a0B.\x0bc", "x_y-z`~{|}", "漢字A.é🙂é!"]
+    for texts in (odd, [t for t in _documents()["text"]], odd[3:]):
+        got = enc.texts(texts)
+        for t, ids in zip(texts, got, strict=True):
+            assert np.frombuffer(ids, "<u2").tolist() == [*lib.encode(t or "", add_special_tokens=False).ids, 2], t
+
+
 def test_op4_trains_in_a_task(spark, data, monkeypatch):
     """The driver gets the model alone: neither the sample nor what training takes is in its memory."""
     from keydelta.llm import toxicity
