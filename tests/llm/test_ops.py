@@ -510,6 +510,56 @@ def test_linked_sets_share_a_region(percent):
     assert sum(map(len, strangers)) - len(set.union(*strangers)) <= 4
 
 
+@pytest.mark.parametrize("percent", [80, 90])
+def test_linked_sets_share_an_announced_token(percent):
+    """Whatever a filter calls crowded: both sets announce some common token, and never more of a cut than before."""
+    from keydelta.llm.metric_join import Bands, _list_array, announced, tokens
+
+    rng, bands = np.random.default_rng(3), Bands(percent)
+    for n in [*range(1, 60, 3), *range(60, 900, 41)]:
+        apart = int(n * (100 - percent) / percent)
+        sets = []
+        for _ in range(6):
+            both, own = (rng.integers(0, 1 << 63, k, dtype=np.uint64) for k in (n, apart))
+            k = int(rng.integers(0, apart + 1))
+            sets += [np.unique(np.concatenate([both, x])) for x in (own[:k], own[k:])]
+        head, rest = ([tokens(x, bands)[i] for x in sets] for i in (0, 1))
+        for share in (0, 0.1, 0.5, 0.95, 1):
+            crowds = rng.integers(0, 1 << 64, 1 << 18, dtype=np.uint64) if share == 0.5 else np.zeros(1 << 18, np.uint64)
+            every = np.unique(np.concatenate([*head, *rest]))
+            if share != 0.5:
+                from keydelta.llm.metric_join import _place
+
+                at = _place(rng.permutation(every)[: int(share * len(every))])
+                np.bitwise_or.at(crowds, at >> 6, np.uint64(1) << (at & 63).astype(np.uint64))
+            told = announced(_list_array(head), _list_array(rest), crowds).values()
+            own = [np.concatenate([t[r == i] for t, r in told]) for i in range(len(sets))]
+            assert all(len(o) == len(h) for o, h in zip(own, head, strict=True))
+            assert all(np.intersect1d(own[i], own[i + 1]).size for i in range(0, len(sets), 2))
+
+
+def test_crowds_add_few_rows(spark, monkeypatch):
+    """Documents that share a passage announce another token for each crowded one, not all that they have."""
+    from keydelta.llm import metric_join
+
+    passage = " ".join(f"p{k}" for k in range(30))
+    texts = {i: passage + "".join(f" d{i}w{k}" for k in range(200)) for i in range(40)}
+    texts |= {40 + i: texts[i].replace("w100 ", f"w{i}x ") for i in range(5)}
+    counted, cells = [], metric_join._cells
+
+    def counting(rows):
+        counted.append(rows.count())
+        return cells(rows)
+
+    monkeypatch.setattr(metric_join, "_cells", counting)
+    monkeypatch.setattr(metric_join, "CROWD", 6)
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in metric_join.join(df, n=5, percent=80).collect()}
+    want = _classes(texts, 5, 80)
+    assert got == want and want[42][1] == 2
+    assert len(counted) > 1 and sum(counted[1:]) < counted[0]
+
+
 def test_op7(spark, data):
     from keydelta.llm import q07_hash_search
 
