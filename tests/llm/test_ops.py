@@ -557,7 +557,7 @@ def test_crowds_add_few_rows(spark, monkeypatch):
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in metric_join.join(df, n=5, percent=80).collect()}
     want = _classes(texts, 5, 80)
     assert got == want and want[42][1] == 2
-    assert len(counted) > 1 and sum(counted[1:]) < counted[0]
+    assert len(counted) > 1 and 2 * sum(counted[1:]) < counted[0], counted
 
 
 def test_op7(spark, data):
